@@ -81,7 +81,7 @@ def text_buffer(column) -> tuple[np.ndarray, np.ndarray]:
     return flat[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
-def chunks(buf: np.ndarray, offsets: np.ndarray, most: int = 2_000_000):
+def chunks(buf: np.ndarray, offsets: np.ndarray, most: int = 1_000_000):
     """Split into runs of whole texts of about `most` bytes: (first text, last text + 1, bytes, offsets)."""
     lo, n = 0, len(offsets) - 1
     while lo < n:
@@ -91,63 +91,53 @@ def chunks(buf: np.ndarray, offsets: np.ndarray, most: int = 2_000_000):
         lo = hi
 
 
-def word_spans(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def word_spans(buf: np.ndarray, offsets: np.ndarray, breaks: np.ndarray = WORD_BREAK) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts and ends of all words, and the number of words before each text (length texts + 1)."""
     n = len(buf)
     if not n:
         z = np.zeros(0, np.int64)
         return z, z, np.zeros(len(offsets), np.int64)
-    brk = WORD_BREAK[buf]
-    before, after = np.empty(n, bool), np.empty(n, bool)
-    before[0], before[1:] = True, brk[:-1]
-    after[-1], after[:-1] = True, brk[1:]
+    brk = breaks[buf]
+    turn = np.flatnonzero(brk[1:] != brk[:-1]) + 1
     inner = offsets[(offsets > 0) & (offsets < n)]
-    before[inner] = True
-    after[inner - 1] = True
-    word = ~brk
-    starts, ends = np.flatnonzero(word & before), np.flatnonzero(word & after) + 1
+    torn = np.unique(inner[~brk[inner] & ~brk[inner - 1]]) if len(inner) else inner  # a text ends and the next begins within a run
+    turn = np.concatenate([[] if brk[0] else [0], turn, [] if brk[-1] else [n]]).astype(np.int64)
+    if len(torn):
+        turn = np.sort(np.concatenate([turn, torn, torn]))
+    starts, ends = turn[::2], turn[1::2]
     return starts, ends, np.searchsorted(starts, offsets, side="left")
 
 
 _RNG = np.random.default_rng(20240229)
-BYTE_CODE = _RNG.integers(1, 2**63, size=(2, 256), dtype=np.int64).astype(U64) * U64(2) + U64(1)
-_BASE = 0x9E3779B97F4A7C15
-_BASE_INV = pow(_BASE, -1, 1 << 64)
-_POWERS: dict[str, np.ndarray] = {}
-
-
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS.get("up", ())) < n:
-        size = max(next_pow2(n), 1 << 21)
-        for key, base in (("up", _BASE), ("down", _BASE_INV)):
-            p = np.ones(size, U64)
-            have = 1
-            while have < size:
-                step = U64(pow(base, have, 1 << 64))
-                p[have : 2 * have] = p[:have] * step
-                have *= 2
-            _POWERS[key] = p
-    return _POWERS["up"], _POWERS["down"]
+_LOW_BYTES = np.array([(1 << 8 * k) - 1 for k in range(8)] + [2**64 - 1], np.uint64)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser: every input bit reaches every output bit."""
     h = h ^ (h >> U64(30))
-    h = h * U64(0xBF58476D1CE4E5B9)
+    h *= U64(0xBF58476D1CE4E5B9)
     h ^= h >> U64(27)
     h *= U64(0x94D049BB133111EB)
     h ^= h >> U64(31)
     return h
 
 
-def word_hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
-    """A 64-bit hash of each span: prefix sums of a polynomial over byte codes, then mixed."""
+def word_hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each span: eight bytes at a time, mixed into what came before."""
     if not len(starts):
         return np.zeros(0, U64)
-    up, down = _powers(len(buf) + 1)
-    total = np.zeros(len(buf) + 1, U64)
-    np.cumsum(BYTE_CODE[which][buf] * up[: len(buf)], out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts] + U64(0x632BE59BD9B4E019) * (ends - starts).astype(U64))
+    padded = np.zeros(len(buf) + 8, np.uint8)
+    padded[: len(buf)] = buf
+    eight = np.ndarray((len(buf) + 1,), "<u8", padded, strides=(1,))
+    size = ends - starts
+    h = mix((eight[starts] & _LOW_BYTES[np.minimum(size, 8)]) + U64(0x632BE59BD9B4E019) * size.astype(U64))
+    long, at = np.flatnonzero(size > 8), 8
+    while len(long):
+        left = size[long] - at
+        part = eight[starts[long] + at] & _LOW_BYTES[np.minimum(left, 8)]
+        h[long] = mix(h[long] * U64(0x9E3779B97F4A7C15) + part)
+        long, at = long[left > 8], at + 8
+    return h
 
 
 _MULT = _RNG.integers(1, 2**63, size=(2, 64), dtype=np.int64).astype(U64) * U64(2) + U64(1)
@@ -199,6 +189,27 @@ def unpack_gaps(data: bytes) -> np.ndarray:
     return np.cumsum(raw, dtype=np.int64)[raw < 255]
 
 
+def distinct(values: np.ndarray) -> np.ndarray:
+    """Sorted distinct values (a sort beats hashing on arrays of this size)."""
+    if not len(values):
+        return values
+    values = np.sort(values)
+    new = np.ones(len(values), bool)
+    new[1:] = values[1:] != values[:-1]
+    return values[new]
+
+
+def members(table: np.ndarray, values: np.ndarray, log_size: int = 22) -> np.ndarray:
+    """Which values are in the sorted table: a folded bitmap first, an exact search for what passes it."""
+    mask = table.dtype.type((1 << log_size) - 1)
+    flag = np.zeros(1 << log_size, bool)
+    flag[(table & mask).astype(np.int64)] = True
+    out = flag[(values & mask).astype(np.int64)]
+    at = np.flatnonzero(out)
+    out[at] = in_sorted(table, values[at])
+    return out
+
+
 def in_sorted(table: np.ndarray, values: np.ndarray) -> np.ndarray:
     if not len(table):
         return np.zeros(len(values), bool)

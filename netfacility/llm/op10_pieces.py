@@ -369,3 +369,11 @@ def op10_pieces(spark, sf_dir: str) -> DataFrame:
     from netfacility import _tokenizer_assets
 
     return encode_and_decode(spark.read.parquet(f"{sf_dir}/documents.parquet"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def add_pieces(docs: DataFrame, model_path: str) -> DataFrame:
+    """`docs` with n_tokens, ids_sha256 and decoded_sha256 in place of columns of these names, if any."""
+    added = ["n_tokens", "ids_sha256", "decoded_sha256"]
+    docs = docs.drop(*added)
+    schema = docs.schema.add("n_tokens", "long").add("ids_sha256", "string").add("decoded_sha256", "string")
+    return docs.mapInArrow(_batches(model_path, docs.columns), schema)

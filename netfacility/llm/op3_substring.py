@@ -3,7 +3,7 @@
 1. Every block of documents makes two rows of a count-min sketch over its windows of 13 words.  The
    rows are kept sparse (sorted cells, counts saturating at two) and merged shard by shard; a shard
    answers each block with one bit per cell: did anything else fall in it?
-2. A window whose cells all say "repeated" is a candidate.  Sketch counts only overestimate, so no
+2. A window whose cells are all among these is a candidate.  Sketch counts only overestimate, so no
    repeated window is lost.  Candidates alone are grouped exactly, by a 96-bit fingerprint with the
    least document id that starts them, and again answered with one bit per entry.
 3. Each block removes the words covered by a window that a smaller document id starts too.
@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netfacility.llm.common import U64, blocked, chunks, id_column, ids_of, in_sorted, materialize, next_pow2, pack_gaps, text_buffer, text_size, unpack_gaps, window_hashes, window_owner, word_hashes, word_spans
+from netfacility.llm.common import U64, blocked, chunks, distinct, id_column, ids_of, materialize, members, next_pow2, pack_gaps, text_buffer, text_size, unpack_gaps, window_hashes, window_owner, word_hashes, word_spans
 
 WINDOW = 13
 ROWS = 2
@@ -61,28 +61,32 @@ class _Block:
         self.bounds = np.concatenate(bounds)
         self.buf, self.offsets = buf, offsets
 
-    def cells(self, row: int, log_width: int) -> np.ndarray:
-        return ((self.one * ROW_MULT[row]) >> U64(64 - log_width)).astype(np.int64)
+    def cells(self, row: int, log_width: int, at=slice(None)) -> np.ndarray:
+        return ((self.one[at] * ROW_MULT[row]) >> U64(64 - log_width)).astype(np.int64)
 
     def candidates(self, replies: dict, log_width: int) -> np.ndarray:
         """Windows whose estimated count is two or more."""
-        keep = np.ones(len(self.one), bool)
+        keep = np.arange(len(self.one))
         for row in range(ROWS):
-            cells = self.cells(row, log_width)
-            unique = np.unique(cells)
-            keep &= _bits(replies, row, len(unique))[np.searchsorted(unique, cells)]
-        return np.flatnonzero(keep)
+            repeated = np.concatenate([unpack_gaps(p) for _, p in sorted(replies.get(row, {}).items())] or [np.zeros(0, np.int64)])
+            keep = keep[members(repeated, self.cells(row, log_width, keep))]
+        return keep
 
     def entries(self, at: np.ndarray):
         """The distinct candidate windows (fingerprint, least document), and the entry of each candidate."""
-        one, two, doc = self.one[at], self.two[at] >> U64(32), self.ids[self.text[at]]
-        order = np.lexsort((doc, two, one))
-        o, t = one[order], two[order]
+        one, two, doc = self.one[at], (self.two[at] >> U64(32)).astype(np.uint32), self.ids[self.text[at]]
+        order = np.argsort(one)
+        o, t, d = one[order], two[order], doc[order]
         new = np.ones(len(at), bool)
-        new[1:] = (o[1:] != o[:-1]) | (t[1:] != t[:-1])
+        new[1:] = o[1:] != o[:-1]
+        if (~new[1:] & (t[1:] != t[:-1])).any():  # two windows share a 64-bit hash: order by both
+            order = np.lexsort((two, one))
+            o, t, d = one[order], two[order], doc[order]
+            new[1:] = (o[1:] != o[:-1]) | (t[1:] != t[:-1])
         entry = np.empty(len(at), np.int64)
         entry[order] = np.cumsum(new) - 1
-        return o[new], t[new].astype(np.uint32), doc[order][new], entry
+        least = np.minimum.reduceat(d, np.flatnonzero(new)) if len(d) else d
+        return o[new], t[new], least, entry
 
 
 def _bits(replies: dict, phase: int, n: int) -> np.ndarray:
@@ -114,8 +118,10 @@ def _sketch_of(size: int, log_width: int, log_shards: int):
         block, rows = table["block"][0].as_py(), []
         b = _Block(table, size, second=False)
         for row in range(ROWS):
-            cells, counts = np.unique(b.cells(row, log_width), return_counts=True)
-            cells = np.repeat(cells, np.minimum(counts, 2))
+            cells = np.sort(b.cells(row, log_width))
+            third = np.zeros(len(cells), bool)
+            third[2:] = cells[2:] == cells[:-2]
+            cells = cells[~third]
             cut = np.searchsorted(cells, np.arange(1 << log_shards) << (log_width - log_shards)).tolist() + [len(cells)]
             rows += [(block, row, s, pack_gaps(cells[cut[s] : cut[s + 1]])) for s in range(1 << log_shards) if cut[s] < cut[s + 1]]
         return _rows(rows)
@@ -124,12 +130,13 @@ def _sketch_of(size: int, log_width: int, log_shards: int):
 
 
 def _merge_sketch(table: pa.Table) -> pa.Table:
-    """One shard of one sketch row: which cells hold two or more windows over all blocks."""
+    """One shard of one sketch row: every block's cells that hold two or more windows over all blocks."""
     phase, shard = table["phase"][0].as_py(), table["shard"][0].as_py()
     lists = [unpack_gaps(p) for p in table["payload"].to_pylist()]
     every = np.sort(np.concatenate(lists))
-    repeated = np.unique(every[1:][every[1:] == every[:-1]])
-    return _rows([(block, phase, shard, _answer(in_sorted(repeated, np.unique(x)))) for block, x in zip(table["block"].to_pylist(), lists, strict=True)])
+    repeated = distinct(every[1:][every[1:] == every[:-1]])
+    answers = [(block, distinct(x[members(repeated, x)])) for block, x in zip(table["block"].to_pylist(), lists, strict=True)]
+    return _rows([(block, phase, shard, pack_gaps(x)) for block, x in answers])
 
 
 ENTRY = np.dtype([("one", "<u8"), ("two", "<u4"), ("doc", "<i8")])
@@ -198,7 +205,7 @@ def _strip(size: int, log_width: int):
     return run
 
 
-def remove_repeated_windows(docs: DataFrame, window: int = WINDOW, block_bytes: int = 8_000_000, cells_per_byte: float = 0.75) -> DataFrame:
+def remove_repeated_windows(docs: DataFrame, window: int = WINDOW, block_bytes: int = 4_000_000, cells_per_byte: float = 0.75) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of every document of `docs` (doc_id, text, ...).
 
     block_bytes: text in a block, which one task holds; cells_per_byte: width of a sketch row against the text
@@ -218,3 +225,25 @@ def remove_repeated_windows(docs: DataFrame, window: int = WINDOW, block_bytes:
 
 def op3_substring_dedup(spark, sf_dir: str) -> DataFrame:
     return remove_repeated_windows(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+OP3_SQL = r"""
+WITH w AS (
+  SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words FROM documents
+), win AS (
+  SELECT doc_id, i, list_aggregate(words[i : i + 12], 'string_agg', ' ') AS k
+  FROM (SELECT doc_id, words, unnest(generate_series(1, len(words) - 12)) AS i FROM w WHERE len(words) >= 13)
+), first AS (
+  SELECT k, min(doc_id) AS least FROM win GROUP BY k
+), gone AS (
+  SELECT DISTINCT doc_id, i + j AS pos FROM win JOIN first USING (k), (SELECT unnest(generate_series(0, 12)) AS j) WHERE least < doc_id
+), each AS (
+  SELECT doc_id, unnest(words) AS word, unnest(generate_series(1, len(words))) AS pos FROM w
+), kept AS (
+  SELECT e.doc_id, string_agg(e.word, ' ' ORDER BY e.pos) AS text, count(*) AS n
+  FROM each e ANTI JOIN gone g ON e.doc_id = g.doc_id AND e.pos = g.pos GROUP BY e.doc_id
+)
+SELECT w.doc_id, CAST(len(words) AS BIGINT) AS n_words, CAST(len(words) - coalesce(n, 0) AS BIGINT) AS n_removed,
+  sha256(coalesce(kept.text, '')) AS kept_sha256
+FROM w LEFT JOIN kept ON kept.doc_id = w.doc_id
+"""

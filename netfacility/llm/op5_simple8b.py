@@ -96,9 +96,12 @@ def decode(data: bytes, n: int) -> np.ndarray:
 
 
 # ---------------------------------------------------------------- tokenizing, with a bounded memo of pieces
+_LINE = re.compile(r"\n(?<=\S\n)(?=\S)")
 _SPLIT = re.compile(r" (?<=\S )(?=\S)")
+_HEAD, _BREAK = "\ue000", "\ue001"  # marks before a text's first piece and a line's first; texts that hold them go whole
+_TAIL = ".,;:!?"
 _STATE: dict = {}
-MEMO_PIECES = 400_000
+MEMO_PIECES = 800_000
 
 
 def _tokenizer(path: str):
@@ -109,46 +112,58 @@ def _tokenizer(path: str):
         from tokenizers import Tokenizer
 
         tok = Tokenizer.from_file(path)
-        special = [t.content for t in tok.get_added_tokens_decoder().values()]
-        _STATE.update(path=path, tok=tok, special=special, memo={})
-    return _STATE["tok"], _STATE["special"]
+        whole = [t.content for t in tok.get_added_tokens_decoder().values()] + [_HEAD, _BREAK]
+        _STATE.update(path=path, tok=tok, whole=re.compile("|".join(map(re.escape, whole))), memo={})
+    return _STATE["tok"], _STATE["whole"], _STATE["memo"]
+
+
+def _learn(tok, memo: dict, fresh: set) -> None:
+    """Encode pieces that the memo lacks.  Letters after a space are one unit of the pre-tokenizer, and so
+    is a tail of punctuation after them: letters go to the library many at a time, tails are put on."""
+    letters = {x for x in fresh if x.isalpha()}
+    tails = {x: x.rstrip(_TAIL) for x in fresh - letters}
+    tails = {x: stem for x, stem in tails.items() if stem.isalpha()}
+    rest = list(fresh - letters - tails.keys())
+    new = [x for x in letters.union(tails.values()) if x not in memo]
+    for i in range(0, len(new), 1000):
+        part = new[i : i + 1000]
+        e = tok.encode(" " + " ".join(part), add_special_tokens=False)
+        flat, unit = array("I", e.ids).tobytes(), np.array(e.word_ids)
+        cut_at = (4 * np.searchsorted(unit, np.arange(len(part) + 1))).tolist()
+        memo.update(zip(part, [flat[a:b] for a, b in pairwise(cut_at)], strict=True))
+    for x, stem in tails.items():
+        tail = x[len(stem) :]
+        key = _HEAD + tail
+        if key not in memo:
+            memo[key] = array("I", tok.encode(tail, add_special_tokens=False).ids).tobytes()
+        memo[x] = memo[stem] + memo[key]
+    plain = [x[1:] if x[0] == _HEAD else "\n" + x[1:] if x[0] == _BREAK else " " + x for x in rest]
+    for i in range(0, len(rest), 5000):
+        for piece, e in zip(rest[i : i + 5000], tok.encode_batch_fast(plain[i : i + 5000], add_special_tokens=False), strict=True):
+            memo[piece] = array("I", e.ids).tobytes()
 
 
 def token_ids(texts: list[str], path: str) -> list[np.ndarray]:
     """Ids of each text as the tokenizers library gives them (no special tokens added).
 
-    A single space between two non-space characters always starts a new piece of the byte-level
-    pre-tokenizer, so texts are cut there and each distinct piece is encoded once; texts that
-    hold an added token's string go to the library whole.
+    A single space or line feed between two other characters that aren't white space always ends a unit of the
+    byte-level pre-tokenizer, so texts are cut there and each distinct piece is encoded once; texts that hold an
+    added token's string go to the library whole.
     """
-    tok, special = _tokenizer(path)
-    memo = _STATE["memo"]
+    tok, whole, memo = _tokenizer(path)
     if len(memo) > MEMO_PIECES:
         memo.clear()
     cut: list = []
-    fresh: set = set()
-    heads: set = set()
     for text in texts:
-        if any([s in text for s in special]):
+        if not text or whole.search(text):
             cut.append(None)
             continue
-        p = _SPLIT.split(text)
-        p[0] = "\n" + p[0]  # a first piece has no space before it: kept apart from the same word after a space
-        cut.append(p)
-        fresh.update(set(p).difference(memo))
-    heads = {x for x in fresh if x[:1] == "\n"}
-    letters = [x for x in fresh if x.isalpha()]
-    fresh.difference_update(letters)
-    for i in range(0, len(letters), 1000):  # a space and letters: one unit of the pre-tokenizer, so many go at once
-        part = letters[i : i + 1000]
-        e = tok.encode(" " + " ".join(part), add_special_tokens=False)
-        flat, unit = array("I", e.ids).tobytes(), np.array(e.word_ids)
-        cut_at = (4 * np.searchsorted(unit, np.arange(len(part) + 1))).tolist()
-        memo.update(zip(part, [flat[a:b] for a, b in pairwise(cut_at)], strict=True))
-    for new, plain in ((list(fresh - heads), [" " + x for x in fresh - heads]), (list(heads), [x[1:] for x in heads])):
-        for i in range(0, len(new), 5000):
-            for piece, e in zip(new[i : i + 5000], tok.encode_batch_fast(plain[i : i + 5000], add_special_tokens=False), strict=True):
-                memo[piece] = array("I", e.ids).tobytes()
+        if "\n" in text:
+            text = _LINE.sub(" " + _BREAK, text)
+        cut.append(_SPLIT.split(_HEAD + text))
+    fresh: set = set()
+    fresh.update(*[p for p in cut if p is not None])
+    _learn(tok, memo, fresh.difference(memo))
     get = memo.__getitem__
     out = []
     for text, p in zip(texts, cut, strict=True):

@@ -64,6 +64,19 @@ def log_kt(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
     return log_gamma(zeros + 0.5) + log_gamma(ones + 0.5) - log_gamma(zeros + ones + 1.0) - np.log(np.pi)
 
 
+def order_of(depth: int) -> list[int]:
+    """The order in which a string's bytes make its code: the last context byte first, so that codes sort by shard."""
+    return [depth - 1, *range(depth - 1), depth]
+
+
+def as_text(codes: np.ndarray, depth: int) -> np.ndarray:
+    """Codes with their bytes in the order of the text."""
+    codes, out = codes.astype(U64), np.zeros(len(codes), U64)
+    for k, j in enumerate(order_of(depth)):
+        out |= ((codes >> U64(8 * (depth - k))) & U64(255)) << U64(8 * (depth - j))
+    return out
+
+
 class _Block:
     """One block: its (context, byte) strings and words, by document."""
 
@@ -81,9 +94,9 @@ class _Block:
             text[np.arange(len(part)) + (np.repeat(np.arange(k), np.diff(o)) + 1) * depth + np.repeat(np.arange(k), np.diff(o))] = part
             ends = o[1:] + np.arange(1, k + 1) * (depth + 1) - 1
             text[ends] = 0xFF
-            code = np.zeros(size - depth, np.uint64)
-            for j in range(depth + 1):
-                code = (code << U64(8)) | text[j : size - depth + j]
+            code = np.zeros(size - depth, np.uint32)
+            for j in order_of(depth):
+                code = (code << np.uint32(8)) | text[j : size - depth + j]
             real = np.ones(size, bool)
             begin = ends - np.diff(o) - depth
             for j in range(depth):
@@ -95,19 +108,32 @@ class _Block:
             words.append(word_hashes(part, s, e))
             word_bounds.append(b[1:] + base)
             base += len(s)
-        self.grams = np.concatenate(grams) if grams else np.zeros(0, U64)
+        self.grams = np.concatenate(grams) if grams else np.zeros(0, np.uint32)
         self.owners = np.concatenate(owners) if owners else np.zeros(0, np.int64)
         self.words = np.concatenate(words) if words else np.zeros(0, U64)
         self.bounds = np.concatenate(word_bounds)
         self.n = n
 
-    def gram_shards(self, depth: int, counted: bool):
-        """Distinct strings in order of (last context byte, string), training counts, and each string's place."""
-        c1 = (self.grams >> U64(8)) & U64(255)
-        keys = (c1 << U64(8 * (depth + 1))) | self.grams  # the shard's byte on top, so that sorting groups shards
-        unique, inverse = np.unique(keys, return_inverse=True)
-        counts = np.bincount(inverse, weights=self.learns[self.owners], minlength=len(unique)).astype(np.int64) if counted else None
-        return unique, counts, inverse
+    def strings(self, counted: bool):
+        """Distinct strings in ascending order, training counts, and each string's place."""
+        high, low = self.grams >> np.uint32(16), self.grams & np.uint32(65535)
+        rank, wide = [], []
+        for half in (high, low):
+            there = np.zeros(65536, bool)
+            there[half] = True
+            rank.append(np.cumsum(there) - 1)
+            wide.append(int(there.sum()))
+        if wide[0] * wide[1] <= 16_000_000:  # a table of the pairs of halves that can occur
+            cell = (rank[0] * wide[1])[high] + rank[1][low]
+            there = np.zeros(wide[0] * wide[1] + 1, bool)
+            there[cell] = True
+            place = (np.cumsum(there, dtype=np.int32) - 1)[cell]
+            unique = np.zeros(int(there.sum()), np.uint32)
+            unique[place] = self.grams
+        else:
+            unique, place = np.unique(self.grams, return_inverse=True)
+        counts = np.bincount(place[self.learns[self.owners]], minlength=len(unique)) if counted else None
+        return unique, counts, place
 
     def word_list(self, counted: bool):
         unique, inverse = np.unique(self.words, return_inverse=True)
@@ -120,10 +146,9 @@ def _ask(depth: int, log_shards: int):
     def run(table: pa.Table) -> pa.Table:
         block, rows = table["block"][0].as_py(), []
         b = _Block(table, depth)
-        keys, counts, _ = b.gram_shards(depth, True)
-        cut = np.searchsorted(keys >> U64(8 * (depth + 1)), np.arange(257).astype(U64))
-        mask = U64((1 << 8 * (depth + 1)) - 1)
-        rows += [(block, STRINGS, s, (keys[cut[s] : cut[s + 1]] & mask).tobytes(), counts[cut[s] : cut[s + 1]].astype("<i8").tobytes()) for s in range(256) if cut[s] < cut[s + 1]]
+        keys, counts, _ = b.strings(True)
+        cut = np.searchsorted(keys >> np.uint32(8 * depth), np.arange(257).astype(np.uint32))
+        rows += [(block, STRINGS, s, keys[cut[s] : cut[s + 1]].tobytes(), counts[cut[s] : cut[s + 1]].astype("<i8").tobytes()) for s in range(256) if cut[s] < cut[s + 1]]
         keys, counts, _, _ = b.word_list(True)
         shard = (keys >> U64(64 - log_shards)).astype(np.int64) if log_shards else np.zeros(len(keys), np.int64)
         cut = np.searchsorted(shard, np.arange((1 << log_shards) + 1))
@@ -133,8 +158,8 @@ def _ask(depth: int, log_shards: int):
     return run
 
 
-def _add_up(table: pa.Table, kind: str):
-    lists = [np.frombuffer(k, "<u8") for k in table["keys"].to_pylist()]
+def _add_up(table: pa.Table, kind: str, key: str):
+    lists = [np.frombuffer(k, key) for k in table["keys"].to_pylist()]
     counts = [np.frombuffer(c, kind) for c in table["counts"].to_pylist()]
     unique, inverse = np.unique(np.concatenate(lists), return_inverse=True)
     total = np.bincount(inverse, weights=np.concatenate(counts), minlength=len(unique))
@@ -143,7 +168,7 @@ def _add_up(table: pa.Table, kind: str):
 
 def _word_counts(table: pa.Table) -> pa.Table:
     shard = table["shard"][0].as_py()
-    lists, _, total, inverse = _add_up(table, "<i4")
+    lists, _, total, inverse = _add_up(table, "<i4", "<u8")
     answer, at, rows = total[inverse].astype("<i8"), 0, []
     whole, distinct = int(total.sum()), int((total > 0).sum())
     for block, x in zip(table["block"].to_pylist(), lists, strict=True):
@@ -220,8 +245,8 @@ class _Subtree:
 
 def _roots(depth: int):
     def run(table: pa.Table) -> pa.Table:
-        _, unique, total, _ = _add_up(table, "<i8")
-        rows = _Subtree(unique, total, depth).root_rows(table["shard"][0].as_py())
+        _, unique, total, _ = _add_up(table, "<i8", "<u4")
+        rows = _Subtree(as_text(unique, depth), total, depth).root_rows(table["shard"][0].as_py())
         kinds = (pa.int32(), pa.int32(), pa.float64(), pa.float64(), pa.float64())
         cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
         return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["byte", "node", "zeros", "ones", "log_weighted"])
@@ -232,8 +257,8 @@ def _roots(depth: int):
 def _string_scores(depth: int, root: np.ndarray):
     def run(table: pa.Table) -> pa.Table:
         shard = table["shard"][0].as_py()
-        lists, unique, total, inverse = _add_up(table, "<i8")
-        answer, at, rows = _Subtree(unique, total, depth).log10_of(unique, root)[inverse], 0, []
+        lists, unique, total, inverse = _add_up(table, "<i8", "<u4")
+        answer, at, rows = _Subtree(as_text(unique, depth), total, depth).log10_of(as_text(unique, depth), root)[inverse], 0, []
         for block, x in zip(table["block"].to_pylist(), lists, strict=True):
             rows.append((block, STRINGS, shard, answer[at : at + len(x)].tobytes(), 0, 0))
             at += len(x)
@@ -252,7 +277,7 @@ def _score(depth: int, n_train: int, v_train: int):
         for kind, shard, payload in zip(right["kind"].to_pylist(), right["shard"].to_pylist(), right["payload"].to_pylist(), strict=True):
             got[kind][shard] = payload
         flat = lambda kind, t: np.concatenate([np.frombuffer(p, t) for _, p in sorted(got[kind].items())]) if got[kind] else np.zeros(0, t)
-        _, _, place = b.gram_shards(depth, False)
+        _, _, place = b.strings(False)
         score = np.bincount(b.owners, weights=flat(STRINGS, "<f8")[place], minlength=b.n)
         _, _, place, text = b.word_list(False)
         count = flat(WORDS, "<i8")[place]
@@ -280,8 +305,10 @@ def _score(depth: int, n_train: int, v_train: int):
     return run
 
 
-def score_texts(docs: DataFrame, depth: int = DEPTH, block_bytes: int = 8_000_000) -> DataFrame:
+def score_texts(docs: DataFrame, depth: int = DEPTH, block_bytes: int = 4_000_000) -> DataFrame:
     """Scores of every document; the model learns from those whose crc32(doc_id as text) mod 7 is not 2."""
+    if not 1 <= depth <= 3:
+        raise ValueError("depth is 1 to 3: a string of depth + 1 bytes is a 32-bit code")
     _, size = text_size(docs)
     n_blocks = max(1, -(-size // block_bytes))
     log_shards = min(16, next_pow2(n_blocks).bit_length() - 1)
