@@ -172,21 +172,34 @@ def window_owner(bounds: np.ndarray, size: int, n_words: int) -> tuple[np.ndarra
 
 # ---------------------------------------------------------------- payloads of block-to-shard exchanges
 def pack_gaps(values: np.ndarray) -> bytes:
-    """Sorted values as gaps in base-255 bytes (255: go on)."""
+    """Sorted values below 2^62 as gaps of seven bits a byte (a set top bit: more follows)."""
     if not len(values):
         return b""
     gaps = np.diff(values.astype(np.int64), prepend=np.int64(0))
-    width = gaps // 255 + 1
-    out = np.full(int(width.sum()), 255, np.uint8)
-    out[np.cumsum(width) - 1] = gaps % 255
+    width = np.ones(len(gaps), np.int64)
+    for k in range(7, 63, 7):
+        more = gaps >= 1 << k
+        if not more.any():
+            break
+        width += more
+    at = np.cumsum(width) - width
+    out = np.empty(int(width.sum()), np.uint8)
+    for k in range(int(width.max())):
+        sel = slice(None) if k == 0 else np.flatnonzero(width > k)
+        out[at[sel] + k] = ((gaps[sel] >> (7 * k)) & 127) | np.where(width[sel] > k + 1, 128, 0)
     return out.tobytes()
 
 
 def unpack_gaps(data: bytes) -> np.ndarray:
     raw = np.frombuffer(data, np.uint8)
-    if not len(raw):
-        return np.zeros(0, np.int64)
-    return np.cumsum(raw, dtype=np.int64)[raw < 255]
+    ends = np.flatnonzero(raw < 128)
+    starts = np.concatenate([[0], ends[:-1] + 1]).astype(np.int64)[: len(ends)]
+    width = ends - starts + 1
+    gaps = (raw[starts] & 127).astype(np.int64)
+    for k in range(1, int(width.max()) if len(width) else 0):
+        sel = np.flatnonzero(width > k)
+        gaps[sel] |= (raw[starts[sel] + k] & 127).astype(np.int64) << (7 * k)
+    return np.cumsum(gaps)
 
 
 def distinct(values: np.ndarray) -> np.ndarray:

@@ -25,6 +25,7 @@ import re
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from netfacility.llm.common import id_column, ids_of
 
@@ -375,5 +376,5 @@ def add_pieces(docs: DataFrame, model_path: str) -> DataFrame:
     """`docs` with n_tokens, ids_sha256 and decoded_sha256 in place of columns of these names, if any."""
     added = ["n_tokens", "ids_sha256", "decoded_sha256"]
     docs = docs.drop(*added)
-    schema = docs.schema.add("n_tokens", "long").add("ids_sha256", "string").add("decoded_sha256", "string")
+    schema = StructType([*docs.schema.fields, StructField("n_tokens", LongType()), StructField("ids_sha256", StringType()), StructField("decoded_sha256", StringType())])
     return docs.mapInArrow(_batches(model_path, docs.columns), schema)

@@ -1,7 +1,7 @@
 """Toxicity by maximum-scoring segments of token log-odds.
 
 Training.  Tokens of labelled texts are counted by class; a token's weight is its log-odds ratio with an informative Dirichlet prior (the
-prior's shape is the pooled frequency, its size a parameter), used where it lies Z standard deviations from zero.  Tokens
+prior's shape is the pooled frequency, its size a share of all counts), used where it lies Z standard deviations from zero.  Tokens
 without a weight of their own fall back on their first letters, which are weighted the same way.  All other tokens
 cost a constant, so that the expected score of ordinary text is negative.
 
@@ -125,7 +125,7 @@ def held_out(doc_id):
     return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(5)) == 0
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_size: float = 500.0, z_least: float = 3.0, least_texts: int = 4, most_tokens: int = 50_000) -> ToxicModel:
+def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_share: float = 0.1, z_least: float = 3.0, least_texts: int = 4, most_tokens: int = 50_000) -> ToxicModel:
     """Fit on labelled rows that aren't held out.  Bounds: sample_docs rows of labels, most_tokens weights."""
     usable = labels.select(F.col("doc_id").cast("long").alias("label_id"), F.col("toxic").cast("int").alias("toxic")).where("label_id is not null and toxic in (0, 1)")
     usable = usable.where(~held_out(F.col("label_id")))
@@ -134,7 +134,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_siz
     usable = usable.where(hashed < int(share * 1_000_000)).groupBy("label_id").agg(F.max("toxic").alias("toxic"), F.max(F.pmod(F.xxhash64("label_id", F.lit(12)), F.lit(5))).alias("part"))
     texts = docs.select(F.col("doc_id").cast("long").alias("label_id"), F.col("text").cast("string").alias("text"))
     sample = texts.join(F.broadcast(usable), "label_id")  # at most about sample_docs ids
-    counted = sample.where("part < 3").select("text", "toxic").mapInArrow(_count, "token string, toxic long, clean long")
+    counted = sample.where("part < 4").select("text", "toxic").mapInArrow(_count, "token string, toxic long, clean long")
     counted = counted.groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     lean = F.abs(F.log((F.col("toxic") + 0.5) / (F.col("clean") + 0.5)))
     total = counted.groupBy(F.col("token").startswith(" ").alias("stem")).agg(F.sum("toxic").alias("t"), F.sum("clean").alias("c")).collect()
@@ -145,11 +145,11 @@ def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_siz
         rows = [(r["token"].strip() if stem else r["token"], r["toxic"], r["clean"]) for r in often if r["token"].startswith(" ") == stem]
         t, c = sums.get(stem, (0, 0))
         rest = ("", max(0, t - sum(r[1] for r in rows)), max(0, c - sum(r[2] for r in rows)))
-        got = _log_odds([*rows, rest], prior_size, z_least)
+        got = _log_odds([*rows, rest], prior_share * max(t + c, 1), z_least)
         got.pop("", None)
         tables.append(got)
     model = ToxicModel({w: v + DRIFT for w, v in tables[0].items()}, {w: v + DRIFT for w, v in tables[1].items()})
-    _calibrate(model, sample.where("part >= 3").select("text", "toxic"))
+    _calibrate(model, sample.where("part >= 4").select("text", "toxic"))
     return model
 
 

@@ -7,10 +7,11 @@ points.
 
 The method adds spans: runs of the token alphabet of MARKOV_LEAST characters or more that hold a digit and a letter are scored by two first-order
 Markov chains over the alphabet's characters, one of secrets and one of ordinary identifiers.  A run whose log-likelihood
-ratio per character is above the threshold, and which no base span touches, is a span of kind `markov`.
+ratio per character pair is above the threshold, and which no base span touches, is a span of kind `markov`.
 The chains are trained here, on labelled samples: values that a base pattern found in a bounded sample of the documents
-(at most about SAMPLE_DOCS, chosen by a hash of doc_id), against the other words of these documents.  Counts start from
-a uniform prior, so that without any sample the secrets' chain is uniform.  The model is two tables of 67 x 67 numbers.
+(at most about SAMPLE_DOCS, chosen by a hash of doc_id), against the other words of these documents.  Half of the secrets'
+chain is uniform, since a secret may use characters that the samples' kinds don't; the identifiers' counts start from
+a small prior.  The model is two tables of 67 x 67 numbers.
 
 Hot sources and long documents need no care: a row is scanned alone, and training counts are aggregated before the shuffle.
 
@@ -38,7 +39,8 @@ MARKOV_LEAST = 20
 MARKOV_RUN = r"(?<![A-Za-z0-9+/_.=-])(?=[A-Za-z+/_.=-]*+[0-9])(?=[0-9+/_.=-]*+[A-Za-z])[A-Za-z0-9+/_.=-]{20,}"
 MARKOV_THRESHOLD = 0.5
 SAMPLE_DOCS = 4_000
-PRIOR = 2.0
+PRIOR = 0.5
+UNIFORM = 0.5
 
 
 def _spans(text: Column, pattern: str, kind: str, lengths: Column, keep) -> Column:
@@ -96,14 +98,15 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, prior: float = PRIOR)
     kinds = chosen.select(F.explode(F.array(F.struct(F.lit(1).alias("k"), secret.alias("v")), F.struct(F.lit(0).alias("k"), plain.alias("v")))).alias("x"))
     words = kinds.select("x.k", F.explode("x.v").alias("v")).groupBy("k", "v").agg(F.count(F.lit(1)).alias("n"))
     pairs = words.select("k", "n", F.explode(_pairs(F.col("v"))).alias("pair")).groupBy("k", "pair").agg(F.sum("n").alias("n"))
-    counts = [[prior] * (SIDE * SIDE) for _ in range(2)]
+    counts = [[prior] * (SIDE * SIDE) for _ in range(2)]  # identifiers, secrets
     for row in pairs.where(f"pair between 0 and {SIDE * SIDE - 1}").collect():  # 2 * 67 * 67 rows at most
         counts[row["k"]][row["pair"]] += row["n"]
     ratio = []
     for a in range(SIDE):
         own = [c[a * SIDE : (a + 1) * SIDE] for c in counts]
         totals = [sum(x) for x in own]
-        ratio += [math.log(own[1][b] / totals[1]) - math.log(own[0][b] / totals[0]) for b in range(SIDE)]
+        secret_share = [(1 - UNIFORM) * own[1][b] / totals[1] + UNIFORM / SIDE for b in range(SIDE)]
+        ratio += [math.log(secret_share[b]) - math.log(own[0][b] / totals[0]) for b in range(SIDE)]
     return ratio
 
 

@@ -3,7 +3,7 @@
 Words are runs of ASCII letters and digits and of bytes above 0x7F, lower-cased.  A seed mask names which of its consecutive word positions
 count; the words it ignores may differ.  Every mask's hashes of all benchmark items are joined with those of every place in every document; each hit
 names an item and a shift.  The overlap at that shift is compared word by word, and its best run under +1 for a match and
--4 for a mismatch (so that at least 0.8 of it agree) is a leak if it has MATCHES matching words, or as many as nine tenths of the
+-3 for a mismatch is a leak if at least 0.8 of it agrees and it has MATCHES matching words, or as many as nine tenths of the
 item's if that is fewer.
 
 The benchmark goes to the tasks in slices of a bounded size, by hash of item_id; a larger benchmark means more passes over
@@ -26,7 +26,7 @@ from netfacility.llm.common import LOWER, U64, chunks, id_column, ids_of, member
 MASKS = ("111111", "11011011", "110100100111", "1010010001000101001")
 MATCHES = 16
 LEAST = 8
-MISMATCH = 4
+MISMATCH = 3
 OUT_DDL = "doc_id long, item_id long, n_words long, n_match long, doc_word long, item_word long"
 NOT_WORD = np.ones(256, bool)
 NOT_WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
@@ -95,7 +95,7 @@ class SeedIndex:
             end = int(np.argmax(total - low))
             start = int(np.flatnonzero(total[: end + 1] == low[end])[-1])
             match = int(same[start:end].sum())
-            if match >= self.need[i] and match > best.get((t, i), (0, 0))[1]:
+            if match >= self.need[i] and 5 * match >= 4 * (end - start) and match > best.get((t, i), (0, 0))[1]:
                 best[t, i] = (end - start, match, start + lo + shift, start + lo)
         return [(t, i, *x) for (t, i), x in best.items()]
 

@@ -331,11 +331,11 @@ WITH RECURSIVE w AS (
   FROM w
 ), e AS (SELECT doc_id, len(sh) AS n, unnest(sh) AS x FROM s
 ), pairs AS (
-  SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS both
+  SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS n_both
   FROM e a JOIN e b ON a.x = b.x AND a.doc_id < b.doc_id AND 10 * least(a.n, b.n) >= 9 * greatest(a.n, b.n)
   GROUP BY 1, 2, 3, 4
 ), links AS (
-  SELECT a, b FROM pairs WHERE 100 * both >= 90 * (na + nb - both)
+  SELECT a, b FROM pairs WHERE 100 * n_both >= 90 * (na + nb - n_both)
 ), arcs AS (SELECT a AS u, b AS v FROM links UNION ALL SELECT b, a FROM links
 ), reach AS (
   SELECT doc_id AS id, doc_id AS r FROM s

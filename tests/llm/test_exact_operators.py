@@ -1,5 +1,6 @@
 """Operators with exact answers, against SQL, the libraries or brute force."""
 
+import base64
 import hashlib
 import re
 import zlib
@@ -7,9 +8,9 @@ from collections import Counter
 from math import log10
 
 import numpy as np
+import pandas as pd
 from netfacility import _tokenizer_assets
 import pytest
-from conftest import ROOT  # noqa: F401
 
 from netfacility.llm import op3_substring, op7_parity_join, op9_rotation
 from netfacility.llm.op2_cross_polytope import link_vectors
@@ -33,10 +34,8 @@ def same(df, con, sql):
     got = df.toPandas()
     want = con.sql(sql).df()[list(got.columns)]
     key = list(got.columns)
-    got, want = (x.sort_values(key).reset_index(drop=True).astype(object).where(x.notna(), None) for x in (got, want))
-    assert len(got) == len(want)
-    for c in key:
-        assert got[c].tolist() == want[c].tolist(), c
+    got, want = ([tuple(None if pd.isna(v) else v for v in r) for r in x.sort_values(key).itertuples(index=False)] for x in (got, want))
+    assert got == want
 
 
 def test_substring_equals_sql(spark, con):
@@ -61,7 +60,6 @@ def brute_windows(rows, size=13):
 
 
 def test_substring_odd_rows(spark, odd, none):
-    from conftest import ROOT as _  # noqa: F401
 
     rows = [(r["doc_id"], r["text"]) for r in odd.collect()]
     want = brute_windows([(i if i is not None else 10**9, t) for i, t in rows])
@@ -103,10 +101,10 @@ def test_secrets_base_spans(spark, docs_rows):
 
 def test_secrets_chains_find_random_strings(spark):
     plain = "an ordinary_identifier_name_here getUserAccountBalance2 some_long_variable_name_1 the_quick_brown_fox_2 "
-    rows = [(i, plain * 3 + f" token={hashlib.sha256(str(i).encode()).hexdigest()[:30]}") for i in range(60)]
-    import base64
-
-    secret = base64.b64encode(hashlib.sha512(b"x").digest()).decode()[:44]
+    plain += "Every Sentence Has Words Like These And PUBLIC STATIC CONSTANT_NAMES WITH QUITE MANY VALUES_OF_JUST_SUCH_KIND JOB XML ZONE KEY UTF GROUP "
+    random_text = lambda seed: base64.b64encode(hashlib.sha512(str(seed).encode()).digest()).decode()[:44]
+    rows = [(i, plain * 3 + f" token={random_text(i)}") for i in range(60)]
+    secret = random_text("x")
     rows.append((100, f"see {secret} there"))
     got = {r["doc_id"]: r for r in find_secrets(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got[100]["n_markov"] == 1 and got[100]["spans"] == f"markov:4:{4 + len(secret)}"
@@ -115,7 +113,7 @@ def test_secrets_chains_find_random_strings(spark):
 
 def test_secrets_odd_rows(spark, odd, none):
     assert find_secrets(odd).count() == 12 and find_secrets(none).count() == 0
-    masked = mask_secrets(spark.createDataFrame([(1, "a token=abcdefghijklmnop b", 5, None), (2, None, 5, "x")], "doc_id long, text string, _text int, n_chars long").drop("_text"))
+    masked = mask_secrets(spark.createDataFrame([(1, "a token=abcdefghijklmnop b", 5, None), (2, None, 5, None)], "doc_id long, text string, _text int, n_chars long").drop("_text"))
     assert [tuple(r) for r in masked.orderBy("doc_id").collect()] == [(1, "a [SECRET] b", 12), (2, None, None)]
 
 
