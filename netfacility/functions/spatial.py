@@ -12,15 +12,14 @@ def hilbert_key(x: Column, y: Column, order: int, side: int) -> Column:
     clamp = lambda c: F.least(F.greatest(F.floor(c.cast("long") * n / F.lit(side)).cast("long"), F.lit(0)), F.lit(n - 1))
     state = F.struct(clamp(x).alias("x"), clamp(y).alias("y"), F.lit(0).cast("long").alias("d"))
 
-    def step(s, k):
-        half = F.shiftleft(F.lit(1).cast("long"), k)
+    def step(s, half):
         rx, ry = (s["x"].bitwiseAND(half) > 0).cast("long"), (s["y"].bitwiseAND(half) > 0).cast("long")
         d = s["d"] + half * half * (F.lit(3) * rx).bitwiseXOR(ry)
         fx = F.when((ry == 0) & (rx == 1), F.lit(n - 1) - s["x"]).otherwise(s["x"])
         fy = F.when((ry == 0) & (rx == 1), F.lit(n - 1) - s["y"]).otherwise(s["y"])
         return F.struct(F.when(ry == 0, fy).otherwise(fx).alias("x"), F.when(ry == 0, fx).otherwise(fy).alias("y"), d.alias("d"))
 
-    return F.aggregate(F.sequence(F.lit(order - 1), F.lit(0), F.lit(-1)), state, step, lambda s: s["d"])
+    return F.aggregate(F.array(*[F.lit(1 << b).cast("long") for b in range(order - 1, -1, -1)]), state, step, lambda s: s["d"])
 
 
 def hilbert_sql(x: str, y: str, order: int, side: int) -> str:
