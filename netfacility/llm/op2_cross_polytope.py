@@ -28,7 +28,7 @@ from pyspark.sql.types import ArrayType, DoubleType
 from netfacility.llm.common import U64, _flat, components, materialize, mix, next_pow2
 
 COSINE = 0.95
-SLOT_DDL = "rep long, slot long, vector binary, slots binary, n_same long"
+SLOT_DDL = "rep long, slot long, vector binary, slots binary"  # a row has either a slot, or the vector and all its slots
 PART_DDL = "kind int, a long, b long, n long"
 
 
@@ -103,16 +103,16 @@ def _index(depth_of_all: int, tables: int, probes: int):
                 norm = np.linalg.norm(x / np.abs(x).max(1, keepdims=True), axis=1, keepdims=True) * np.abs(x).max(1, keepdims=True)
                 x = x / norm
                 names = slots_of(x, depth_of_all, tables, probes) + U64(dim) * U64(0x9E3779B97F4A7C15)
-                rep, same = np.asarray(_flat(own.column("rep"))), np.asarray(_flat(own.column("n_same")))
-                for lo in range(0, len(rep), 2000):
-                    part = np.sort(names[lo : lo + 2000], axis=1)
-                    k, w = part.shape
-                    vec = [x[lo + i].tobytes() for i in range(k)]
-                    all_names = [part[i].tobytes() for i in range(k)]
-                    new = np.ones(part.shape, bool)
-                    new[:, 1:] = part[:, 1:] != part[:, :-1]
-                    at = np.repeat(np.arange(k), w).reshape(k, w)[new]
-                    yield pa.record_batch([pa.array(rep[lo + at]), pa.array(part[new].astype(np.int64)), pa.array(vec, pa.binary()).take(pa.array(at)), pa.array(all_names, pa.binary()).take(pa.array(at)), pa.array(same[lo + at])], names=["rep", "slot", "vector", "slots", "n_same"])
+                rep = np.asarray(_flat(own.column("rep")))
+                names = np.sort(names, axis=1)
+                vec = [row.tobytes() for row in x]
+                every = [row.tobytes() for row in names]
+                none = lambda k, kind: pa.nulls(k, kind)
+                yield pa.record_batch([pa.array(rep), none(len(rep), pa.int64()), pa.array(vec, pa.binary()), pa.array(every, pa.binary())], names=["rep", "slot", "vector", "slots"])
+                new = np.ones(names.shape, bool)
+                new[:, 1:] = names[:, 1:] != names[:, :-1]
+                who = np.repeat(rep, names.shape[1]).reshape(names.shape)[new]
+                yield pa.record_batch([pa.array(who), pa.array(names[new].astype(np.int64)), none(len(who), pa.binary()), none(len(who), pa.binary())], names=["rep", "slot", "vector", "slots"])
 
     return run
 
@@ -191,12 +191,16 @@ def link_vectors(vectors: DataFrame, cosine: float = COSINE, tables: int = 10, p
     kinds = materialize(kinds.select("rep", "n_same", F.col("v").alias("vector"), F.size("v").alias("dim")), "op2-kinds")
     n = max(kinds.count(), 2)
     width = next_pow2(int(kinds.agg(F.coalesce(F.max("dim"), F.lit(2))).first()[0]))
-    depth = max(1, math.ceil(math.log(n) / math.log(2 * max(width, 2)) - 0.35))
+    depth = 1  # deep enough that a bucket holds less than half an unrelated row
+    while n * (1 + probes) > 0.5 * (2 * max(width, 2)) ** depth:
+        depth += 1
     index = kinds.repartition(max(1, min(n // 2000 + 1, 100_000))).mapInArrow(_index(depth, tables, probes), SLOT_DDL)
     index = materialize(index, "op2-index")
-    busy = index.groupBy("slot").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
+    entries = index.where("slot is not null").select("rep", "slot")
+    vectors_of = index.where("slot is null").select("rep", "vector", "slots").join(kinds.select("rep", "n_same"), "rep")
+    busy = entries.groupBy("slot").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
     tasks = max(1, n // 2000)
-    placed = index.join(busy.select("slot", F.ceil(F.col("m") / tile).cast("int").alias("tiles")), "slot")
+    placed = entries.join(busy.select("slot", F.ceil(F.col("m") / tile).cast("int").alias("tiles")), "slot").join(vectors_of, "rep")
     own = F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int")
     placed = placed.withColumn("own", own).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
     placed = placed.withColumn("tile", F.least("own", "with")).withColumn("other", F.greatest("own", "with"))
