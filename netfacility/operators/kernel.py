@@ -127,6 +127,7 @@ class Matcher:
         self.load: list[set] = [set() for _ in range(ell)]
         self.pc, self.pf = [0] * m, [0] * ell
         self.saturated = [False] * m
+        self.cursor = [0] * m
         self.searches = self.augmentations = self.rewired = 0
         if pruning == "none":
             for c in range(m):
@@ -236,19 +237,26 @@ class Matcher:
 
     def _take_nearest(self, c: int) -> bool:
         """The plain alternative: the nearest candidate with room, nobody moves."""
-        i = 0
+        i = self.cursor[c]  # loads only grow until the next restart, so what was passed over stays full
         while True:
             while i >= self.seen[c]:
                 if self.reveal(c) is None:
                     self.saturated[c] = True
                     return False
-            w, f = self.streams[c].found[i]
+            f = self.streams[c].found[i][1]
+            i += 1
             if f not in self.held[c] and len(self.load[f]) < self.cap[f]:
+                self.cursor[c] = i
                 self.held[c].add(f)
                 self.load[f].add(c)
                 self.augmentations += 1
                 return True
-            i += 1
+
+    def restart(self) -> None:
+        """Drop all matches of the plain alternative."""
+        self.cursor = [0] * len(self.held)
+        for s in self.held + self.load:
+            s.clear()
 
     def cost(self) -> int:
         return sum(self.weight[c][f] for c, fs in enumerate(self.held) for f in fs)
@@ -419,13 +427,23 @@ class Problem:
             raise Infeasible(f"needs {sum(kg.values())} candidates, k is {self.k}")
         return kg
 
-    def assign_to(self, picks: list[int]) -> tuple[list[tuple[int, int, int]], Matcher, list[int]]:
-        """Exact unit-demand assignment to the picks: rows (customer, candidate, distance), the matcher, unplaced customers."""
-        m = Matcher(self.net, self.cust_node, [self.fac_node[f] for f in picks], [self.cap[f] for f in picks])
-        lost = [c for c in range(len(self.cust_node)) if not m.match_one(c)]
+    def turn(self, seed: int) -> list[int]:
+        """Customers in random (repeatable) order."""
+        return sorted(range(len(self.cust_node)), key=lambda c: (mix_py(int(self.cust[c]), seed), c))
+
+    def assign_to(self, picks: list[int], final: str = "exact", seed: int = 0) -> tuple[list[tuple[int, int, int]], Matcher, list[int]]:
+        """Unit-demand assignment to the picks: rows (customer, candidate, distance), the matcher, unplaced customers.
+
+        greedy: in random order, each customer to its nearest pick with room; exact where that leaves somebody out.
+        """
+        m = Matcher(self.net, self.cust_node, [self.fac_node[f] for f in picks], [self.cap[f] for f in picks], method=final)
+        order = self.turn(seed) if final == "greedy" else range(len(self.cust_node))
+        lost = [c for c in order if not m.match_one(c)]
+        if lost and final == "greedy":
+            return self.assign_to(picks)
         return [(c, picks[f], m.weight[c][f]) for c, fs in enumerate(m.held) for f in fs], m, lost
 
-    def finish(self, picks: list[tuple[int, int, str]], rule: str = "guarded", check: bool = True):
+    def finish(self, picks: list[tuple[int, int, str]], rule: str = "guarded", check: bool = True, final: str = "exact", seed: int = 0):
         """Repair if a component is short, then the final assignment: (picks, assignment, certificate gap)."""
         comp = self.net.components()
         need: dict[int, int] = {}
@@ -439,13 +457,13 @@ class Problem:
             kept = repair(comp_of_fac, self.cap, need, self.least(), [f for f, _, _ in picks], rule)
             was = {f: (g, o) for f, g, o in picks}
             picks = [(f, *was.get(f, (0, "repair"))) for f in kept]
-        rows, m, lost = self.assign_to([f for f, _, _ in picks])
+        rows, m, lost = self.assign_to([f for f, _, _ in picks], final, seed)
         if lost and check:
             raise Infeasible(f"{len(lost)} customers cannot be placed")
-        return picks, rows, m.certificate() if not lost else -1
+        return picks, rows, m.certificate() if not lost and m.method == "exact" else -1
 
     # ---------------------------------------------------------------- the main method and its plain sibling
-    def grow_and_cover(self, growth="selective", tie="recency", pruning="local", matcher="exact", fill_rule="farthest", repair_rule="guarded", max_rounds=None, order=None, incremental=True, seed=0, rounds_log=None):
+    def grow_and_cover(self, growth="selective", tie="recency", pruning="local", matcher="exact", fill_rule="farthest", repair_rule="guarded", max_rounds=None, order=None, incremental=True, seed=0, final="exact", rounds_log=None):
         """Selection by growing demands: returns (picks, assignment, trace rows, facts)."""
         if growth not in ("selective", "all") or tie not in ("recency", "arbitrary") or fill_rule not in ("farthest", "most_attempts"):
             raise ValueError("unknown option")
@@ -456,16 +474,13 @@ class Problem:
         demand, exhausted = [1] * mcount, [False] * mcount
         last_pick: dict[int, int] = {}
         trace, picks, uncovered, it, saw, moved, units = [], [], set(), 0, 0, 0, 0
-        turn = sorted(range(mcount), key=lambda c: (mix_py(int(self.cust[c]), seed), c)) if matcher == "greedy" else range(mcount)
+        turn = self.turn(seed) if matcher == "greedy" else range(mcount)
         best = None
         while mcount:
             it += 1
             began = time.perf_counter()
             if matcher == "greedy" and not incremental:
-                for c in range(mcount):
-                    m.held[c].clear()
-                for s in m.load:
-                    s.clear()
+                m.restart()
                 exhausted = [False] * mcount
             for c in turn:
                 while len(m.held[c]) < demand[c] and not exhausted[c]:
@@ -494,12 +509,13 @@ class Problem:
         chosen = [(f, g, "cover") for f, g in picks]
         fill = fill_to_k(self.net, self.cust_node, self.fac_node, m.streams, [f for f, _ in picks], self.k, fill_rule, demand)
         chosen += [(f, 0, "fill") for f in fill]
-        chosen, rows, gap = self.finish(chosen, repair_rule)
+        chosen, rows, gap = self.finish(chosen, repair_rule, final=final, seed=seed)
         facts = {"rounds": it, "pairs": m.pairs, "all_pairs": mcount * len(self.fac), "searches": m.searches, "augmentations": m.augmentations, "rewired": m.rewired, "uncovered": len(uncovered), "matching_gap": m.certificate() if matcher == "exact" and pruning != "global" else 0, "final_gap": gap}
         return chosen, rows, trace, facts
 
-    def greedy_fill(self, seed=7, incremental=False, max_rounds=None):
-        return self.grow_and_cover(matcher="greedy", seed=seed, incremental=incremental, max_rounds=max_rounds)
+    def greedy_fill(self, seed=7, incremental=False, max_rounds=None, final="greedy"):
+        """The main loop without rewiring: matches rebuilt every round (or only added to), assignment by turns."""
+        return self.grow_and_cover(matcher="greedy", seed=seed, incremental=incremental, max_rounds=max_rounds, final=final)
 
     def distance_matrix(self) -> np.ndarray:
         """Customers by candidates; -1: out of reach."""

@@ -168,16 +168,20 @@ ALL_METHODS = ("grow_and_cover", "greedy_fill", "curve_buckets")
 
 
 def runs_for(name: str, inst: Instance, nodes: DataFrame, methods=ALL_METHODS, **options) -> dict[str, Run]:
-    extra = {"curve_buckets": {"nodes": nodes}, "exact": {"time_limit": 20.0}}
+    rounds = {"max_rounds": options.pop("max_rounds", None)}
+    extra = {"curve_buckets": {"nodes": nodes}, "exact": {"time_limit": 20.0}, "grow_and_cover": rounds, "greedy_fill": rounds, "average_first": rounds}
     return {f"{name}|{m}": Run(inst, m, {"raise": False, **extra.get(m, {}), **options.get(m, {})}) for m in methods}
 
 
-def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None) -> dict[str, Run]:
-    """Runs of one experiment; inst names are `workload:parameter=value|method`."""
+def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None, max_rounds: int | None = None) -> dict[str, Run]:
+    """Runs of one experiment; inst names are `workload:parameter=value|method`.
+
+    max_rounds stops the selection loop early: the best picks so far are topped up, repaired and assigned exactly.
+    """
     out: dict[str, Run] = {}
 
     def add(tag, inst, nodes, m=ALL_METHODS, **options):
-        out.update(runs_for(f"{name}:{tag}", inst, nodes, methods or m, **options))
+        out.update(runs_for(f"{name}:{tag}", inst, nodes, methods or m, max_rounds=max_rounds, **options))
 
     def sized(net, fraction, alpha=2.0, sigma=1.0, core=False):
         nodes, edges = network(spark, sf_dir, net, alpha, sigma, core)
@@ -255,11 +259,11 @@ def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ..
 WORKLOADS = tuple(f"W{i}" for i in range(1, 21))
 
 
-def quality_table(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None) -> DataFrame:
+def quality_table(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None, max_rounds: int | None = None) -> DataFrame:
     """workload, parameter, method, objective, assigned, rounds, failed, seconds: one row a run."""
     from netfacility.operators.solve import solve_many
 
-    runs = workload(spark, sf_dir, name, methods)
+    runs = workload(spark, sf_dir, name, methods, max_rounds)
     result = solve_many(runs)
     names = spark.createDataFrame([(x,) for x in runs], "inst string")
     fact = result.facts.groupBy("inst").pivot("fact", ["rounds", "pairs", "all_pairs", "final_gap", "micros"]).agg(F.max("value"))
