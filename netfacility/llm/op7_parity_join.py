@@ -297,7 +297,8 @@ def jaccard_components(docs: DataFrame, shingle: int = 3, p: int = 90, q: int =
     members = materialize(members, "op7-members")
     bundles = max(1, int(members.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]) // 500_000)
     members = members.withColumn("bundle", F.pmod(F.xxhash64("cluster", "tile", "other"), F.lit(bundles)).cast("int"))
-    joined = texts.join(members, F.col("doc_id") == F.col("rep")).select("bundle", "cluster", "tile", "other", "doc_id", "text")
+    # a shuffle join at every size: the members grow with the input, and so would a broadcast of them
+    joined = texts.join(members.hint("merge"), F.col("doc_id") == F.col("rep")).select("bundle", "cluster", "tile", "other", "doc_id", "text")
     links = components(joined.groupBy("bundle").applyInArrow(_verify(shingle, p, q), LINK_DDL), "op7-links")
     final = kinds.select("digest", "rep").join(links, F.col("rep") == F.col("id"), "left").select("digest", F.coalesce("component", "rep").alias("least"))
     out = sig.join(final, "digest", "left").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
