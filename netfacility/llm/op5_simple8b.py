@@ -73,8 +73,10 @@ def encode(ids: np.ndarray) -> bytes:
     for s in np.unique(sel):
         rows = np.flatnonzero(sel == s)
         count, width = (1, 32) if s == ESCAPE else (COUNTS[s - 1], WIDTHS[s - 1])
-        got = ids[starts[rows][:, None] + np.arange(count)]
-        words[rows] |= np.bitwise_or.reduce(got << (np.arange(count, dtype=U64) * U64(width)), axis=1)
+        at, packed = starts[rows], np.zeros(len(rows), U64)
+        for j in range(count):
+            packed |= ids[at + j] << U64(j * width)
+        words[rows] |= packed
     return words.astype("<u8").tobytes()
 
 
@@ -88,8 +90,9 @@ def decode(data: bytes, n: int) -> np.ndarray:
     for s in np.unique(sel):
         rows = np.flatnonzero(sel == s)
         count, width = (1, 32) if s == ESCAPE else (COUNTS[s - 1], WIDTHS[s - 1])
-        got = (words[rows][:, None] >> (np.arange(count, dtype=U64) * U64(width))) & U64((1 << width) - 1)
-        out[at[rows][:, None] + np.arange(count)] = got
+        own, to, low = words[rows], at[rows], U64((1 << width) - 1)
+        for j in range(count):
+            out[to + j] = (own >> U64(j * width)) & low
     if len(out) != n:
         raise ValueError(f"block holds {len(out)} ids, its header says {n}")
     return out
@@ -113,7 +116,10 @@ def _tokenizer(path: str):
 
         tok = Tokenizer.from_file(path)
         whole = [t.content for t in tok.get_added_tokens_decoder().values()] + [_HEAD, _BREAK]
-        _STATE.update(path=path, tok=tok, whole=re.compile("|".join(map(re.escape, whole))), memo={})
+        vocabulary = tok.get_vocab()
+        opens = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that begin with the byte alphabet's space
+        opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True
+        _STATE.update(path=path, tok=tok, opens=opens, whole=re.compile("|".join(map(re.escape, whole))), memo={})
     return _STATE["tok"], _STATE["whole"], _STATE["memo"]
 
 
@@ -125,11 +131,12 @@ def _learn(tok, memo: dict, fresh: set) -> None:
     tails = {x: stem for x, stem in tails.items() if stem.isalpha()}
     rest = list(fresh - letters - tails.keys())
     new = [x for x in letters.union(tails.values()) if x not in memo]
-    for i in range(0, len(new), 1000):
-        part = new[i : i + 1000]
-        e = tok.encode(" " + " ".join(part), add_special_tokens=False)
-        flat, unit = array("I", e.ids).tobytes(), np.array(e.word_ids)
-        cut_at = (4 * np.searchsorted(unit, np.arange(len(part) + 1))).tolist()
+    for i in range(0, len(new), 5000):
+        part = new[i : i + 5000]
+        joined = [" " + " ".join(part[j : j + 500]) for j in range(0, len(part), 500)]
+        ids = np.concatenate([np.array(e.ids, np.uint32) for e in tok.encode_batch_fast(joined, add_special_tokens=False)])
+        flat, first = ids.tobytes(), np.flatnonzero(_STATE["opens"][ids])
+        cut_at = [*(4 * first).tolist(), len(flat)]
         memo.update(zip(part, [flat[a:b] for a, b in pairwise(cut_at)], strict=True))
     for x, stem in tails.items():
         tail = x[len(stem) :]
