@@ -2,9 +2,9 @@
 
 Words are runs of ASCII letters and digits and of bytes above 0x7F, lower-cased.  A seed mask names which of its consecutive word positions
 count; the words it ignores may differ.  Every mask's hashes of all benchmark items are joined with those of every place in every document; each hit
-names an item and a shift.  The overlap at that shift is compared word by word, and its best run under +1 for a match and
--3 for a mismatch is a leak if at least 0.8 of it agrees and it has MATCHES matching words, or as many as nine tenths of the
-item's if that is fewer.
+names an item and a shift.  The overlap at that shift is compared word by word, and of all its runs of which at least 0.8
+agrees, the one with the most matching words is a leak if it has MATCHES of them, or as many as 0.8 of the item's if that is fewer.
+Every item copied with one changed word is found; with more changes, those in which some mask still falls on unchanged words.
 
 The benchmark goes to the tasks in slices of a bounded size, by hash of item_id; a larger benchmark means more passes over
 the documents, not larger tasks.  Documents are never shuffled or collected.
@@ -23,10 +23,10 @@ from pyspark.sql import functions as F
 
 from netfacility.llm.common import LOWER, U64, chunks, id_column, ids_of, members, mix, multipliers, text_buffer, window_owner, word_hashes, word_spans
 
-MASKS = ("111111", "11011011", "110100100111", "1010010001000101001")
+MASKS = ("111111", "1110111", "11011011", "110100100111", "1010010001000101001")
 MATCHES = 16
 LEAST = 8
-MISMATCH = 3
+MISMATCH = 4  # matches that make up for one mismatch: a run agrees by 0.8 if its matches outweigh its mismatches so
 OUT_DDL = "doc_id long, item_id long, n_words long, n_match long, doc_word long, item_word long"
 NOT_WORD = np.ones(256, bool)
 NOT_WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
@@ -42,6 +42,22 @@ def seed_hashes(words: np.ndarray, first: np.ndarray, mask: str, which: int) ->
     return mix(h)
 
 
+def best_run(same: np.ndarray) -> tuple[int, int, int]:
+    """(start, end, matches) of the run with the most matches among those of which at least 0.8 agrees; the shortest, then first, of equals."""
+    total = np.concatenate([[0], np.cumsum(np.where(same, 1, -MISMATCH))])
+    count = np.concatenate([[0], np.cumsum(same)])
+    ahead = np.maximum.accumulate(total[::-1])  # the highest total from a place on, last place first
+    end = len(same) - np.searchsorted(ahead, total)  # the last place whose total is not below that of the start
+    match = count[end] - count
+    most = int(match.max())
+    start = np.flatnonzero(match == most)
+    if not most:
+        return 0, 0, 0
+    end = np.searchsorted(count, count[start] + most)
+    k = int(np.argmin(end - start))
+    return int(start[k]), int(end[k]), most
+
+
 class SeedIndex:
     """Seeds of some benchmark items, sorted by hash, and the items' words."""
 
@@ -51,7 +67,7 @@ class SeedIndex:
         self.items = np.array([-1 if i is None else i for i in item_ids], np.int64)
         self.words, self.bounds = word_hashes(LOWER[buf], s, e), b
         usable = np.diff(b) >= LEAST
-        self.need = np.minimum(MATCHES, np.ceil(np.diff(b) * 0.9)).astype(np.int64)
+        self.need = np.minimum(MATCHES, -(-4 * np.diff(b) // 5)).astype(np.int64)
         hashes, item, place = [], [], []
         for which, mask in enumerate(MASKS):
             first, own = window_owner(b, len(mask), len(self.words))
@@ -90,12 +106,8 @@ class SeedIndex:
             same = own == item[lo:hi]
             if same.sum() < self.need[i]:
                 continue
-            total = np.concatenate([[0], np.cumsum(np.where(same, 1, -MISMATCH))])
-            low = np.minimum.accumulate(total)
-            end = int(np.argmax(total - low))
-            start = int(np.flatnonzero(total[: end + 1] == low[end])[-1])
-            match = int(same[start:end].sum())
-            if match >= self.need[i] and 5 * match >= 4 * (end - start) and match > best.get((t, i), (0, 0))[1]:
+            start, end, match = best_run(same)
+            if match >= self.need[i] and match > best.get((t, i), (0, 0))[1]:
                 best[t, i] = (end - start, match, start + lo + shift, start + lo)
         return [(t, i, *x) for (t, i), x in best.items()]
 

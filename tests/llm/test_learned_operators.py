@@ -95,6 +95,43 @@ def test_leaks_only_verified(spark):
     assert all(m[0] == m[-1] == "1" for m in MASKS)
 
 
+def leak_counts(pairs):
+    """{(text, item): matches} that SeedIndex finds of one item a text."""
+    from netfacility.llm.common import LOWER, text_buffer, word_hashes, word_spans
+    from netfacility.llm.op6_spaced_seeds import NOT_WORD
+    import pyarrow as pa
+
+    index = SeedIndex(list(range(len(pairs))), [" ".join(item) for item, _ in pairs])
+    buf, off = text_buffer(pa.array([" ".join(text) for _, text in pairs]))
+    s, e, b = word_spans(buf, off, NOT_WORD)
+    return {x[:2]: x[3] for x in index.leaks(word_hashes(LOWER[buf], s, e), b)}
+
+
+def test_leaks_best_run_equals_brute_force():
+    from netfacility.llm.op6_spaced_seeds import best_run
+
+    rng = random.Random(5)
+    for _ in range(400):
+        same = np.array([rng.random() < rng.choice([0.5, 0.8, 0.95]) for _ in range(rng.randint(1, 40))])
+        runs = [(int(same[a:b].sum()), a - b, -a) for a in range(len(same)) for b in range(a + 1, len(same) + 1) if same[a:b].any() and 5 * same[a:b].sum() >= 4 * (b - a)]
+        most, length, a = max(runs, default=(0, 0, 0))
+        assert best_run(same) == (-a, -a - length, most)
+
+
+@pytest.mark.parametrize("n", range(8, 21))
+def test_leaks_of_short_items_with_changes(n):
+    """One change anywhere, or two near both ends, of which at least 0.8 of the item is left."""
+    changes = [(p,) for p in range(n)] + [(p, n - 1 - q) for p in range(4) for q in range(4) if n >= 15]
+    pairs = []
+    for k, where in enumerate(changes):
+        item = [f"w{k}x{j}" for j in range(n)]
+        copy = ["changed" if j in where else w for j, w in enumerate(item)]
+        pairs.append((item, [f"before{k}x{j}" for j in range(9)] + copy + [f"after{k}x{j}" for j in range(9)]))
+    got = leak_counts(pairs)
+    assert set(got) == {(k, k) for k in range(len(pairs))}
+    assert all(min(16, -(-4 * n // 5)) <= got[k, k] <= n - len(w) for k, w in enumerate(changes))
+
+
 def test_leaks_odd_rows(spark, odd, none):
     items = spark.createDataFrame([(1, "the same words are here and the same words are there for all of us to see today"), (2, None), (3, ""), (None, "word " * 20), (5, "one two")], "item_id long, text string")
     got = sorted((r["doc_id"], r["item_id"]) for r in find_leaks(odd, items).collect())
