@@ -86,6 +86,33 @@ def test_auction_equals_kernel(spark):
     assert filled.count() == 14 and filled.agg(F.sum("dist")).first()[0] >= cost
 
 
+def test_auction_settles_price_wars(spark):
+    """Crowded nodes in components of their own, with room, without, and with several units a customer, against all assignments."""
+    import itertools
+    import random
+
+    rng = random.Random(11)
+    pairs, demand, caps, want, n = [], [], [], 0, 0
+    cases = [([1, 1, 1], [1, 1, 1], [[10, 20, 1000]] * 3), ([1, 1, 1], [1, 1], [[5, 900]] * 3)]  # the first fills in 3,923 rounds of single units
+    for _ in range(8):
+        d, c = [rng.randint(1, 2) for _ in range(3)], [rng.randint(0, 2) for _ in range(4)]
+        cases.append((d, c, [[rng.choice([1, 2, 3, 400, 9000]) for _ in c] for _ in d]))
+    for d, c, dist in cases:
+        choices = [[x for r in range(k + 1) for x in itertools.combinations(range(len(c)), r)] for k in d]
+        fits = (t for t in itertools.product(*choices) if all(sum(j in x for x in t) <= c[j] for j in range(len(c))))
+        units, cost = min((-sum(map(len, t)), sum(dist[i][j] for i, x in enumerate(t) for j in x)) for t in fits)
+        want, n = want + cost, n - units
+        first, fac = len(demand), 1000 + len(caps)
+        pairs += [(first + i, fac + j, dist[i][j]) for i in range(len(d)) for j in range(len(c))]
+        demand += [(first + i, k) for i, k in enumerate(d)]
+        caps += [(fac + j, k) for j, k in enumerate(c)]
+    pairs, demand, caps = (spark.createDataFrame(*x) for x in ((pairs, "cust long, fac long, dist long"), (demand, "cust long, d long"), (caps, "fac long, cap long")))
+    got = matching.assign(pairs, demand, caps, patience=4)[0].collect()
+    assert (len(got), sum(r["dist"] for r in got)) == (n, want)
+    with pytest.raises(RuntimeError):
+        matching.assign(pairs, demand, caps, max_rounds=1)
+
+
 def test_cover_rounds_equal_lazy(spark):
     import random
 
