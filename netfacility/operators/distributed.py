@@ -1,12 +1,13 @@
 """The main method as rounds of distributed operators, for instances that no task can hold.
 
-Per round: neighbours by label propagation (prefixes double for customers that need more), assignment by auction, coverage by
+Per round: neighbours by label propagation, assignment by auction (prefixes double until no dual exceeds a next distance), coverage by
 locally dominant picks, growth of the uncovered customers' demands (growth_step at a time, so that rounds stay few).  The driver
 sees counts only; picks stay a relation.
 """
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -54,7 +55,25 @@ def top_up(edges: DataFrame, customers: DataFrame, facilities: DataFrame, picks:
         held = grown
 
 
-def grow_and_cover(inst, growth_step: int = 1, first_prefix: int = 8, max_rounds: int = 50) -> Outcome:
+def least_match(edges: DataFrame, customers: DataFrame, facilities: DataFrame, demand: DataFrame, pairs: DataFrame, frontier: DataFrame, upto: int) -> tuple[DataFrame, DataFrame, DataFrame, int]:
+    """(match, pairs, frontier, upto): the least-cost matching over all candidates, from prefixes of the nearest.
+
+    Customers whose dual exceeds their next distance, or who are short of their demand, see twice as many candidates, until
+    none of them has anything unseen that could be cheaper.
+    """
+    while True:
+        match, prices = matching.assign(pairs, demand, facilities.select("fac", "cap"))
+        match = cut(match, "match")
+        short = matching.unmet(demand, match).join(frontier.where("next_dist is not null"), "cust").select("cust")
+        open_ = cut(matching.open_customers(matching.duals(match, prices), frontier).union(short).distinct(), "open")
+        if open_.isEmpty():
+            return match, pairs, frontier, upto
+        more = graph.extend_prefix(edges, customers, facilities, upto, open_)
+        upto *= 2
+        pairs, frontier = (cut(old.join(open_, "cust", "left_anti").unionByName(new), "prefix") for old, new in zip((pairs, frontier), more, strict=True))
+
+
+def grow_and_cover(inst, growth_step: int = 1, first_prefix: int = 8, max_rounds: int | None = None) -> Outcome:
     """Selection and assignment; components short of capacity raise (repair needs the kernel's component table)."""
     edges, customers, facilities, k = inst.edges, inst.customers, inst.facilities, inst.k
     ell = facilities.count()
@@ -62,15 +81,10 @@ def grow_and_cover(inst, growth_step: int = 1, first_prefix: int = 8, max_rounds
     pairs, frontier = (cut(x, "prefix") for x in graph.nearest_candidates(edges, customers, facilities, prefix))
     demand = cut(customers.select("cust", F.lit(1).cast("long").alias("d")), "demand")
     last, trace, picks = None, [], None
-    caps = facilities.select("fac", "cap")
-    for it in range(1, max_rounds + 1):
-        match, _ = matching.assign(pairs, demand, caps)
-        match = cut(match, "match")
-        short = matching.unmet(demand, match)
-        if prefix < ell and (not short.isEmpty() or demand.where(F.col("d") >= prefix).limit(1).count()):
-            prefix = min(2 * prefix, ell)
-            pairs, frontier = (cut(x, "prefix") for x in graph.nearest_candidates(edges, customers, facilities, prefix))
-            continue
+    for it in itertools.count(1):
+        if max_rounds and it > max_rounds:
+            raise RuntimeError("growth did not settle")
+        match, pairs, frontier, prefix = least_match(edges, customers, facilities, demand, pairs, frontier, prefix)
         picks, uncovered = cover.greedy_cover(match, k, last)
         picks, uncovered = cut(picks, "picks"), cut(uncovered, "uncovered")
         now = picks.select("fac", F.lit(it).alias("iter"))
@@ -80,17 +94,18 @@ def grow_and_cover(inst, growth_step: int = 1, first_prefix: int = 8, max_rounds
         trace.append((it, customers.count() - n, n))
         if not n:
             break
-        reach = pairs.groupBy("cust").agg(F.count(F.lit(1)).alias("reach"))
+        seen = pairs.groupBy("cust").agg(F.count(F.lit(1)).alias("seen")).join(frontier, "cust", "left")
+        reach = seen.select("cust", F.when(F.col("next_dist").isNull(), F.col("seen")).otherwise(F.col("seen") + growth_step).alias("reach"))
         grown = cut(growth_vector(demand, uncovered, reach, growth_step), "demand")
         if not grown.join(demand.withColumnRenamed("d", "was"), "cust").where("d > was").limit(1).count():
             break
         demand = grown.select("cust", "d")
     held = top_up(edges, customers, facilities, picks, min(k, ell))
     open_ = facilities.join(held, "fac", "left_semi")
-    some = open_.count()
-    near, _ = graph.nearest_candidates(edges, customers, open_, some if some <= 64 else 64)
-    final, _ = matching.assign(near, customers.select("cust", F.lit(1).cast("long").alias("d")), open_.select("fac", "cap"))
-    final = cut(final, "final")
+    upto = min(64, open_.count())
+    near, unseen = (cut(x, "prefix") for x in graph.nearest_candidates(edges, customers, open_, upto))
+    one = cut(customers.select("cust", F.lit(1).cast("long").alias("d")), "demand")
+    final, _, _, _ = least_match(edges, customers, open_, one, near, unseen, upto)
     if final.count() < customers.count():
         raise ValueError("a component lacks selected capacity: use the kernel tier with repair")
     chosen = open_.join(picks.select("fac", "gain", "pick_no"), "fac", "left").select("fac", "node", "cap", F.col("pick_no").cast("int"), F.coalesce("gain", F.lit(0)).alias("gain"), F.when(F.col("pick_no").isNotNull(), "cover").otherwise("fill").alias("origin"))

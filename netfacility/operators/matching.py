@@ -114,6 +114,12 @@ def certificate(match: DataFrame, pairs: DataFrame, prices: DataFrame, demand: D
     return row.select("primal", dual.alias("dual"), (F.col("primal") - dual).alias("gap"), "n")
 
 
+def duals(match: DataFrame, prices: DataFrame) -> DataFrame:
+    """cust, u: what a customer's dearest pair costs with its candidate's price, rounded up to a distance."""
+    net = match.join(prices, "fac").withColumn("net", F.col("dist") * F.col("scale") + F.col("price"))
+    return net.groupBy("cust").agg(F.max(F.expr("(net + scale - 1) div scale")).alias("u"))
+
+
 def open_customers(duals: DataFrame, frontier: DataFrame) -> DataFrame:
     """Customers whose dual exceeds the bound of what they have not seen: only these need more neighbours."""
     return duals.join(frontier, "cust").where("next_dist is not null and u > next_dist").select("cust")

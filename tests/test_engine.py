@@ -113,6 +113,21 @@ def test_auction_settles_price_wars(spark):
         matching.assign(pairs, demand, caps, max_rounds=1)
 
 
+def test_distributed_assignment_sees_far_candidates(spark):
+    """70 candidates, of which the customers of one node first see two: the third and fourth customer need what lies beyond."""
+    from pyspark.sql import functions as F
+
+    from netfacility.operators.distributed import least_match
+
+    edges = from_rows(spark, both([(0, 1, 1)] + [(1, 100 + j, 3 + 5 * j) for j in range(70)]), EDGES)
+    c, f = from_rows(spark, [(1, 0), (2, 0), (3, 0), (4, 101)], CUSTOMERS), from_rows(spark, [(j, 100 + j, 1) for j in range(70)], FACILITIES)
+    near, unseen = (cut(x) for x in graph.nearest_candidates(edges, c, f, 2))
+    demand = cut(c.select("cust", F.lit(1).cast("long").alias("d")))
+    match, pairs, _, upto = least_match(edges, c, f, demand, near, unseen, 2)
+    got = match.agg(F.count("cust"), F.sum("dist")).first()
+    assert tuple(got) == (4, solve(Instance(edges, c, f, 70), "assign").objective().first()["objective"]) and upto > 2
+
+
 def test_cover_rounds_equal_lazy(spark):
     import random
 
