@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from netfacility.functions.spatial import hilbert_key, sqdist
 from netfacility.operators import graph
+from netfacility.plans.runtime import cut
 
 SIDE = 1_000_000
 
@@ -56,22 +57,29 @@ def curve_picks(inst, nodes: DataFrame, order: int = 10, per_component: bool = T
     rn = F.row_number().over(Window.partitionBy("comp").orderBy("hkey", "cust"))
     c = c.withColumn("bucket", F.floor((rn - 1) / F.ceil(F.col("n_cust") / F.greatest(F.col("share"), F.lit(1)))))
     centre = c.groupBy("comp", "bucket").agg(F.floor(F.avg("x")).cast("long").alias("cx"), F.floor(F.avg("y")).cast("long").alias("cy"))
-    # at most k centres; every centre keeps its candidates by distance, and collisions go to the next nearest
+    centre, f = cut(centre, "centres"), cut(f.select("comp", "fac", "x", "y"), "candidates")
+    # at most k centres; every centre keeps its nearest candidates, twice as many once all of them are taken by others
     d2 = sqdist(F.col("cx"), F.col("cy"), F.col("x"), F.col("y"))
-    near = centre.join(f.select("comp", "fac", "x", "y", "cap"), "comp").withColumn("d2", d2)
     keep = F.row_number().over(Window.partitionBy("comp", "bucket").orderBy("d2", "fac"))
-    near = near.withColumn("r", keep).where(F.col("r") <= F.lit(max(8, min(inst.k, 64)))).select("comp", "bucket", "fac", "d2", "cap")
+    ranked = centre.join(f, "comp").withColumn("d2", d2).withColumn("r", keep)
 
     def pick(table):
         import pyarrow as pa
 
         rows = sorted(zip(*[table[c].to_pylist() for c in ("bucket", "d2", "fac")], strict=True))
-        used, out, seen = set(), [], set()
+        used, seen = set(), {}
         for b, _, fac in rows:
             if b not in seen and fac not in used:
-                seen.add(b)
+                seen[b] = fac
                 used.add(fac)
-                out.append(fac)
-        return pa.table({"fac": pa.array(out, pa.int64())})
+        return pa.table({"comp": pa.array(table["comp"].to_pylist()[:1] * len(seen), pa.int64()), "bucket": pa.array(list(seen), pa.int64()), "fac": pa.array(seen.values(), pa.int64())})
 
-    return near.groupBy("comp").applyInArrow(pick, "fac long")
+    n_fac = f.groupBy("comp").agg(F.count(F.lit(1)).alias("n_fac"))
+    wants = centre.join(n_fac, "comp").select("comp", "bucket", "n_fac", F.lit(max(8, min(inst.k, 64))).cast("long").alias("upto"))
+    while True:
+        near = ranked.join(wants, ["comp", "bucket"]).where("r <= upto").select("comp", "bucket", "fac", "d2")
+        got = cut(near.groupBy("comp").applyInArrow(pick, "comp long, bucket long, fac long"), "curve")
+        lost = cut(wants.where("upto < n_fac").join(got, ["comp", "bucket"], "left_anti").select("comp", "bucket", F.lit(2).alias("more")), "lost")
+        if lost.isEmpty():
+            return got.select("fac")
+        wants = cut(wants.join(lost, ["comp", "bucket"], "left").select("comp", "bucket", "n_fac", (F.col("upto") * F.coalesce("more", F.lit(1))).alias("upto")), "wants")

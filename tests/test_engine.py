@@ -128,6 +128,16 @@ def test_distributed_assignment_sees_far_candidates(spark):
     assert tuple(got) == (4, solve(Instance(edges, c, f, 70), "assign").objective().first()["objective"]) and upto > 2
 
 
+@pytest.mark.parametrize("per_component", [True, False])
+def test_curve_buckets_on_one_node_all_open(spark, per_component):
+    """140 buckets of one centre: the 65th and later ones find the next nearest candidates."""
+    edges = from_rows(spark, both([(0, 1 + j, 1) for j in range(150)]), EDGES)
+    nodes = spark.createDataFrame([(0, 0, 0), *[(1 + j, 10 * (j + 1), 0) for j in range(150)]], "node long, x long, y long")
+    c, f = from_rows(spark, [(i, 0) for i in range(280)], CUSTOMERS), from_rows(spark, [(j, 1 + j, 2) for j in range(150)], FACILITIES)
+    got = [r["fac"] for r in baselines.curve_picks(Instance(edges, c, f, 140), nodes, per_component=per_component).collect()]
+    assert sorted(got) == list(range(140))
+
+
 def test_cover_rounds_equal_lazy(spark):
     import random
 
