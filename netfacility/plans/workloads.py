@@ -165,17 +165,21 @@ def instance(nodes: DataFrame, edges: DataFrame, m: int, k: int, cap: int | None
 
 
 ALL_METHODS = ("grow_and_cover", "greedy_fill", "curve_buckets")
+WITH_EXACT = (*ALL_METHODS, "exact")
 
 
 def runs_for(name: str, inst: Instance, nodes: DataFrame, methods=ALL_METHODS, **options) -> dict[str, Run]:
     rounds = {"max_rounds": options.pop("max_rounds", None)}
+    skipped = {"skipped": options.pop("skipped")} if "skipped" in options else {}
     extra = {"curve_buckets": {"nodes": nodes}, "exact": {"time_limit": 20.0}, "grow_and_cover": rounds, "greedy_fill": rounds, "average_first": rounds}
-    return {f"{name}|{m}": Run(inst, m, {"raise": False, **extra.get(m, {}), **options.get(m, {})}) for m in methods}
+    return {f"{name}|{m}": Run(inst, m, {"raise": False, **skipped, **extra.get(m, {}), **options.get(m, {})}) for m in methods}
 
 
 def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None, max_rounds: int | None = None) -> dict[str, Run]:
     """Runs of one experiment; inst names are `workload:parameter=value|method`.
 
+    A run with the option `skipped` (why) cannot be solved: the network is too small for it.
+
     max_rounds stops the selection loop early: the best picks so far are topped up, repaired and assigned exactly.
     """
     out: dict[str, Run] = {}
@@ -191,38 +195,38 @@ def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ..
     if name in ("W1", "W2", "W3", "W4"):
         alpha, fraction, per, cap = {"W1": (2.0, 0.1, 10, 20), "W2": (2.0, 0.2, 2, 4), "W3": (1.2, 0.1, 2, 10), "W4": (1.2, 0.1, 2, None)}[name]
         nodes, edges, n, m = sized("plane", fraction, alpha)
-        add(f"n={n}", instance(nodes, edges, m, max(1, m // per), cap), nodes, ALL_METHODS + (("influence",) if name == "W1" else ()))
+        add(f"n={n}", instance(nodes, edges, m, max(1, m // per), cap), nodes, (*ALL_METHODS, "influence") if name == "W1" else WITH_EXACT)
     elif name in ("W5", "W6", "W7", "W8"):
         net, fraction, per, cap, sigma, core = {"W5": ("clusters25", 0.2, 10, 20, 0.5, True), "W6": ("clusters25", 0.1, 2, 10, 1.0, False), "W7": ("clusters25", 0.1, 4, 20, 1.0, False), "W8": ("clusters5", 0.1, 10, 20, 0.5, True)}[name]
         nodes, edges, n, m = sized(net, fraction, 2.0, sigma, core)
-        add(f"n={n}", instance(nodes, edges, m, max(1, m // per), cap), nodes, ALL_METHODS + (("influence",) if name == "W5" else ()))
+        add(f"n={n}", instance(nodes, edges, m, max(1, m // per), cap), nodes, WITH_EXACT + (("influence",) if name == "W5" else ()))
     elif name in ("W9", "W10", "W11", "W12"):
         nodes, edges, n, _ = sized("clusters25", 0.1, 2.0, 0.5, True)
         if name == "W9":
             m = int(0.4 * n)
             for pct in (40, 60, 80, 100):
-                add(f"l={pct}", instance(nodes, edges, m, m // 10, 20, percent=pct), nodes)
+                add(f"l={pct}", instance(nodes, edges, m, m // 10, 20, percent=pct), nodes, WITH_EXACT)
         elif name == "W10":
             for pct in (5, 10, 20, 40):
-                add(f"m={pct}", instance(nodes, edges, n * pct // 100, max(2, n // 50), 40), nodes)
+                add(f"m={pct}", instance(nodes, edges, n * pct // 100, max(2, n // 50), 40), nodes, WITH_EXACT)
         elif name == "W11":
             for pct in (25, 50, 100):
-                c = order_customers(spark, sf_dir, pct).join(nodes.select("node"), "node").select("cust", "node").where(mix(F.col("cust"), 5) % 10 < 2)
+                c = order_customers(spark, sf_dir, pct).join(nodes.select("node"), "node").select("cust", "node")
                 m = c.count()
-                add(f"m={m}", instance(nodes, edges, m, max(2, m // 10), 100, customers=c), nodes)
+                add(f"m={m}", instance(nodes, edges, m, max(2, m // 10), 100, customers=c), nodes, WITH_EXACT)
         else:
             m = n // 10
             for k in (5, 10, 25, 50):
-                add(f"k={k}", instance(nodes, edges, m, max(2, m * k // 100), 20), nodes)
+                add(f"k={k}", instance(nodes, edges, m, max(2, m * k // 100), 20), nodes, WITH_EXACT)
     elif name == "W13":
         for alpha in (1.2, 1.5, 2.0, 2.5, 3.0):
             nodes, edges, n, _ = sized("clusters5", 0.1, alpha, 0.5, True)
             m = min(250, n // 4)
-            add(f"alpha={alpha}", instance(nodes, edges, m, max(m // 5, 2), 10), nodes)
+            add(f"alpha={alpha}", instance(nodes, edges, m, max(m // 5, 2), 10), nodes, WITH_EXACT)
     elif name == "W14":
         nodes, edges, n, m = sized("clusters5", 0.1, 1.5, 0.5, True)
         for cap in (2, 4, 8, 16, 32):
-            add(f"c={cap}", instance(nodes, edges, m, -(-m // 2), cap), nodes)
+            add(f"c={cap}", instance(nodes, edges, m, -(-m // 2), cap), nodes, WITH_EXACT)
     elif name == "W15":
         for net in ("plane", "clusters25", "clusters5", "commerce"):
             nodes, edges, n, _ = sized(net, 0.1, 2.0, 0.5, True)
@@ -231,8 +235,8 @@ def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ..
     elif name == "W16":
         nodes, edges, n, _ = sized("clusters25", 0.1, 2.0, 0.5, True)
         for m in (128, 256, 512, 1024, 2048):
-            if m <= n // 2:
-                add(f"m={m}", instance(nodes, edges, m, m // 10, 20), nodes, ALL_METHODS + ("influence",))
+            given = {} if m <= n else {"skipped": f"{m} customers on {n} nodes"}
+            add(f"m={m}", instance(nodes, edges, m, m // 10, 20), nodes, ALL_METHODS + ("influence",), **given)
     elif name in ("W17", "W18", "W19", "W20"):
         nodes, edges = network(spark, sf_dir, "plane", 2.0)
         n = nodes.count()
@@ -250,7 +254,7 @@ def workload(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ..
         shares = (0.6,) if name == "W18" else (0.2, 0.4, 0.6) if name == "W17" else (0.3, 0.5) if name == "W19" else (0.1, 0.3)
         for share in shares:
             k = max(2, int(m * share)) if name != "W19" else max(2, int(f.count() * share * 1.4))
-            add(f"k={k}", instance(nodes, edges, m, k, None, customers=c, facilities=f), nodes, ("grow_and_cover",) if name == "W18" else (*ALL_METHODS, "average_first"))
+            add(f"k={k}", instance(nodes, edges, m, k, None, customers=c, facilities=f), nodes, ("grow_and_cover",) if name == "W18" else (*WITH_EXACT, "influence", "average_first"))
     else:
         raise ValueError(f"unknown workload {name}")
     return out
@@ -264,10 +268,12 @@ def quality_table(spark: SparkSession, sf_dir: str, name: str, methods: tuple[st
     from netfacility.operators.solve import solve_many
 
     runs = workload(spark, sf_dir, name, methods, max_rounds)
-    result = solve_many(runs)
+    result = solve_many({x: r for x, r in runs.items() if "skipped" not in r.options})
+    skipped = spark.createDataFrame([(x, r.options["skipped"]) for x, r in runs.items() if "skipped" in r.options], "inst string, reason string")
+    failed = result.failed.unionByName(skipped)
     names = spark.createDataFrame([(x,) for x in runs], "inst string")
     fact = result.facts.groupBy("inst").pivot("fact", ["rounds", "pairs", "all_pairs", "final_gap", "micros"]).agg(F.max("value"))
-    table = names.join(result.objective(), "inst", "left").join(fact, "inst", "left").join(result.failed, "inst", "left")
+    table = names.join(result.objective(), "inst", "left").join(fact, "inst", "left").join(failed, "inst", "left")
     return table.select(
         F.split_part("inst", F.lit(":"), F.lit(1)).alias("workload"),
         F.split_part(F.split_part("inst", F.lit(":"), F.lit(2)), F.lit("|"), F.lit(1)).alias("parameter"),

@@ -234,3 +234,18 @@ def test_quality_table(spark):
     rows = {r["method"]: r for r in workloads.quality_table(spark, SF, "W1").collect()}
     assert set(rows) == {"grow_and_cover", "greedy_fill", "curve_buckets", "influence"}
     assert rows["grow_and_cover"]["final_gap"] == 0 and all(r["failed"] or r["assigned"] == rows["grow_and_cover"]["assigned"] for r in rows.values())
+
+
+def test_workloads_hold_all_methods_and_points(spark, monkeypatch):
+    solved = []
+    monkeypatch.setattr("netfacility.operators.solve.solve_many", lambda runs: solved.extend(runs) or solve_many({"a": Run(f1(spark))}))
+    rows = workloads.quality_table(spark, SF, "W16").collect()
+    assert {r["parameter"] for r in rows} == {f"m={m}" for m in (128, 256, 512, 1024, 2048)}
+    assert solved and all((r["failed"] is None) == (f"W16:{r['parameter']}|{r['method']}" in solved) for r in rows)
+    methods = {x.split("|")[1] for x in workloads.workload(spark, SF, "W19")}
+    assert methods == {"grow_and_cover", "greedy_fill", "curve_buckets", "exact", "influence", "average_first"}
+    assert {x.split("|")[1] for x in workloads.workload(spark, SF, "W2")} == {"grow_and_cover", "greedy_fill", "curve_buckets", "exact"}
+    every = workloads.workload(spark, SF, "W11")
+    nodes = workloads.network(spark, SF, "clusters25", 2.0, 0.5, True)[0]
+    whole = workloads.order_customers(spark, SF).join(nodes.select("node"), "node").count()
+    assert max(r.instance.customers.count() for r in every.values()) == whole
