@@ -575,23 +575,30 @@ def presence_sessions(spark, sf_dir):
 
 
 # ---------------------------------------------------------------- relational operators
+def _asof_orders(spark, sf_dir, o):
+    e = load(spark, sf_dir, "events", ["event_id", "ts", "user_id"])
+    o = o.select("o_orderkey", F.col("o_custkey").alias("user_id"), F.expr("timestamp_ntz '2024-01-15 00:00:00' + make_dt_interval(cast(o_orderkey % 10 as int))").alias("ts")).join(e.select("user_id").distinct(), "user_id", "left_semi")
+    ordered = e.groupBy("user_id", "ts").agg(F.max("event_id").alias("event_id"))
+    return asof(o, ordered, "user_id", "ts", "event_id").select("o_orderkey", "event_id")
+
+
+def _open_hours(lines, parts):
+    s = parts.select("p_partkey", F.col("p_size").alias("a"), (F.col("p_size") + 3).alias("b"))
+    return interval_join(lines, s, "l_quantity", "a", "b", 5).select("l_orderkey", "l_linenumber", "p_partkey")
+
+
 @query(
     "SELECT o_orderkey, (SELECT arg_max(event_id, (ts, event_id)) FROM events WHERE user_id = o_custkey AND ts <= TIMESTAMP '2024-01-15 00:00:00' + INTERVAL (o_orderkey % 10) DAY) AS event_id "
     "FROM orders WHERE o_orderkey % 10 = 3 AND o_custkey IN (SELECT user_id FROM events)"
 )
 def asof_facility_for_order(spark, sf_dir):
-    e = load(spark, sf_dir, "events", ["event_id", "ts", "user_id"])
-    o = load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey"]).where("o_orderkey % 10 = 3")
-    o = o.select("o_orderkey", F.col("o_custkey").alias("user_id"), F.expr("timestamp_ntz '2024-01-15 00:00:00' + make_dt_interval(cast(o_orderkey % 10 as int))").alias("ts")).join(e.select("user_id").distinct(), "user_id", "left_semi")
-    ordered = e.groupBy("user_id", "ts").agg(F.max("event_id").alias("event_id"))
-    return asof(o, ordered, "user_id", "ts", "event_id").select("o_orderkey", "event_id")
+    return _asof_orders(spark, sf_dir, load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey"]).where("o_orderkey % 10 = 3"))
 
 
 @query("WITH s AS (SELECT p_partkey, p_size AS a, p_size + 3 AS b FROM part WHERE p_partkey < 40) SELECT l_orderkey, l_linenumber, p_partkey FROM lineitem JOIN s ON l_quantity BETWEEN a AND b WHERE l_orderkey < 200")
 def interval_open_hours(spark, sf_dir):
-    s = load(spark, sf_dir, "part", ["p_partkey", "p_size"]).where("p_partkey < 40").select("p_partkey", F.col("p_size").alias("a"), (F.col("p_size") + 3).alias("b"))
-    p = load(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_quantity"]).where("l_orderkey < 200")
-    return interval_join(p, s, "l_quantity", "a", "b", 5).select("l_orderkey", "l_linenumber", "p_partkey")
+    lines = load(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_quantity"]).where("l_orderkey < 200")
+    return _open_hours(lines, load(spark, sf_dir, "part", ["p_partkey", "p_size"]).where("p_partkey < 40"))
 
 
 @query(with_plane(2.0, OWNED + " SELECT node, CAST(d // 10000000 AS BIGINT) AS dist FROM lab JOIN plane USING (node) WHERE kind = 'customer' ORDER BY dist DESC, node LIMIT 20", True))
@@ -624,3 +631,56 @@ for _name in wl.WORKLOADS:
 def round_statistics(spark, sf_dir):
     return measures.round_deltas(solve_many(wl.workload(spark, sf_dir, "W18")).trace)
 
+
+# ---------------------------------------------------------------- the same over whole tables (rows only: SQL for them is too slow or not possible)
+def _share(spark, sf_dir):
+    """A tenth of all nodes as customers, every node a candidate, as in W1."""
+    nodes, edges = wl.network(spark, sf_dir, "plane", 2.0)
+    m = max(1, nodes.count() // 10)
+    return nodes, wl.instance(nodes, edges, m, max(1, m // 10), 20)
+
+
+@query()
+def gac_multi_customer_whole(spark, sf_dir):
+    nodes, edges = wl.network(spark, sf_dir, "plane", 2.0)
+    c = cut(wl.order_customers(spark, sf_dir).join(nodes.select("node"), "node").select("cust", "node"))
+    return _verified(spark, sf_dir, {"a": Run(Instance(edges, c, cut(wl.part_candidates(spark, sf_dir, nodes)), max(20, c.count() // 10)))}, c)
+
+
+@query()
+def gac_variants_whole(spark, sf_dir):
+    _, inst = _share(spark, sf_dir)
+    return _verified(spark, sf_dir, {"base": Run(inst), **{n: Run(inst, "grow_and_cover", o) for n, o in VARIANTS.items()}}, inst.customers)
+
+
+def _baseline_whole(name: str, method: str, **options):
+    def run(spark, sf_dir):
+        nodes, inst = _share(spark, sf_dir)
+        extra = {"nodes": nodes} if method == "curve_buckets" else {}
+        return _verified(spark, sf_dir, {method: Run(inst, method, {**options, **extra})}, inst.customers)
+
+    run.__name__ = f"{name}_whole"
+    query()(run)
+
+
+_baseline_whole("baseline_curve", "curve_buckets")
+_baseline_whole("baseline_influence", "influence")
+_baseline_whole("baseline_greedy_fill", "greedy_fill")
+_baseline_whole("baseline_greedy_fill_incremental", "greedy_fill", incremental=True)
+_baseline_whole("baseline_random", "random")
+_baseline_whole("average_first_plane", "average_first")
+
+
+@query()
+def lower_bounds_whole(spark, sf_dir):
+    return solve(_share(spark, sf_dir)[1], "bounds").facts.select("fact", "value")
+
+
+@query()
+def asof_facility_for_order_whole(spark, sf_dir):
+    return _asof_orders(spark, sf_dir, load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey"]))
+
+
+@query()
+def interval_open_hours_whole(spark, sf_dir):
+    return _open_hours(load(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_quantity"]), load(spark, sf_dir, "part", ["p_partkey", "p_size"]))

@@ -249,3 +249,16 @@ def test_workloads_hold_all_methods_and_points(spark, monkeypatch):
     nodes = workloads.network(spark, SF, "clusters25", 2.0, 0.5, True)[0]
     whole = workloads.order_customers(spark, SF).join(nodes.select("node"), "node").count()
     assert max(r.instance.customers.count() for r in every.values()) == whole
+
+
+def test_joins_run_over_whole_tables(spark):
+    for name, sql in {
+        "interval_open_hours_whole": "SELECT l_orderkey, l_linenumber, p_partkey FROM lineitem JOIN part ON l_quantity BETWEEN p_size AND p_size + 3",
+        "asof_facility_for_order_whole": "SELECT o_orderkey, (SELECT arg_max(event_id, (ts, event_id)) FROM events WHERE user_id = o_custkey AND ts <= TIMESTAMP '2024-01-15 00:00:00' + INTERVAL (o_orderkey % 10) DAY) AS event_id FROM orders WHERE o_custkey IN (SELECT user_id FROM events)",
+    }.items():
+        assert compare(spark, connect(SF), queries.QUERIES[name], sql, SF) == ""
+
+
+@pytest.mark.parametrize("name", ["gac_multi_customer_whole", "gac_variants_whole", "baseline_curve_whole", "lower_bounds_whole"])
+def test_methods_run_over_whole_tables(spark, name):
+    assert queries.QUERIES[name](spark, SF).count() >= 1
