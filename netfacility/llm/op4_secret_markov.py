@@ -7,7 +7,7 @@ points.
 
 The method adds spans: runs of the token alphabet of MARKOV_LEAST characters or more that hold a digit and a letter are scored by two first-order
 Markov chains over the alphabet's characters, one of secrets and one of ordinary identifiers.  A run whose log-likelihood
-ratio per character pair is above the threshold, and which no base span touches, is a span of kind `markov`.
+ratio per character pair is above the threshold is a span of kind `markov`, or as many as base spans leave of it.
 The chains are trained here, on labelled samples: values that a base pattern found in a bounded sample of the documents
 (at most about SAMPLE_DOCS, chosen by a hash of doc_id), against the other words of these documents.  Half of the secrets'
 chain is uniform, since a secret may use characters that the samples' kinds don't; the identifiers' counts start from
@@ -58,6 +58,22 @@ def _spans(text: Column, pattern: str, kind: str, lengths: Column, keep) -> Colu
     return F.aggregate(lengths, start, step, lambda acc: acc["found"])
 
 
+def _uncovered(run: Column, base: Column, likely) -> Column:
+    """The parts of an accepted run outside the base spans.
+
+    What stands before an assignment may be the start of its key: it counts only if likely(start, end).
+    """
+    part = lambda s, e: F.array(F.struct(s.alias("s"), e.alias("e"), run["kind"].alias("kind")))
+    met = F.array_sort(F.filter(base, lambda y: (run["s"] < y["e"]) & (y["s"] < run["e"])))
+    start = F.struct(run["s"].alias("at"), _none().alias("found"))
+
+    def step(acc, y):
+        wanted = (y["s"] > acc["at"]) & ((y["kind"] != "assign") | likely(acc["at"], y["s"]))
+        return F.struct(F.greatest(acc["at"], y["e"]).alias("at"), F.concat(acc["found"], F.when(wanted, part(acc["at"], y["s"])).otherwise(_none())).alias("found"))
+
+    return F.aggregate(met, start, step, lambda acc: F.concat(acc["found"], F.when(run["e"] > acc["at"], part(acc["at"], run["e"])).otherwise(_none())))
+
+
 def _none() -> Column:
     return F.array().cast("array<struct<s:bigint,e:bigint,kind:string>>")
 
@@ -116,12 +132,12 @@ def scan(docs: DataFrame, ratio: list[float], threshold: float = MARKOV_THRESHOL
     text = F.col("_text")
     table = F.array(*[F.lit(float(x)) for x in ratio])
     runs = F.regexp_extract_all(text, F.lit(MARKOV_RUN), 0)
-    score = lambda m: F.aggregate(_pairs(m), F.lit(0.0), lambda acc, p: acc + F.coalesce(F.get(table, p), F.lit(0.0))) / (F.length(m) - 1)
+    score = lambda m: F.aggregate(_pairs(m), F.lit(0.0), lambda acc, p: acc + F.coalesce(F.get(table, p), F.lit(0.0))) / F.greatest(F.length(m) - 1, F.lit(1))
     t = t.withColumn("_runs", F.when(text.rlike(MARKOV_RUN), runs))
     t = t.withColumn("_ok", F.transform("_runs", lambda m: score(m) > threshold))
     found = _spans(text, MARKOV_RUN, "markov", F.transform("_runs", lambda m: F.length(m).cast("long")), lambda i, n: F.get(F.col("_ok"), i))
     base = F.concat("_assign", "_access", "_hex")
-    free = F.filter(found, lambda x: ~F.exists(base, lambda y: (x["s"] < y["e"]) & (y["s"] < x["e"])))
+    free = F.flatten(F.transform(found, lambda x: _uncovered(x, base, lambda s, e: score(F.substring(text, (s + 1).cast("int"), (e - s).cast("int"))) > threshold)))
     return t.withColumn("_markov", F.when(F.exists("_ok", lambda x: x), free).otherwise(_none())).drop("_runs", "_ok")
 
 

@@ -111,6 +111,23 @@ def test_secrets_chains_find_random_strings(spark):
     assert sum(r["n_markov"] for r in got.values()) == 1
 
 
+def test_secrets_keep_what_base_spans_leave(spark):
+    """Random runs that hold hexadecimal characters, or whose key starts before the assignment."""
+    random_text = lambda seed: base64.b64encode(hashlib.sha512(str(seed).encode()).digest()).decode()[:44]
+    plain = "an ordinary_identifier_name_here getUserAccountBalance2 some_long_variable_name_1 the_quick_brown_fox_2 "
+    plain += "Every Sentence Has Words Like These And PUBLIC STATIC CONSTANT_NAMES WITH QUITE MANY VALUES_OF_JUST_SUCH_KIND JOB XML ZONE KEY UTF GROUP "
+    rows = [(i, plain * 3 + f" token={random_text(i)}") for i in range(60)]
+    a, b, h = random_text("x") + "Z", "Z" + random_text("y"), hashlib.sha256(b"h").hexdigest()[:16]
+    rows += [(100, f"see {a}{h}{b} there"), (101, f"see my_token={random_text('z')} there")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["spans"] for r in find_secrets(docs).collect()}
+    s, e = 4 + len(a), 4 + len(a) + len(h)
+    assert got[100] == f"markov:4:{s},hex:{s}:{e},markov:{e}:{e + len(b)}"
+    assert got[101] == f"assign:7:{13 + 44}"
+    clean = {r["doc_id"]: r["text"] for r in mask_secrets(docs).collect()}
+    assert clean[100] == "see [SECRET][SECRET][SECRET] there" and clean[101] == "see my_[SECRET] there"
+
+
 def test_secrets_odd_rows(spark, odd, none):
     assert find_secrets(odd).count() == 12 and find_secrets(none).count() == 0
     masked = mask_secrets(spark.createDataFrame([(1, "a token=abcdefghijklmnop b", 5, None), (2, None, 5, None)], "doc_id long, text string, _text int, n_chars long").drop("_text"))
