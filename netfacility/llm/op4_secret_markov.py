@@ -13,7 +13,9 @@ The chains are trained here, on labelled samples: values that a base pattern fou
 chain is uniform, since a secret may use characters that the samples' kinds don't; the identifiers' counts start from
 a small prior.  The model is two tables of 67 x 67 numbers.
 
-Hot sources and long documents need no care: a row is scanned alone, and training counts are aggregated before the shuffle.
+Hot sources need no care: a row is scanned alone, and training counts are aggregated before the shuffle.  Long documents
+with many spans neither: positions are running sums in two levels, a run meets only the blocks of base spans near it, and
+masking joins slices of one array of characters.
 
 Edge cases: null text is the empty text; base_sha256 of no spans is that of the empty string and spans is the empty string; a run
 is never longer than its text; repeated rows give repeated results; extra columns are ignored (pipeline: kept); an empty
@@ -43,39 +45,74 @@ PRIOR = 0.5
 UNIFORM = 0.5
 
 
-def _spans(text: Column, pattern: str, kind: str, lengths: Column, keep) -> Column:
-    """array<struct<start, end, kind>> of the matches of `pattern` that keep(index) accepts."""
-    gaps = F.transform(F.split(text, pattern, -1), lambda p: F.length(p))
-    zero = F.lit(0).cast("long")
-    start = F.struct(zero.alias("at"), zero.alias("i"), F.array().cast("array<struct<s:bigint,e:bigint,kind:string>>").alias("found"))
+SPANS = "array<struct<s:bigint,e:bigint,kind:string>>"
+BLOCK = 256
 
-    def step(acc, n):
-        s = acc["at"] + F.get(gaps, acc["i"].cast("int"))
-        e = s + n
-        one = F.when(keep(acc["i"].cast("int"), n), F.array(F.struct(s.alias("s"), e.alias("e"), F.lit(kind).alias("kind")))).otherwise(F.array().cast("array<struct<s:bigint,e:bigint,kind:string>>"))
-        return F.struct(e.alias("at"), (acc["i"] + 1).alias("i"), F.concat(acc["found"], one).alias("found"))
 
-    return F.aggregate(lengths, start, step, lambda acc: acc["found"])
+def _let(value: Column, body) -> Column:
+    """body(value) with `value` computed once, however often body uses it (lambdas compute what they mention at every call)."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
-def _uncovered(run: Column, base: Column, likely) -> Column:
-    """The parts of an accepted run outside the base spans.
+def _none() -> Column:
+    return F.array().cast(SPANS)
+
+
+def _blocks(values: Column, empty: Column) -> Column:
+    """An array in slices of BLOCK."""
+    places = F.sequence(F.lit(0), F.floor((F.size(values) - 1) / BLOCK).cast("int"))
+    return F.when(F.size(values) > 0, F.transform(places, lambda b: F.slice(values, b * BLOCK + 1, F.lit(BLOCK)))).otherwise(F.array(empty))
+
+
+def _before(values: Column, step) -> Column:
+    """For each of the values what `step` makes of all before it (0 for the first): block by block, then inside the blocks."""
+    zero, none = F.lit(0).cast("long"), F.array().cast("array<bigint>")
+
+    def fold(part, start):
+        begin = F.struct(start.alias("at"), none.alias("all"))
+        return F.aggregate(part, begin, lambda acc, v: F.struct(step(acc["at"], v).alias("at"), F.array_append(acc["all"], acc["at"]).alias("all")), lambda acc: acc["all"])
+
+    def whole(parts):
+        return _let(F.transform(parts, lambda x: F.aggregate(x, zero, step)), lambda ends: F.flatten(F.zip_with(parts, fold(ends, zero), fold)))
+
+    return _let(values, lambda v: _let(_blocks(v, none), whole))
+
+
+def _spans(text: Column, pattern: str, kind: str, lengths: Column, keep: Column | None = None) -> Column:
+    """array<struct<start, end, kind>> of the matches of `pattern`, or of those whose place in `keep` is true."""
+    gaps = F.transform(F.split(text, pattern, -1), lambda p: F.length(p).cast("long"))
+
+    def found(x):
+        gap, n = F.slice(x["gaps"], F.lit(1), F.size(x["n"])), x["n"]
+        ends = _before(F.zip_with(gap, n, lambda g, m: g + m), lambda a, b: a + b)
+        starts = F.zip_with(ends, gap, lambda a, g: a + g)
+        spans = F.zip_with(starts, n, lambda at, m: F.struct(at.alias("s"), (at + m).alias("e"), F.lit(kind).alias("kind")))
+        return F.filter(spans, lambda _, i: F.get(x["keep"], i)) if keep is not None else spans
+
+    parts = [gaps.alias("gaps"), lengths.alias("n"), *([keep.alias("keep")] if keep is not None else [])]
+    return _let(F.struct(*parts), found).cast(SPANS)
+
+
+def _uncovered(runs: Column, base: Column, likely) -> Column:
+    """The parts of accepted runs outside the base spans.
 
     What stands before an assignment may be the start of its key: it counts only if likely(start, end).
     """
-    part = lambda s, e: F.array(F.struct(s.alias("s"), e.alias("e"), run["kind"].alias("kind")))
-    met = F.array_sort(F.filter(base, lambda y: (run["s"] < y["e"]) & (y["s"] < run["e"])))
-    start = F.struct(run["s"].alias("at"), _none().alias("found"))
 
-    def step(acc, y):
-        wanted = (y["s"] > acc["at"]) & ((y["kind"] != "assign") | likely(acc["at"], y["s"]))
-        return F.struct(F.greatest(acc["at"], y["e"]).alias("at"), F.concat(acc["found"], F.when(wanted, part(acc["at"], y["s"])).otherwise(_none())).alias("found"))
+    def rest(run, blocks):
+        part = lambda s, e: F.array(F.struct(s.alias("s"), e.alias("e"), run["kind"].alias("kind")))
+        close = F.flatten(F.transform(F.filter(blocks, lambda b: (run["s"] < b["e"]) & (b["s"] < run["e"])), lambda b: b["own"]))
+        met = F.filter(close, lambda y: (run["s"] < y["e"]) & (y["s"] < run["e"]))
+        start = F.struct(run["s"].alias("at"), _none().alias("found"))
 
-    return F.aggregate(met, start, step, lambda acc: F.concat(acc["found"], F.when(run["e"] > acc["at"], part(acc["at"], run["e"])).otherwise(_none())))
+        def step(acc, y):
+            wanted = (y["s"] > acc["at"]) & ((y["kind"] != "assign") | likely(acc["at"], y["s"]))
+            return F.struct(F.greatest(acc["at"], y["e"]).alias("at"), F.concat(acc["found"], F.when(wanted, part(acc["at"], y["s"])).otherwise(_none())).alias("found"))
 
+        return F.aggregate(met, start, step, lambda acc: F.concat(acc["found"], F.when(run["e"] > acc["at"], part(acc["at"], run["e"])).otherwise(_none())))
 
-def _none() -> Column:
-    return F.array().cast("array<struct<s:bigint,e:bigint,kind:string>>")
+    bounds = lambda b: F.struct(F.array_min(F.transform(b, lambda y: y["s"])).alias("s"), F.array_max(F.transform(b, lambda y: y["e"])).alias("e"), b.alias("own"))
+    return _let(F.array_sort(base), lambda all_: _let(F.transform(_blocks(all_, _none()), bounds), lambda blocks: F.flatten(F.transform(runs, lambda run: rest(run, blocks)))))
 
 
 def base_spans(docs: DataFrame) -> DataFrame:
@@ -84,20 +121,19 @@ def base_spans(docs: DataFrame) -> DataFrame:
     text = F.col("_text")
     size = lambda a: F.transform(a, lambda m: F.length(m).cast("long"))
     t = t.withColumn("_v", F.when(text.rlike(ASSIGN), F.transform(F.regexp_extract_all(text, F.lit(ASSIGN), 2), lambda m: F.length(m))))
-    found = _spans(text, ASSIGN, "assign", size(F.regexp_extract_all(text, F.lit(ASSIGN), 0)), lambda i, n: F.get(F.col("_v"), i) >= ASSIGN_LEAST)
+    found = _spans(text, ASSIGN, "assign", size(F.regexp_extract_all(text, F.lit(ASSIGN), 0)), F.transform("_v", lambda n: n >= ASSIGN_LEAST))
     t = t.withColumn("_assign", F.when(F.exists("_v", lambda n: n >= ASSIGN_LEAST), found).otherwise(_none()))
     # runs are maximal and greedy, so a least length in the pattern finds the same spans
     for name, short, kind in (("_access", r"AKIA[A-Z0-9]{%d,}" % (ACCESS_LEAST - 4), "access"), ("_hex", r"[0-9a-f]{%d,}+" % HEX_LEAST, "hex")):
-        found = _spans(text, short, kind, size(F.regexp_extract_all(text, F.lit(short), 0)), lambda i, n: F.lit(True))
+        found = _spans(text, short, kind, size(F.regexp_extract_all(text, F.lit(short), 0)))
         t = t.withColumn(name, F.when(text.rlike(short), found).otherwise(_none()))
     return t.drop("_v")
 
 
 def _pairs(text: Column) -> Column:
-    """Index of each adjacent pair of characters in the 67 x 67 table."""
-    code = lambda at: F.instr(F.lit(ALPHABET), F.substring(text, at, F.lit(1))) - 1
-    places = F.when(F.length(text) > 1, F.sequence(F.lit(1), F.length(text) - 1)).otherwise(F.array().cast("array<int>"))
-    return F.transform(places, lambda i: (code(i) * SIDE + code(i + 1)).cast("int"))
+    """Index of each adjacent pair of characters in the 67 x 67 table; characters outside the alphabet give none in it."""
+    codes = F.transform(F.split(text, ""), lambda c: (F.instr(F.lit(ALPHABET), c) - 1).cast("int"))
+    return _let(codes, lambda c: F.zip_with(F.slice(c, F.lit(1), F.greatest(F.size(c) - 1, F.lit(0))), F.slice(c, F.lit(2), F.greatest(F.size(c) - 1, F.lit(0))), lambda a, b: a * SIDE + b))
 
 
 def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, prior: float = PRIOR) -> list[float]:
@@ -135,9 +171,9 @@ def scan(docs: DataFrame, ratio: list[float], threshold: float = MARKOV_THRESHOL
     score = lambda m: F.aggregate(_pairs(m), F.lit(0.0), lambda acc, p: acc + F.coalesce(F.get(table, p), F.lit(0.0))) / F.greatest(F.length(m) - 1, F.lit(1))
     t = t.withColumn("_runs", F.when(text.rlike(MARKOV_RUN), runs))
     t = t.withColumn("_ok", F.transform("_runs", lambda m: score(m) > threshold))
-    found = _spans(text, MARKOV_RUN, "markov", F.transform("_runs", lambda m: F.length(m).cast("long")), lambda i, n: F.get(F.col("_ok"), i))
+    found = _spans(text, MARKOV_RUN, "markov", F.transform("_runs", lambda m: F.length(m).cast("long")), F.col("_ok"))
     base = F.concat("_assign", "_access", "_hex")
-    free = F.flatten(F.transform(found, lambda x: _uncovered(x, base, lambda s, e: score(F.substring(text, (s + 1).cast("int"), (e - s).cast("int"))) > threshold)))
+    free = _uncovered(found, base, lambda s, e: score(F.substring(text, (s + 1).cast("int"), (e - s).cast("int"))) > threshold)
     return t.withColumn("_markov", F.when(F.exists("_ok", lambda x: x), free).otherwise(_none())).drop("_runs", "_ok")
 
 
@@ -168,15 +204,15 @@ def mask_secrets(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, threshold: flo
     columns = docs.columns
     t = scan(docs, train(docs.select("doc_id", "text"), sample_docs), threshold)
     spans = F.array_sort(F.concat("_assign", "_access", "_hex", "_markov"))
-    text = F.col("_text")
-    start = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
 
-    def step(acc, x):
-        gap = F.substring(text, (acc["at"] + 1).cast("int"), F.greatest(x["s"] - acc["at"], F.lit(0)).cast("int"))
-        return F.struct(F.greatest(acc["at"], x["e"]).alias("at"), F.when(x["s"] >= acc["at"], F.concat(acc["out"], gap, F.lit(mark))).otherwise(acc["out"]).alias("out"))
+    def masked(x):
+        piece = lambda s, e: F.array_join(F.slice(x["chars"], (s + 1).cast("int"), (e - s).cast("int")), "")
+        upto = _before(F.transform(x["spans"], lambda y: y["e"]), lambda a, b: F.greatest(a, b))  # where the spans before end
+        parts = F.zip_with(x["spans"], upto, lambda y, at: F.when(y["s"] >= at, F.concat(piece(at, y["s"]), F.lit(mark))).otherwise(F.lit("")))
+        last = F.array_max(F.transform(x["spans"], lambda y: y["e"]))
+        return F.concat(F.array_join(parts, ""), piece(last, F.greatest(F.size(x["chars"]).cast("long"), last)))
 
-    rest = lambda acc: F.concat(acc["out"], F.substring(text, (acc["at"] + 1).cast("int"), F.length(text)))
-    clean = F.when(F.size(spans) > 0, F.aggregate(spans, start, step, rest)).otherwise(docs["text"])
+    clean = F.when(F.size(spans) > 0, _let(F.struct(spans.alias("spans"), F.split(F.col("_text"), "").alias("chars")), masked)).otherwise(docs["text"])
     t = t.withColumn("_clean", clean)
     own = {"text": F.col("_clean"), "n_chars": F.when(F.size(spans) > 0, F.length("_clean").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")) if "n_chars" in columns else None}
     return t.select(*[own[c].alias(c) if own.get(c) is not None else F.col(c) for c in columns])
