@@ -9,7 +9,9 @@ every distinct word is encoded once, many words together:
   merges its leftmost place in every word at once;
 * where no vocabulary piece that a merge could go on to has a better rank than the piece merged, all of its places in the word go
   at once (left to right, non-overlapping), which is what one-at-a-time order gives as well;
-* arrays are compacted, and words without a mergeable pair leave; rounds end when none is left.
+* arrays are compacted, and words without a mergeable pair leave; rounds end when none is left;
+* words are cut first between characters that stand side by side in no piece, which no merge can join.  What is still longer than
+  LONG keeps its touched pairs in a heap instead of looking at all of them every round.
 
 Unknown characters fall back to their bytes; the vocabulary is read from the model file, never trained.
 
@@ -20,6 +22,7 @@ rounds; repeated rows repeat; extra columns are ignored (pipeline: kept); an emp
 from __future__ import annotations
 
 import hashlib
+import heapq
 import re
 
 import numpy as np
@@ -27,11 +30,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from netfacility.llm.common import id_column, ids_of
+from netfacility.llm.common import id_column, ids_of, in_sorted
 
 SPACE = "▁"
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6  # fixed values: piece types of the model file
 NONE = np.int64(1 << 40)
+LONG = 1500  # characters of a word without a cut from which a heap is faster than rounds
 
 
 def _varint(data: bytes, at: int) -> tuple[int, int]:
@@ -120,6 +124,7 @@ class PieceModel:
                 self.char_symbol[ord(p)] = i
         size = 1 << int(np.ceil(np.log2(max(4, len(keys) * 4))))
         self._table(size)
+        self.beside = np.unique(np.array([ord(x) << 21 | ord(y) for i in normal for x, y in zip(self.pieces[i], self.pieces[i][1:], strict=False)], np.int64))
         self.text_of = [b""] * len(kinds)
         for i, k in enumerate(kinds):
             self.text_of[i] = bytes([int(self.pieces[i][1:-1], 16)]) if k == BYTE else b"" if k == CONTROL else " ⁇ ".encode() if k == UNKNOWN else self.pieces[i].replace(SPACE, " ").encode()
@@ -164,8 +169,21 @@ class PieceModel:
         chars = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
         sym = self.char_symbol[chars]
         word = np.repeat(np.arange(n), [len(w) for w in words])
-        done_sym, done_word, done_at = [], [], []
         at = np.arange(len(sym))
+        owner = word
+        first = np.ones(len(sym), bool)  # of a word, or behind a place that no merge can cross
+        first[1:] = (word[1:] != word[:-1]) | ~in_sorted(self.beside, chars[:-1] << 21 | chars[1:])
+        word = np.cumsum(first) - 1
+        size = np.bincount(word)
+        long = size[word] > LONG
+        done_sym, done_word, done_at = [], [], []
+        if long.any():
+            for part in np.split(np.flatnonzero(long), np.flatnonzero(np.diff(word[long])) + 1):
+                got_sym, got_at = self._merge_long(sym[part])
+                done_sym.append(got_sym)
+                done_at.append(part[got_at])
+                done_word.append(owner[part[got_at]])
+            sym, word, at = sym[~long], word[~long], at[~long]
         pair = None
         while len(sym):
             if pair is None:
@@ -180,7 +198,7 @@ class PieceModel:
             if not live.all():
                 out = ~live[seg]
                 done_sym.append(sym[out])
-                done_word.append(word[out])
+                done_word.append(owner[at[out]])
                 done_at.append(at[out])
                 keep = ~out
                 sym, word, at, pair, rank, seg = sym[keep], word[keep], at[keep], pair[keep], rank[keep], seg[keep]
@@ -223,6 +241,31 @@ class PieceModel:
             ids[i] = part if ok else [x for s in part for x in self._fallback(s)]
         return ids
 
+    def _merge_long(self, sym: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Symbols of one long word and where they begin: the leftmost least pair, again and again, from a heap of touched pairs."""
+        made = self.__dict__.setdefault("made_of", dict(zip(self.keys.tolist(), self.made.tolist(), strict=True)))
+        n = len(sym)
+        pair = self._pairs(sym, np.zeros(n, np.int64))
+        spots = np.flatnonzero(pair >= 0)
+        heap = list(zip(self.rank[pair[spots]].tolist(), spots.tolist(), sym[spots].tolist(), sym[spots + 1].tolist(), strict=True))
+        heapq.heapify(heap)
+        own, after, before, rank = sym.tolist(), list(range(1, n + 1)), list(range(-1, n - 1)), self.rank
+        while heap:
+            _, i, a, b = heapq.heappop(heap)
+            j = after[i]
+            if own[i] != a or j >= n or own[j] != b:
+                continue
+            own[i], own[j], after[i] = made[a << 32 | b], -1, after[j]
+            if after[j] < n:
+                before[after[j]] = i
+            for left in (before[i], i):
+                right = after[left] if left >= 0 else n
+                if right < n and (new := made.get(own[left] << 32 | own[right])) is not None:
+                    heapq.heappush(heap, (int(rank[new]), left, own[left], own[right]))
+        out = np.array(own, np.int64)
+        at = np.flatnonzero(out >= 0)
+        return out[at], at
+
     def _fallback(self, s: int) -> list[int]:
         if s < len(self.kinds):
             return [s]
