@@ -57,21 +57,24 @@ class ToxicModel:
 
     @staticmethod
     def segments(values: np.ndarray) -> list[tuple[int, int, float]]:
-        """All maximal-scoring segments (start, end, score), in one pass over the positive tokens."""
-        total = np.concatenate([[0.0], np.cumsum(values)])
-        runs: list[tuple[int, int, float, float]] = []  # start, end, cumulative score before and after
+        """All maximal-scoring segments (start, end, score), in one pass over the positive tokens.
+
+        Every run keeps the place of the nearest earlier run that begins lower, so a search follows links and never
+        steps over the runs between them.
+        """
+        total = [0.0, *np.cumsum(values).tolist()]
+        runs: list[tuple[int, int, float, float, int]] = []  # start, end, cumulative score before and after, link
         for i in np.flatnonzero(values > 0).tolist():
-            own = (i, i + 1, float(total[i]), float(total[i + 1]))
-            while True:
-                j = len(runs) - 1
-                while j >= 0 and runs[j][2] >= own[2]:
-                    j -= 1
-                if j < 0 or runs[j][3] >= own[3]:
-                    runs.append(own)
-                    break
-                own = (runs[j][0], own[1], runs[j][2], own[3])
+            start, low, high = i, total[i], total[i + 1]
+            j = len(runs) - 1
+            while j >= 0 and runs[j][2] >= low:
+                j = runs[j][4]
+            while j >= 0 and runs[j][3] < high:  # joined with that run, whose own link is the next to ask
+                start, low, link = runs[j][0], runs[j][2], runs[j][4]
                 del runs[j:]
-        return [(a, b, r - s) for a, b, s, r in runs]
+                j = link
+            runs.append((start, i + 1, low, high, j))
+        return [(a, b, r - s) for a, b, s, r, _ in runs]
 
     def evidence(self, segments: list, n: int) -> tuple[list[float], list]:
         """(best, passages, joint) evidence in nats, and the passages."""
@@ -86,21 +89,13 @@ class ToxicModel:
         return 1 / (1 + math.exp(-max(min(z, 500.0), -500.0)))
 
 
-def _log_odds(pairs: list[tuple[str, int, int]], prior_size: float, z_least: float) -> dict[str, float]:
-    """Weights of tokens (token, toxic count, clean count) with an informative Dirichlet prior."""
-    if not pairs:
-        return {}
-    toxic = np.array([p[1] for p in pairs], np.float64)
-    clean = np.array([p[2] for p in pairs], np.float64)
-    n1, n0 = toxic.sum(), clean.sum()
-    if n1 == 0 or n0 == 0:
-        return {}
-    prior = prior_size * (toxic + clean) / (n1 + n0)
-    one, two = toxic + prior, clean + prior
-    delta = np.log(one / (n1 + prior_size - one)) - np.log(two / (n0 + prior_size - two))
-    z = delta / np.sqrt(1 / one + 1 / two)
-    keep = np.abs(z) >= z_least
-    return {pairs[i][0]: float(delta[i]) for i in np.flatnonzero(keep)}
+def _log_odds(n1: float, n0: float, prior_share: float) -> list:
+    """Columns delta and z of tokens (toxic, clean): log-odds with an informative Dirichlet prior, among n1 toxic and n0 clean counts."""
+    size = max(prior_share * (n1 + n0), prior_share)
+    prior = size * (F.col("toxic") + F.col("clean")) / (n1 + n0)
+    one, two = F.col("toxic") + prior, F.col("clean") + prior
+    delta = F.log(one / (n1 + size - one)) - F.log(two / (n0 + size - two))
+    return [delta.alias("delta"), (delta / F.sqrt(1 / one + 1 / two)).alias("z")]
 
 
 def _count(batches):
@@ -125,8 +120,8 @@ def held_out(doc_id):
     return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(5)) == 0
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_share: float = 0.1, z_least: float = 3.0, least_texts: int = 4, most_tokens: int = 50_000) -> ToxicModel:
-    """Fit on labelled rows that aren't held out.  Bounds: sample_docs rows of labels, most_tokens weights."""
+def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_share: float = 0.1, z_least: float = 3.0, least_texts: int = 4) -> ToxicModel:
+    """Fit on labelled rows that aren't held out.  Bound: sample_docs rows of labels, and with them their tokens' weights."""
     usable = labels.select(F.col("doc_id").cast("long").alias("label_id"), F.col("toxic").cast("int").alias("toxic")).where("label_id is not null and toxic in (0, 1)")
     usable = usable.where(~held_out(F.col("label_id")))
     share = min(1.0, sample_docs / max(usable.count(), 1))
@@ -136,18 +131,14 @@ def fit(docs: DataFrame, labels: DataFrame, sample_docs: int = 20_000, prior_sha
     sample = texts.join(F.broadcast(usable), "label_id")  # at most about sample_docs ids
     counted = sample.where("part < 4").select("text", "toxic").mapInArrow(_count, "token string, toxic long, clean long")
     counted = counted.groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    lean = F.abs(F.log((F.col("toxic") + 0.5) / (F.col("clean") + 0.5)))
     total = counted.groupBy(F.col("token").startswith(" ").alias("stem")).agg(F.sum("toxic").alias("t"), F.sum("clean").alias("c")).collect()
-    sums = {r["stem"]: (r["t"], r["c"]) for r in total}
-    often = counted.where(F.col("toxic") + F.col("clean") >= least_texts).orderBy((lean * F.sqrt(F.col("toxic") + F.col("clean"))).desc(), "token").limit(most_tokens).collect()
-    tables: list[dict[str, float]] = []
-    for stem in (False, True):
-        rows = [(r["token"].strip() if stem else r["token"], r["toxic"], r["clean"]) for r in often if r["token"].startswith(" ") == stem]
-        t, c = sums.get(stem, (0, 0))
-        rest = ("", max(0, t - sum(r[1] for r in rows)), max(0, c - sum(r[2] for r in rows)))
-        got = _log_odds([*rows, rest], prior_share * max(t + c, 1), z_least)
-        got.pop("", None)
-        tables.append(got)
+    tables: list[dict[str, float]] = [{}, {}]
+    for r in total:  # one row for tokens, one for stems
+        stem, t, c = r["stem"], r["t"], r["c"]
+        if t and c:
+            own = counted.where((F.col("token").startswith(" ") == stem) & (F.col("toxic") + F.col("clean") >= least_texts))
+            rows = own.select(F.ltrim("token").alias("token"), *_log_odds(float(t), float(c), prior_share)).where(F.abs("z") >= z_least).collect()
+            tables[stem] = {r["token"]: r["delta"] for r in rows}
     model = ToxicModel({w: v + DRIFT for w, v in tables[0].items()}, {w: v + DRIFT for w, v in tables[1].items()})
     _calibrate(model, sample.where("part >= 4").select("text", "toxic"))
     return model
@@ -161,15 +152,17 @@ def _calibrate(model: ToxicModel, sample: DataFrame) -> None:
             best, tokens, hist, scores = [], [], [], []
             for text in batch.column("text").to_pylist():
                 v = model.values(TOKEN.findall((text or "").lower()))
-                seg = model.segments(v)
+                seg = np.array([s for _, _, s in model.segments(v)])
                 tokens.append(len(v))
-                best.append(max((s for _, _, s in seg), default=0.0))
-                scores.append([s for _, _, s in seg])
-                values, n = np.unique(np.round(v, 1), return_counts=True)
-                hist.append({float(a): float(b) for a, b in zip(values, n, strict=True)})
-            yield pa.record_batch([batch.column("toxic"), pa.array(tokens, pa.int64()), pa.array(best, pa.float64()), pa.array(scores, pa.list_(pa.float64())), pa.array([list(h) for h in hist], pa.list_(pa.float64())), pa.array([list(h.values()) for h in hist], pa.list_(pa.float64()))], names=["toxic", "n", "best", "scores", "value", "times"])
-
-    rows = sample.mapInArrow(run, "toxic int, n long, best double, scores array<double>, value array<double>, times array<double>").collect()
+                best.append(float(seg.max()) if len(seg) else 0.0)
+                # tallies of values and scores in tenths (scores up to 1,000), so a row doesn't grow with its text
+                scores.append(np.unique(np.round(np.minimum(seg, 1000.0), 1), return_counts=True))
+                hist.append(np.unique(np.round(v, 1), return_counts=True))
+            kind = pa.list_(pa.float64())
+            lists = [pa.array([x[k].astype(np.float64) for x in pairs], kind) for pairs in (scores, hist) for k in (0, 1)]
+            yield pa.record_batch([batch.column("toxic"), pa.array(tokens, pa.int64()), pa.array(best, pa.float64()), *lists], names=["toxic", "n", "best", "scores", "often", "value", "times"])
+
+    rows = sample.mapInArrow(run, "toxic int, n long, best double, scores array<double>, often array<double>, value array<double>, times array<double>").collect()
     clean = [r for r in rows if r["toxic"] == 0]
     if len(clean) in (0, len(rows)):
         return
@@ -188,7 +181,7 @@ def _calibrate(model: ToxicModel, sample: DataFrame) -> None:
     n, s = np.array([r["n"] for r in clean], np.float64), np.array([r["best"] for r in clean])
     model.k = float(len(clean) / max((n * np.exp(-model.rate * s)).sum(), 1e-9))
     model.k = min(max(model.k, 1e-4), 1.0)
-    x = np.array([[1.0, *model.evidence([(0, 0, t) for t in r["scores"]], r["n"])[0]] for r in rows])
+    x = np.array([[1.0, *model.evidence([(0, 0, t) for t, k in zip(r["scores"], r["often"], strict=True) for _ in range(int(k))], r["n"])[0]] for r in rows])
     y = np.array([r["toxic"] for r in rows], np.float64)
     w, ridge = np.zeros(4), np.diag([1e-3, 0.05, 0.05, 0.05])
     for _ in range(50):  # Newton steps of the ridge-penalised likelihood
