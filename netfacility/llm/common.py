@@ -6,9 +6,7 @@ separators never occur inside a character).  A null text counts as empty everywh
 
 from __future__ import annotations
 
-import gc
 import tempfile
-import time
 import uuid
 
 import numpy as np
@@ -41,19 +39,37 @@ def shared_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Cut lineage with a table in the shared folder, then let the finished shuffles' files go."""
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def materialize(df: DataFrame, name: str, path: str | None = None) -> DataFrame:
+    """Cut lineage with a table in the shared folder (or at `path`); Spark removes the write's shuffle files as it ends."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/corpus/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    path = path or f"{shared_dir(spark)}/corpus/{name}-{uuid.uuid4().hex}"
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if before is None:
+            spark.conf.unset(CLEANUP)
+        else:
+            spark.conf.set(CLEANUP, before)
     out = spark.read.schema(df.schema).parquet(path)
-    for _ in range(2):  # Spark deletes a shuffle's files when its plan is collected; what just ran is let go only a moment later
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.3)
+    out.table_path = path
     return out
 
 
+def discard(*tables: DataFrame) -> None:
+    """Delete tables of materialize() that nothing reads any more."""
+    for t in tables:
+        path = getattr(t, "table_path", None)
+        if path:
+            spark = t.sparkSession
+            place = spark._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def text_size(docs: DataFrame, column: str = "text") -> tuple[int, int]:
     """(rows, bytes of text) of a table, in one aggregate."""
     row = docs.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length(column)), F.lit(0)).alias("b")).first()
@@ -265,10 +281,9 @@ def components(edges: DataFrame, name: str, most_rounds: int = 60) -> DataFrame:
     e = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a <> b")
     e = e.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     e = materialize(e, f"{name}-links")
-    if e.isEmpty():
-        return e.select(F.col("u").alias("id"), F.col("v").alias("component"))
-    last = None
     for _ in range(most_rounds):
+        if _is_stars(e):
+            break
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
@@ -276,12 +291,15 @@ def components(edges: DataFrame, name: str, most_rounds: int = 60) -> DataFrame:
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
         small = small.union(least.select("u", F.col("m").alias("v"))).distinct()
-        e = materialize(small, f"{name}-round")
-        row = e.agg(F.count(F.lit(1)), F.countDistinct("u"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if row[0] == row[1] and row == last:
-            break
-        last = row
+        done, e = e, materialize(small, f"{name}-round")
+        discard(done)
     else:
         raise RuntimeError("components did not settle")
     members = e.select(F.col("u").alias("id"), F.col("v").alias("component"))
     return members.union(e.select("v").distinct().select(F.col("v").alias("id"), F.col("v").alias("component")))
+
+
+def _is_stars(e: DataFrame) -> bool:
+    """Whether every u has one v, which is no u itself."""
+    ends = e.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("root")).union(e.select("v", F.lit(0), F.lit(1)))
+    return ends.groupBy("x").agg(F.sum("up").alias("up"), F.max("root").alias("root")).where("up > 1 or (up = 1 and root = 1)").isEmpty()

@@ -8,15 +8,19 @@ K = floor(2 U (q - p) / (q + p)) members.
   too, so that linked sets meet in one band with the same sketch layout.
 * A band's sketch has more than K blocks.  Every shingle toggles (XOR) its bits in the block that its hash
   names.  A shingle in one set alone changes one block, so the number of blocks that differ is
-  a lower bound of the symmetric difference, and linked sets agree in at least (blocks - K) blocks: the
-  pigeonhole join.  Blocks that no shingle falls in say nothing; a set sends them only if it has so many of them
-  that agreement elsewhere is not certain.  (Two linked sets' common empty blocks are at most the fewer of theirs.)
-* Sets that agree in a block, and only those, form candidate clusters by connected components over
-  (document, least document in the bucket) links; a batch sends a bucket once, with its own least document, so no bucket is ever
-  gathered.
+  a lower bound of the symmetric difference, and linked sets agree in at least (blocks - K) blocks.  Agreement in empty
+  blocks says nothing, and two sets have at most the fewer of their empty blocks in common: a set `needs` at least
+  blocks - K - empty agreements.  (A set that needs none, because most of its blocks are empty, sends its empty ones too.)
+* Counting agreements.  Every block's contents go to a shard of the contents, which counts the distinct sets that have them; only
+  contents of two sets or more come back.  A set with fewer of those than it needs links with nothing and leaves.
+* Pigeonhole.  Of two sets that share at least `need` blocks, the rarest blocks but the last need - 1 hold one they share
+  (blocks in one global order, by the number of sets, then by name).  Only these K + 1 or fewer make buckets, so passages that many documents share
+  make none unless a set is made of them.
+* A bucket links its sets to the least of them; the components of these links are candidate clusters.
+  A batch sends a bucket once, with its own least set, so no bucket is ever gathered.
 * Every cluster is verified with whole sets: one search over bit rows visits each document once and
-  compares it with the documents not yet reached.  Large clusters are cut in tiles and every pair of tiles is
-  searched, so a task's size is bounded.
+  compares it with the documents not yet reached, after a test of the Hamming distance of parity sketches.  Large clusters
+  are cut in tiles and every pair of tiles is searched, so a task's size is bounded.
 
 Identical sets are collapsed before verification.
 
@@ -33,12 +37,15 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from netfacility.llm.common import LOWER, U64, chunks, components, id_column, ids_of, materialize, mix, text_buffer, window_hashes, window_owner, word_hashes, word_spans
+from netfacility.llm.common import LOWER, U64, chunks, components, discard, id_column, ids_of, materialize, mix, text_buffer, window_hashes, window_owner, word_hashes, word_spans
 
 PLACE = U64(0x5851F42D4C957F2D)
-SIG_DDL = "doc_id long, n_shingles long, digest binary"
+SIG_DDL = "doc_id long, n_shingles long, digest binary, set_id long"
+SENT_DDL = "shard int, keys binary, sets binary, needs binary"
+BACK_DDL = "shard int, keys binary, sets binary, needs binary, counts binary"
 SHARD_DDL = "shard int, keys binary, docs binary"
 LINK_DDL = "a long, b long"
+KEY_BYTES, SET_BYTES = 5, 6
 
 
 def shingle_sets(buf: np.ndarray, offsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -66,15 +73,26 @@ def _texts(batch) -> tuple:
     return ids, null, buf, off
 
 
+def _digests(h: np.ndarray, bounds: np.ndarray) -> list:
+    """A 128-bit digest of each set; None of an empty one."""
+    raw, cut = memoryview(h.astype("<u8").tobytes()), (8 * bounds).tolist()
+    return [xxhash.xxh3_128_digest(raw[x:y]) if y > x else None for x, y in zip(cut[:-1], cut[1:], strict=True)]
+
+
+def _set_id(digest: bytes | None) -> int:
+    """47 bits of a digest, shifted by one.  Sets that share an id are candidates together, so none is lost."""
+    return int.from_bytes(digest[:SET_BYTES], "little") & ~1 if digest else 0
+
+
 def _signatures(size: int):
     def run(batches):
         for batch in batches:
             ids, null, buf, off = _texts(batch)
             for lo, hi, part, o in chunks(buf, off):
                 h, b = shingle_sets(part, o, size)
-                raw, cut = memoryview(h.astype("<u8").tobytes()), (8 * b).tolist()
-                digest = [xxhash.xxh3_128_digest(raw[x:y]) if y > x else None for x, y in zip(cut[:-1], cut[1:], strict=True)]
-                yield pa.record_batch([id_column(ids[lo:hi], null[lo:hi]), pa.array(np.diff(b)), pa.array(digest, pa.binary())], names=["doc_id", "n_shingles", "digest"])
+                digest = _digests(h, b)
+                columns = [id_column(ids[lo:hi], null[lo:hi]), pa.array(np.diff(b)), pa.array(digest, pa.binary()), pa.array([_set_id(d) for d in digest], pa.int64())]
+                yield pa.record_batch(columns, names=["doc_id", "n_shingles", "digest", "set_id"])
 
     return run
 
@@ -91,16 +109,16 @@ def band_edges(p: int, q: int, most: int = 1 << 40) -> np.ndarray:
 def band_layout(band: np.ndarray, edges: np.ndarray, p: int, q: int) -> tuple[np.ndarray, np.ndarray]:
     """(K, blocks) of bands."""
     k = 2 * (edges[band + 1] - 1) * (q - p) // (q + p)
-    return k, np.where(k == 0, 0, k + 1 + np.maximum(2, k // 4))
+    return k, np.where(k == 0, 0, k + 1 + np.maximum(2, k // 2))
 
 
-def sketch_keys(h: np.ndarray, bounds: np.ndarray, edges: np.ndarray, p: int, q: int) -> tuple[np.ndarray, np.ndarray]:
-    """(key, text) of every sketch block of every set: 64-bit digests of (band, block, parity bits)."""
+def sketch_keys(h: np.ndarray, bounds: np.ndarray, edges: np.ndarray, p: int, q: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(key, text, up, need) of the sketch blocks of every set: 64-bit digests of (band, block, parity bits); up: 1 in the band above its own."""
     n = np.diff(bounds)
     text = np.repeat(np.arange(len(n)), n)
     high = mix(h ^ PLACE) >> U64(32)
     home = np.searchsorted(edges, n, side="right") - 1
-    keys, owners = [], []
+    out = []
     for up in (0, 1):
         band = np.maximum(home, 0) + up
         k, blocks = band_layout(band, edges, p, q)
@@ -119,15 +137,16 @@ def sketch_keys(h: np.ndarray, bounds: np.ndarray, edges: np.ndarray, p: int, q:
         np.bitwise_xor.at(word, slot, h[mine])
         full = np.bincount(slot, minlength=total) > 0
         owner = np.repeat(np.arange(len(n)), blocks)
-        empty = np.bincount(owner, weights=~full, minlength=len(n))
-        send = full | (empty >= blocks - k)[owner]
+        empty = np.bincount(owner, weights=~full, minlength=len(n)).astype(np.int64)
+        need = np.clip(blocks - k - empty, 0, 65_535)
+        send = full | (need == 0)[owner]
         number = np.arange(total) - base[owner]
         where = mix((band[owner].astype(U64) << U64(40)) ^ number.astype(U64))
-        keys.append(mix(word[send] ^ where[send]))
-        owners.append(owner[send])
-    if not keys:
-        return np.zeros(0, U64), np.zeros(0, np.int64)
-    return np.concatenate(keys), np.concatenate(owners)
+        owner = owner[send]
+        out.append((mix(word[send] ^ where[send]), owner, np.full(len(owner), up, np.int64), need[owner]))
+    if not out:
+        return np.zeros(0, U64), *[np.zeros(0, np.int64)] * 3
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
 def _least_by_key(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -149,34 +168,57 @@ def _least_by_key(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.nd
     return keys[new], least, links
 
 
+def _narrow(values: np.ndarray, width: int) -> bytes:
+    """The low `width` bytes of each value."""
+    return np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]).tobytes()
+
+
+def _widen(data: bytes, width: int) -> np.ndarray:
+    out = np.zeros((len(data) // width, 8), np.uint8)
+    out[:, :width] = np.frombuffer(data, np.uint8).reshape(-1, width)
+    return out.view("<u8").ravel()
+
+
+def _columns(rows: list[tuple], kinds: str, names: str) -> pa.RecordBatch:
+    kind = {"i": pa.int32(), "b": pa.binary()}
+    cols = list(zip(*rows, strict=True)) if rows else [[] for _ in kinds]
+    return pa.record_batch([pa.array(c, kind[k]) for c, k in zip(cols, kinds, strict=True)], names=names.split())
+
+
 def _send_keys(size: int, p: int, q: int, log_shards: int, hold: int = 1_500_000):
+    """Block contents of every set, by shard: the shard is the key's first bits, the next 40 go along."""
     edges = band_edges(p, q)
 
     def run(batches):
-        keys, docs, held, turn = [], [], 0, 0
+        keys, sets, needs, seen, held = [], [], [], set(), 0
 
         def flush():
-            nonlocal keys, docs, held, turn
-            k, least, links = _least_by_key(np.concatenate(keys), np.concatenate(docs))
-            keys, docs, held, turn = [], [], 0, turn + 1
-            shard = (k >> U64(64 - log_shards)).astype(np.int64) if log_shards else np.zeros(len(k), np.int64)
-            cut = np.searchsorted(shard, np.arange((1 << log_shards) + 1))
-            some = [s for s in range(1 << log_shards) if cut[s] < cut[s + 1]]
-            rows = [(s, k[cut[s] : cut[s + 1]].tobytes(), _pack_ids(least[cut[s] : cut[s + 1]])) for s in some]
-            for i, at in enumerate(range(0, len(links), 50_000)):  # finished links ride along with any shard
-                part = links[at : at + 50_000]
-                rows.append(((i * 7 + turn) % (1 << log_shards), b"", part.astype("<i8").tobytes()))
-            cols = list(zip(*rows, strict=True)) if rows else [[], [], []]
-            return pa.record_batch([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.binary()), pa.array(cols[2], pa.binary())], names=["shard", "keys", "docs"])
+            nonlocal keys, sets, needs, seen, held
+            k, s, n = np.concatenate(keys), np.concatenate(sets), np.concatenate(needs)
+            keys, sets, needs, seen, held = [], [], [], set(), 0
+            order = np.argsort(k)
+            k, s, n = k[order], s[order], n[order].astype("<u2")
+            cut = np.searchsorted(k >> U64(64 - log_shards) if log_shards else np.zeros(len(k), U64), np.arange((1 << log_shards) + 1, dtype=U64))
+            k = k >> U64(24 - log_shards)
+            some = np.flatnonzero(cut[1:] > cut[:-1]).tolist()
+            return _columns([(i, _narrow(k[cut[i] : cut[i + 1]], KEY_BYTES), _narrow(s[cut[i] : cut[i + 1]], SET_BYTES), n[cut[i] : cut[i + 1]].tobytes()) for i in some], "ibbb", "shard keys sets needs")
 
         for batch in batches:
-            ids, null, buf, off = _texts(batch)
+            _, null, buf, off = _texts(batch)
             for lo, _, part, o in chunks(buf, off):
                 h, b = shingle_sets(part, o, size)
-                k, t = sketch_keys(h, b, edges, p, q)
-                real = ~null[t + lo]
-                keys.append(k[real])
-                docs.append(ids[t[real] + lo])
+                name = np.array([_set_id(d) for d in _digests(h, b)], np.int64)
+                new = np.zeros(len(name), bool)  # of sets that are equal, this batch sends one
+                for i, x in enumerate(name.tolist()):
+                    if x not in seen and not null[lo + i]:
+                        seen.add(x)
+                        new[i] = True
+                n = np.diff(b)
+                h, b = h[np.repeat(new, n)], np.concatenate([[0], np.cumsum(n[new])])
+                k, t, up, need = sketch_keys(h, b, edges, p, q)
+                keys.append(k)
+                sets.append(name[new][t] | up)
+                needs.append(need)
                 held += len(k)
                 if held >= hold:
                     yield flush()
@@ -186,14 +228,66 @@ def _send_keys(size: int, p: int, q: int, log_shards: int, hold: int = 1_500_000
     return run
 
 
-def _pack_ids(ids: np.ndarray) -> bytes:
-    low = int(ids.min()) if len(ids) else 0
-    narrow = len(ids) and int(ids.max()) - low < 1 << 32
-    return low.to_bytes(8, "little", signed=True) + (ids - low).astype("<u4" if narrow else "<i8").tobytes()
+def _shared_blocks(log_shards: int):
+    """Contents that two sets or more have, with their number, sent on by set."""
 
+    def run(table: pa.Table) -> pa.Table:
+        shard = table["shard"][0].as_py()
+        key = _widen(b"".join(table["keys"].to_pylist()), KEY_BYTES)
+        own = _widen(b"".join(table["sets"].to_pylist()), SET_BYTES)
+        need = np.frombuffer(b"".join(table["needs"].to_pylist()), "<u2")
+        order = np.lexsort((own, key))
+        key, own, need = key[order], own[order], need[order]
+        new = np.ones(len(key), bool)
+        new[1:] = (key[1:] != key[:-1]) | (own[1:] != own[:-1])
+        key, own, need = key[new], own[new], need[new]
+        first = np.ones(len(key), bool)
+        first[1:] = key[1:] != key[:-1]
+        count = np.diff(np.append(np.flatnonzero(first), len(key)))
+        count = np.repeat(count, count)
+        many = count > 1
+        key, own, need, count = key[many] | U64(shard << 40), own[many], need[many], count[many].astype("<u4")
+        to = (own >> U64(1)) & U64((1 << log_shards) - 1)
+        order = np.argsort(to, kind="stable")
+        key, own, need, count = key[order], own[order], need[order], count[order]
+        cut = np.searchsorted(to[order], np.arange((1 << log_shards) + 1, dtype=U64))
+        rows = []
+        for i in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+            at = slice(cut[i], cut[i + 1])
+            rows.append((i, key[at].astype("<u8").tobytes(), _narrow(own[at], SET_BYTES), need[at].tobytes(), count[at].tobytes()))
+        return pa.Table.from_batches([_columns(rows, "ibbbb", "shard keys sets needs counts")])
+
+    return run
+
+
+def _rarest(log_shards: int):
+    """Buckets of the sets that share as many blocks as they need: their rarest ones, and links that are known already."""
 
-def _unpack_ids(data: bytes, n: int) -> np.ndarray:
-    return int.from_bytes(data[:8], "little", signed=True) + np.frombuffer(data, "<u4" if len(data) - 8 == 4 * n else "<i8", offset=8).astype(np.int64)
+    def run(table: pa.Table) -> pa.Table:
+        key = np.frombuffer(b"".join(table["keys"].to_pylist()), "<u8")
+        own = _widen(b"".join(table["sets"].to_pylist()), SET_BYTES)
+        need = np.frombuffer(b"".join(table["needs"].to_pylist()), "<u2").astype(np.int64)
+        count = np.frombuffer(b"".join(table["counts"].to_pylist()), "<u4")
+        order = np.lexsort((key, count, own))
+        key, own, need = key[order], own[order], need[order]
+        first = np.ones(len(own), bool)
+        first[1:] = own[1:] != own[:-1]
+        starts = np.flatnonzero(first)
+        size = np.diff(np.append(starts, len(own)))
+        place = np.arange(len(own)) - np.repeat(starts, size)
+        least = np.minimum.reduceat(need, starts) if len(starts) else need
+        take = place <= np.repeat(size - np.maximum(least, 1), size)
+        k, low, links = _least_by_key(key[take], (own[take] & ~U64(1)).astype(np.int64))
+        spread = mix(k.copy())
+        order = np.argsort(spread)
+        k, low = k[order], low[order]
+        cut = np.searchsorted(spread[order] >> U64(64 - log_shards) if log_shards else np.zeros(len(k), U64), np.arange((1 << log_shards) + 1, dtype=U64))
+        rows = [(i, k[cut[i] : cut[i + 1]].astype("<u8").tobytes(), low[cut[i] : cut[i + 1]].astype("<i8").tobytes()) for i in np.flatnonzero(cut[1:] > cut[:-1]).tolist()]
+        for i, at in enumerate(range(0, len(links), 50_000)):  # finished links ride along with any shard
+            rows.append(((i * 7 + table["shard"][0].as_py()) % (1 << log_shards), b"", links[at : at + 50_000].astype("<i8").tobytes()))
+        return pa.Table.from_batches([_columns(rows, "ibb", "shard keys docs")])
+
+    return run
 
 
 def _bucket_links(table: pa.Table) -> pa.Table:
@@ -201,7 +295,7 @@ def _bucket_links(table: pa.Table) -> pa.Table:
     for k, d in zip(table["keys"].to_pylist(), table["docs"].to_pylist(), strict=True):
         if k:
             keys.append(np.frombuffer(k, "<u8"))
-            docs.append(_unpack_ids(d, len(keys[-1])))
+            docs.append(np.frombuffer(d, "<i8"))
         else:
             links.append(np.frombuffer(d, "<i8").reshape(-1, 2))
     if keys:
@@ -210,6 +304,13 @@ def _bucket_links(table: pa.Table) -> pa.Table:
     return pa.table({"a": pa.array(all_links[:, 0], pa.int64()), "b": pa.array(all_links[:, 1], pa.int64())})
 
 
+def parity_sketches(every: np.ndarray, row: np.ndarray, m: int, words: int = 16) -> np.ndarray:
+    """(m, words) parity bits of the sets: every member toggles one of 64 * words bits."""
+    bit = (mix(every ^ PLACE) >> U64(24)) % U64(64 * words)
+    odd = np.bincount(row * (64 * words) + bit.astype(np.int64), minlength=m * 64 * words) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<u8").reshape(m, words)
+
+
 def linked_groups(sets: list[np.ndarray], p: int, q: int) -> np.ndarray:
     """For each set the position of the first set of its linked group: exact, whole sets compared."""
     m = len(sets)
@@ -229,6 +330,7 @@ def linked_groups(sets: list[np.ndarray], p: int, q: int) -> np.ndarray:
     bits = np.zeros(m * width, U64)
     np.bitwise_or.at(bits, row * width + col // 64, U64(1) << (col % 64).astype(U64))
     bits = bits.reshape(m, width)
+    sketch = parity_sketches(every, np.repeat(np.arange(m), sizes), m) if width > 32 else None
     open_ = np.arange(m)
     while len(open_):
         seed, open_ = open_[0], open_[1:]
@@ -237,6 +339,9 @@ def linked_groups(sets: list[np.ndarray], p: int, q: int) -> np.ndarray:
             x = todo.pop()
             near = (q * sizes[open_] >= p * sizes[x]) & (p * sizes[open_] <= q * sizes[x])
             at = np.flatnonzero(near)
+            if sketch is not None:  # the Hamming distance of parity sketches is at most the symmetric difference
+                apart = np.bitwise_count(sketch[open_[at]] ^ sketch[x]).sum(1, dtype=np.int64)
+                at = at[(q + p) * apart <= (q - p) * (sizes[open_[at]] + sizes[x])]
             hit = np.zeros(len(open_), bool)
             step = max(1, 4_000_000 // width)
             for lo in range(0, len(at), step):
@@ -281,13 +386,15 @@ def jaccard_components(docs: DataFrame, shingle: int = 3, p: int = 90, q: int =
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sig = materialize(texts.mapInArrow(_signatures(shingle), SIG_DDL), "op7-signatures")
     total = int(sig.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0])
-    log_shards = min(16, max(0, (total // 1_000_000)).bit_length())
-    sent = texts.mapInArrow(_send_keys(shingle, p, q, log_shards), SHARD_DDL)
-    candidates = components(sent.groupBy("shard").applyInArrow(_bucket_links, LINK_DDL), "op7-candidates")
+    log_shards = min(24, max(0, total // 1_000_000).bit_length())
+    sent = texts.mapInArrow(_send_keys(shingle, p, q, log_shards), SENT_DDL)
+    back = sent.groupBy("shard").applyInArrow(_shared_blocks(log_shards), BACK_DDL)
+    buckets = back.groupBy("shard").applyInArrow(_rarest(log_shards), SHARD_DDL)
+    candidates = components(buckets.groupBy("shard").applyInArrow(_bucket_links, LINK_DDL), "op7-candidates")
 
     real = sig.where(F.col("doc_id").isNotNull() & F.col("digest").isNotNull())
-    kinds = real.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"))
-    members = kinds.groupBy("rep").agg(F.sum("n").alias("n")).join(candidates, F.col("rep") == F.col("id")).select("rep", "n", F.col("component").alias("cluster"))
+    kinds = real.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("set_id").alias("set_id"))
+    members = kinds.join(candidates, F.col("set_id") == F.col("id")).groupBy("rep", F.col("component").alias("cluster")).agg(F.sum("n").alias("n"))
     sizes = members.groupBy("cluster").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("n_all")).where("m > 1")
     tiles = F.greatest(F.ceil(F.col("n_all") / tile_shingles), F.ceil(F.col("m") / tile_docs)).cast("int")
     members = members.join(sizes.select("cluster", tiles.alias("tiles")), "cluster")
