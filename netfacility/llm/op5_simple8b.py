@@ -11,23 +11,20 @@ Both directions are vectorised: the encoder finds, for every id position, how ma
 selector would cover and then follows the chain of chosen words; the decoder unpacks all words
 of a selector at once.
 
-Edge cases: null or empty text is the end id alone; doc_ids null sort first; equal doc_ids keep an arbitrary order among
-themselves; extra columns are ignored; an empty table gives an empty result.
+Edge cases: null or empty text is the end id alone; doc_ids null sort first; equal doc_ids go by a hash of the text, then
+by the text; extra columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-import re
 import zlib
-from array import array
-from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from netfacility.llm.common import U64, _flat, materialize, text_size
+from netfacility.llm.common import U64, _flat, chunks, materialize, text_buffer, text_size
 
 # Fixed values of the format: ids in a word, and bits of each, by selector 1..14; selector 15 is an escape.
 COUNTS = (60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1)
@@ -99,86 +96,146 @@ def decode(data: bytes, n: int) -> np.ndarray:
 
 
 # ---------------------------------------------------------------- tokenizing, with a bounded memo of pieces
-_LINE = re.compile(r"\n(?<=\S\n)(?=\S)")
-_SPLIT = re.compile(r" (?<=\S )(?=\S)")
-_HEAD, _BREAK = "\ue000", "\ue001"  # marks before a text's first piece and a line's first; texts that hold them go whole
-_TAIL = ".,;:!?"
-_STATE: dict = {}
+# Kinds of bytes.  Where two characters of the kinds LETTER, MARK and DIGIT meet and their kinds differ, a unit of the
+# byte-level pre-tokenizer ends; it also ends before a single space between two of them, and on both sides of a single line
+# feed.  Apostrophes (contractions), other white space and characters of any other kind are left inside a piece.
+OTHER, LETTER, MARK, DIGIT, APOSTROPHE, SPACE, LINE = range(7)
+KINDS = np.zeros(256, np.uint8)
+for _c in range(33, 127):
+    KINDS[_c] = LETTER if chr(_c).isalpha() else DIGIT if chr(_c).isdigit() else APOSTROPHE if _c == 39 else MARK
+KINDS[32], KINDS[10] = SPACE, LINE
 MEMO_PIECES = 800_000
+_STATE: dict = {}
 
 
-def _tokenizer(path: str):
-    if _STATE.get("path") != path:
+class Pieces:
+    """Distinct pieces seen so far and their ids: piece -> code; the ids of a code lie on end in one table."""
+
+    def __init__(self, path: str):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        tok = Tokenizer.from_file(path)
-        whole = [t.content for t in tok.get_added_tokens_decoder().values()] + [_HEAD, _BREAK]
-        vocabulary = tok.get_vocab()
-        opens = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that begin with the byte alphabet's space
-        opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True
-        _STATE.update(path=path, tok=tok, opens=opens, whole=re.compile("|".join(map(re.escape, whole))), memo={})
-    return _STATE["tok"], _STATE["whole"], _STATE["memo"]
-
-
-def _learn(tok, memo: dict, fresh: set) -> None:
-    """Encode pieces that the memo lacks.  Letters after a space are one unit of the pre-tokenizer, and so
-    is a tail of punctuation after them: letters go to the library many at a time, tails are put on."""
-    letters = {x for x in fresh if x.isalpha()}
-    tails = {x: x.rstrip(_TAIL) for x in fresh - letters}
-    tails = {x: stem for x, stem in tails.items() if stem.isalpha()}
-    rest = list(fresh - letters - tails.keys())
-    new = [x for x in letters.union(tails.values()) if x not in memo]
-    for i in range(0, len(new), 5000):
-        part = new[i : i + 5000]
-        joined = [" " + " ".join(part[j : j + 500]) for j in range(0, len(part), 500)]
-        ids = np.concatenate([np.array(e.ids, np.uint32) for e in tok.encode_batch_fast(joined, add_special_tokens=False)])
-        flat, first = ids.tobytes(), np.flatnonzero(_STATE["opens"][ids])
-        cut_at = [*(4 * first).tolist(), len(flat)]
-        memo.update(zip(part, [flat[a:b] for a, b in pairwise(cut_at)], strict=True))
-    for x, stem in tails.items():
-        tail = x[len(stem) :]
-        key = _HEAD + tail
-        if key not in memo:
-            memo[key] = array("I", tok.encode(tail, add_special_tokens=False).ids).tobytes()
-        memo[x] = memo[stem] + memo[key]
-    plain = [x[1:] if x[0] == _HEAD else "\n" + x[1:] if x[0] == _BREAK else " " + x for x in rest]
-    for i in range(0, len(rest), 5000):
-        for piece, e in zip(rest[i : i + 5000], tok.encode_batch_fast(plain[i : i + 5000], add_special_tokens=False), strict=True):
-            memo[piece] = array("I", e.ids).tobytes()
-
-
-def token_ids(texts: list[str], path: str) -> list[np.ndarray]:
-    """Ids of each text as the tokenizers library gives them (no special tokens added).
-
-    A single space or line feed between two other characters that aren't white space always ends a unit of the
-    byte-level pre-tokenizer, so texts are cut there and each distinct piece is encoded once; texts that hold an
+        self.tok = Tokenizer.from_file(path)
+        self.whole = [t.content.encode() for t in self.tok.get_added_tokens_decoder().values()]
+        vocabulary = self.tok.get_vocab()
+        self.opens = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that begin with the byte alphabet's space
+        self.opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True
+        self.line = self._ids("\n")
+        self.clear()
+
+    def clear(self) -> None:
+        self.code: dict[bytes, int] = {}
+        self.table, self.used = np.zeros(1 << 16, np.uint32), 0
+        self.begin, self.size = np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64)
+
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.tok.encode(text, add_special_tokens=False).ids, np.uint32)
+
+    def _add(self, pieces: list[bytes], ids: np.ndarray, size: np.ndarray) -> None:
+        n = len(self.code)
+        while self.used + len(ids) > len(self.table):
+            self.table = np.concatenate([self.table, np.zeros_like(self.table)])
+        while n + len(pieces) > len(self.size):
+            self.begin, self.size = np.concatenate([self.begin, np.zeros_like(self.begin)]), np.concatenate([self.size, np.zeros_like(self.size)])
+        self.table[self.used : self.used + len(ids)] = ids
+        self.begin[n : n + len(pieces)] = self.used + np.cumsum(size) - size
+        self.size[n : n + len(pieces)] = size
+        self.code.update(zip(pieces, range(n, n + len(pieces)), strict=True))
+        self.used += len(ids)
+
+    def learn(self, fresh: list[bytes]) -> None:
+        """Encode new pieces.  Letters, with or without a space before them, go to the library many at a time."""
+        spaced, bare, rest = [], [], []
+        for x in fresh:
+            text = x.decode()
+            (spaced if text[:1] == " " and text[1:].isalpha() else bare if text.isalpha() else rest).append(text)
+        for i in range(0, len(spaced), 5000):
+            part = spaced[i : i + 5000]
+            ids = np.concatenate([np.array(e.ids, np.uint32) for e in self.tok.encode_batch_fast(["".join(part[j : j + 500]) for j in range(0, len(part), 500)], add_special_tokens=False)])
+            first = np.flatnonzero(self.opens[ids])
+            self._add([x.encode() for x in part], ids, np.diff(np.append(first, len(ids))))
+        line = self.line[0] if len(self.line) == 1 else None
+        for i in range(0, len(bare) if line is not None else 0, 500):
+            part = bare[i : i + 500]
+            ids = self._ids("\n".join(part))
+            cut = np.flatnonzero(ids == line)
+            self._add([x.encode() for x in part], ids[ids != line], np.diff(np.concatenate([[-1], cut, [len(ids)]])) - 1)
+        rest += bare if line is None else []
+        for i in range(0, len(rest), 5000):
+            part = rest[i : i + 5000]
+            got = [np.array(e.ids, np.uint32) for e in self.tok.encode_batch_fast(part, add_special_tokens=False)]
+            self._add([x.encode() for x in part], np.concatenate(got), np.array([len(x) for x in got], np.int64))
+
+
+def _pieces(path: str) -> Pieces:
+    if _STATE.get("path") != path:
+        _STATE.update(path=path, pieces=Pieces(path))
+    return _STATE["pieces"]
+
+
+def piece_starts(buf: np.ndarray, offsets: np.ndarray, whole: list[bytes]) -> np.ndarray:
+    """Places inside texts where a unit of the pre-tokenizer is certain to begin; none in texts that hold a string of `whole`."""
+    n = len(buf)
+    if n < 3:
+        return np.zeros(0, np.int64)
+    kind = KINDS[buf]
+    # two-byte characters U+00C0 to U+024F are letters, but for the signs of multiplication and division
+    lead = np.flatnonzero((buf[:-1] >= 0xC3) & (buf[:-1] <= 0xC9))
+    lead = lead[(buf[lead] != 0xC3) | ((buf[lead + 1] != 0x97) & (buf[lead + 1] != 0xB7))]
+    kind[lead] = kind[lead + 1] = LETTER
+    firm = (kind >= LETTER) & (kind <= APOSTROPHE)
+    unit = firm & (kind != APOSTROPHE)
+    start = np.zeros(n, bool)
+    start[1:] = unit[1:] & unit[:-1] & (kind[1:] != kind[:-1])
+    between = np.zeros(n, bool)
+    between[1:-1] = firm[:-2] & firm[2:]
+    start |= between & (kind == SPACE)
+    line = np.flatnonzero(between & (kind == LINE))
+    start[line] = start[line + 1] = True
+    start[offsets[(offsets > 0) & (offsets < n)]] = False
+    data = buf.tobytes()
+    for mark in whole:
+        at = data.find(mark)
+        while at >= 0:
+            text = int(np.searchsorted(offsets, at, side="right")) - 1
+            start[offsets[text] : offsets[text + 1]] = False
+            at = data.find(mark, max(at + 1, int(offsets[text + 1])))
+    return np.flatnonzero(start)
+
+
+def token_ids(buf: np.ndarray, offsets: np.ndarray, path: str, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+    """(ids of all texts on end, ids of each text) as the tokenizers library gives them, `end_id` after each text.
+
+    Texts are cut where a unit of the pre-tokenizer is certain to begin, so that each distinct piece is encoded once; texts that hold an
     added token's string go to the library whole.
     """
-    tok, whole, memo = _tokenizer(path)
-    if len(memo) > MEMO_PIECES:
-        memo.clear()
-    cut: list = []
-    for text in texts:
-        if not text or whole.search(text):
-            cut.append(None)
-            continue
-        if "\n" in text:
-            text = _LINE.sub(" " + _BREAK, text)
-        cut.append(_SPLIT.split(_HEAD + text))
-    fresh: set = set()
-    fresh.update(*[p for p in cut if p is not None])
-    _learn(tok, memo, fresh.difference(memo))
-    get = memo.__getitem__
-    out = []
-    for text, p in zip(texts, cut, strict=True):
-        if p is None:
-            out.append(np.array(tok.encode(text, add_special_tokens=False).ids, np.uint32))
-        else:
-            out.append(np.frombuffer(b"".join(map(get, p)), np.uint32))
-    return out
+    pieces = _pieces(path)
+    if len(pieces.code) > MEMO_PIECES:
+        pieces.clear()
+    n = len(offsets) - 1
+    inner = piece_starts(buf, offsets, pieces.whole)
+    filled = np.flatnonzero(offsets[1:] > offsets[:-1])
+    starts = np.sort(np.concatenate([inner, offsets[filled]]))
+    bounds = np.append(starts, len(buf)).astype(np.int32)
+    words = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(np.ascontiguousarray(buf))]).dictionary_encode()
+    known = words.dictionary.to_pylist()
+    pieces.learn([x for x in known if x not in pieces.code])
+    code = np.fromiter(map(pieces.code.__getitem__, known), np.int64, len(known))[np.asarray(words.indices)] if len(known) else np.zeros(0, np.int64)
+    size = pieces.size[code]
+    last = np.searchsorted(starts, offsets[1:], side="left")  # pieces before the end of each text
+    upto = np.concatenate([[0], np.cumsum(size)])
+    count = np.diff(upto[np.concatenate([[0], last])]) + 1
+    total = int(upto[-1])
+    take = np.repeat(pieces.begin[code] - upto[:-1], size) + np.arange(total)
+    out = np.empty(total + n, np.uint32)
+    ends = np.cumsum(count) - 1
+    text = np.ones(total + n, bool)
+    text[ends] = False
+    out[text] = pieces.table[take]
+    out[ends] = end_id
+    return out, count
 
 
 BLOCK_DDL = "part int, block int, n_ids long, doc_ids array<long>, ends array<long>, words binary"
@@ -187,26 +244,36 @@ BLOCK_SCHEMA = pa.schema([("part", pa.int32()), ("block", pa.int32()), ("n_ids",
 
 def _write_blocks(path: str, end_id: int, block_ids: int):
     def run(batches):
-        block = 0
-        part, docs, ids, held = 0, [], [], 0
+        part = block = held = 0
+        docs, ids, counts = [], [], []
 
         def flush():
-            nonlocal block, docs, ids, held
+            nonlocal block, docs, ids, counts, held
             flat = np.concatenate(ids)
-            ends = np.cumsum([len(x) for x in ids])
-            row = pa.record_batch([pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([len(flat)], pa.int64()), pa.array([docs], BLOCK_SCHEMA.field("doc_ids").type), pa.array([ends.tolist()], BLOCK_SCHEMA.field("ends").type), pa.array([encode(flat)], pa.binary())], schema=BLOCK_SCHEMA)
-            block, docs, ids, held = block + 1, [], [], 0
+            ends = np.cumsum(np.concatenate(counts))
+            names = pa.concat_arrays(docs)
+            one = pa.array([0, len(names)], pa.int32())
+            row = pa.record_batch([pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([len(flat)], pa.int64()), pa.ListArray.from_arrays(one, names), pa.ListArray.from_arrays(one, pa.array(ends)), pa.array([encode(flat)], pa.binary())], schema=BLOCK_SCHEMA)
+            block, held, docs, ids, counts = block + 1, 0, [], [], []
             return row
 
         for batch in batches:
             part = batch.column("part")[0].as_py() if batch.num_rows else part
-            for lo in range(0, batch.num_rows, 256):
-                piece = batch.slice(lo, 256)
-                texts = [t or "" for t in piece.column("text").to_pylist()]
-                for doc, got in zip(piece.column("doc_id").to_pylist(), token_ids(texts, path), strict=True):
-                    docs.append(doc)
-                    ids.append(np.append(got, np.uint32(end_id)))
-                    held += len(got) + 1
+            buf, off = text_buffer(batch.column("text"))
+            names = _flat(batch.column("doc_id"))
+            for lo, _, piece, o in chunks(buf, off, 4_000_000):
+                got, count = token_ids(piece, o, path, end_id)
+                upto = np.concatenate([[0], np.cumsum(count)])
+                at = 0
+                while at < len(count):
+                    # whole texts until the block holds block_ids ids
+                    to = min(len(count), int(np.searchsorted(upto, upto[at] + block_ids - held, side="left")))
+                    to = max(to, at + 1)
+                    docs.append(names.slice(lo + at, to - at))
+                    ids.append(got[upto[at] : upto[to]])
+                    counts.append(count[at:to])
+                    held += int(upto[to] - upto[at])
+                    at = to
                     if held >= block_ids:
                         yield flush()
         if docs:
@@ -215,29 +282,36 @@ def _write_blocks(path: str, end_id: int, block_ids: int):
     return run
 
 
-def write_corpus(docs: DataFrame, tokenizer: str, end_id: int = 2, block_ids: int = 65_536, part_bytes: int = 12_000_000) -> DataFrame:
-    """Tokenize `docs` in ascending doc_id order and write the block files; returns the table of blocks, read back."""
+def write_corpus(docs: DataFrame, tokenizer: str, path: str | None = None, end_id: int = 2, block_ids: int = 65_536, part_bytes: int = 12_000_000) -> DataFrame:
+    """Tokenize `docs` in ascending doc_id order and write the block files to `path` (default: the shared folder); returns the table of blocks, read back."""
     _, size = text_size(docs)
     parts = max(1, -(-size // part_bytes))
-    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    ordered = ordered.repartitionByRange(parts, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first())
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text"), F.col("text")]
+    ordered = rows.repartitionByRange(parts, *order[:2]).sortWithinPartitions(*order)
     ordered = ordered.withColumn("part", F.spark_partition_id())
-    return materialize(ordered.mapInArrow(_write_blocks(tokenizer, end_id, block_ids), BLOCK_DDL), "op5-blocks")
+    return materialize(ordered.mapInArrow(_write_blocks(tokenizer, end_id, block_ids), BLOCK_DDL), "op5-blocks", path)
+
+
+SHELF = 4096  # files whose running sum one task takes
 
 
 def manifest(blocks: DataFrame) -> DataFrame:
     """(part, block, first_id): where every block's ids start in the whole corpus.
 
-    One row a block and only its counts are read; running sums go within a file, then over the files
-    (a few rows each), so no task sees more than one file's blocks.
+    One row a block and only its counts are read.  Running sums go within a file, over the files of a shelf, and over the
+    shelves (one row for 4,096 files).
     """
+    before = lambda w: w.rowsBetween(Window.unboundedPreceding, -1)
     counts = blocks.select("part", "block", "n_ids")
-    files = counts.groupBy("part").agg(F.sum("n_ids").alias("ids"))
-    over_files = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    files = files.select("part", F.coalesce(F.sum("ids").over(over_files), F.lit(0)).alias("before"))
-    inside = Window.partitionBy("part").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    files = counts.groupBy("part").agg(F.sum("n_ids").alias("ids")).withColumn("shelf", F.floor(F.col("part") / SHELF))
+    shelves = files.groupBy("shelf").agg(F.sum("ids").alias("ids"))
+    shelves = shelves.select("shelf", F.coalesce(F.sum("ids").over(before(Window.orderBy("shelf"))), F.lit(0)).alias("base"))
+    files = files.withColumn("here", F.coalesce(F.sum("ids").over(before(Window.partitionBy("shelf").orderBy("part"))), F.lit(0)))
+    files = files.join(shelves.hint("merge"), "shelf").select("part", (F.col("base") + F.col("here")).alias("before"))
+    inside = before(Window.partitionBy("part").orderBy("block"))
     local = counts.select("part", "block", F.coalesce(F.sum("n_ids").over(inside), F.lit(0)).alias("within"))
-    return local.join(files, "part").select("part", "block", (F.col("before") + F.col("within")).alias("first_id"))
+    return local.join(files.hint("merge"), "part").select("part", "block", (F.col("before") + F.col("within")).alias("first_id"))
 
 
 READ_DDL = "doc_id long, at long, n_tokens long, ids_crc32 long, part int, block int"
@@ -261,7 +335,7 @@ def _read_blocks(batches):
 def read_corpus(blocks: DataFrame) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of every document, decoded from the block files."""
     docs = blocks.mapInArrow(_read_blocks, READ_DDL)
-    return docs.join(manifest(blocks), ["part", "block"]).select("doc_id", (F.col("first_id") + F.col("at")).alias("start"), "n_tokens", "ids_crc32")
+    return docs.join(manifest(blocks).hint("merge"), ["part", "block"]).select("doc_id", (F.col("first_id") + F.col("at")).alias("start"), "n_tokens", "ids_crc32")
 
 
 def op5_simple8b(spark, sf_dir: str) -> DataFrame:
