@@ -44,7 +44,13 @@ def curve_plan(customers: DataFrame, nodes: DataFrame, k: int, order: int = 10)
 
 def curve_picks(inst, nodes: DataFrame, order: int = 10, per_component: bool = True, **_) -> DataFrame:
     """fac: the candidate nearest to each bucket's centroid, nearest unused on collision, per component's share of k."""
-    comp = graph.components(inst.edges, inst.customers.select("node").union(inst.facilities.select("node")).distinct()) if per_component else None
+    comp = None
+    if per_component:
+        found = getattr(inst.edges, "components_found", None)  # instances of a sweep share their network
+        if found is None:
+            found = inst.edges.components_found = cut(graph.components(inst.edges), "components")
+        ends = inst.customers.select("node").union(inst.facilities.select("node")).distinct()
+        comp = ends.join(found, "node", "left").select("node", F.coalesce("comp", "node").alias("comp"))
     c = inst.customers.join(nodes.select("node", "x", "y"), "node")
     f = inst.facilities.join(nodes.select("node", "x", "y"), "node")
     if comp is not None:

@@ -22,8 +22,9 @@ def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int
     """node, comp (least node of its weak component); alternating large and small stars."""
     e = edges.select(F.greatest("src", "dst").alias("u"), F.least("src", "dst").alias("v")).where("u <> v").distinct()
     e = cut(e, "links")
-    last = None
     for _ in range(max_rounds):
+        if _is_stars(e):
+            break
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
@@ -31,10 +32,6 @@ def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
         e = cut(small.union(least.select("u", F.col("m").alias("v"))).distinct(), "stars")
-        now = e.agg(F.count(F.lit(1)), F.countDistinct("u"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if now[0] == now[1] and now == last:
-            break
-        last = now
     else:
         raise RuntimeError("components did not settle")
     found = e.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(e.select("v").distinct().select(F.col("v").alias("node"), F.col("v").alias("comp")))
@@ -43,6 +40,12 @@ def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int
     return nodes.select("node").join(found, "node", "left").select("node", F.coalesce("comp", "node").alias("comp"))
 
 
+def _is_stars(e: DataFrame) -> bool:
+    """Whether every u has one v, which is no u itself."""
+    ends = e.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("root")).union(e.select("v", F.lit(0), F.lit(1)))
+    return ends.groupBy("x").agg(F.sum("up").alias("up"), F.max("root").alias("root")).where("up > 1 or (up = 1 and root = 1)").isEmpty()
+
+
 def core(nodes: DataFrame, edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     """The largest component (ties: least label)."""
     comp = components(edges, nodes)

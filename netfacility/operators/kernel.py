@@ -128,7 +128,7 @@ class Matcher:
         self.pc, self.pf = [0] * m, [0] * ell
         self.saturated = [False] * m
         self.cursor = [0] * m
-        self.searches = self.augmentations = self.rewired = 0
+        self.searches = self.augmentations = self.rewired = self.work = 0
         if pruning == "none":
             for c in range(m):
                 while self.reveal(c):
@@ -189,6 +189,7 @@ class Matcher:
             if not heap:
                 self.saturated[c] = True
                 return False
+            self.work += 1
             d, kind, x = heapq.heappop(heap)
             if kind == 0:
                 if x in done_f or d > dist_f[x]:
@@ -245,6 +246,7 @@ class Matcher:
                     return False
             f = self.streams[c].found[i][1]
             i += 1
+            self.work += 1
             if f not in self.held[c] and len(self.load[f]) < self.cap[f]:
                 self.cursor[c] = i
                 self.held[c].add(f)
@@ -463,8 +465,12 @@ class Problem:
         return picks, rows, m.certificate() if not lost and m.method == "exact" else -1
 
     # ---------------------------------------------------------------- the main method and its plain sibling
-    def grow_and_cover(self, growth="selective", tie="recency", pruning="local", matcher="exact", fill_rule="farthest", repair_rule="guarded", max_rounds=None, order=None, incremental=True, seed=0, final="exact", rounds_log=None):
-        """Selection by growing demands: returns (picks, assignment, trace rows, facts)."""
+    def grow_and_cover(self, growth="selective", tie="recency", pruning="local", matcher="exact", fill_rule="farthest", repair_rule="guarded", max_rounds=None, order=None, incremental=True, seed=0, final="exact", rounds_log=None, max_work=None):
+        """Selection by growing demands: returns (picks, assignment, trace rows, facts).
+
+        max_work bounds the places that matching searches settle: growth ends there, and the best picks so far are topped up,
+        repaired and assigned as always (fact `stopped` is 1).  Counted work, not time, so that results repeat.
+        """
         if growth not in ("selective", "all") or tie not in ("recency", "arbitrary") or fill_rule not in ("farthest", "most_attempts"):
             raise ValueError("unknown option")
         mcount = len(self.cust_node)
@@ -475,7 +481,7 @@ class Problem:
         last_pick: dict[int, int] = {}
         trace, picks, uncovered, it, saw, moved, units = [], [], set(), 0, 0, 0, 0
         turn = self.turn(seed) if matcher == "greedy" else range(mcount)
-        best = None
+        best, stopped = None, False
         while mcount:
             it += 1
             began = time.perf_counter()
@@ -484,6 +490,9 @@ class Problem:
                 exhausted = [False] * mcount
             for c in turn:
                 while len(m.held[c]) < demand[c] and not exhausted[c]:
+                    if max_work and m.work > max_work:
+                        stopped = True
+                        break
                     if not m.match_one(c):
                         exhausted[c] = True
             middle = time.perf_counter()
@@ -497,7 +506,7 @@ class Problem:
             saw, moved, units = m.pairs, m.rewired, m.augmentations
             if best is None or len(uncovered) < best[0]:
                 best = (len(uncovered), picks)
-            if not uncovered or (max_rounds and it >= max_rounds):
+            if not uncovered or stopped or (max_rounds and it >= max_rounds):
                 break
             grow = [c for c in (uncovered if growth == "selective" else range(mcount)) if not exhausted[c] and m.streams[c].get(demand[c]) is not None]
             if not any(c in uncovered for c in grow):
@@ -510,12 +519,12 @@ class Problem:
         fill = fill_to_k(self.net, self.cust_node, self.fac_node, m.streams, [f for f, _ in picks], self.k, fill_rule, demand)
         chosen += [(f, 0, "fill") for f in fill]
         chosen, rows, gap = self.finish(chosen, repair_rule, final=final, seed=seed)
-        facts = {"rounds": it, "pairs": m.pairs, "all_pairs": mcount * len(self.fac), "searches": m.searches, "augmentations": m.augmentations, "rewired": m.rewired, "uncovered": len(uncovered), "matching_gap": m.certificate() if matcher == "exact" and pruning != "global" else 0, "final_gap": gap}
+        facts = {"rounds": it, "pairs": m.pairs, "all_pairs": mcount * len(self.fac), "searches": m.searches, "augmentations": m.augmentations, "rewired": m.rewired, "uncovered": len(uncovered), "stopped": int(stopped), "matching_gap": m.certificate() if matcher == "exact" and pruning != "global" else 0, "final_gap": gap}
         return chosen, rows, trace, facts
 
-    def greedy_fill(self, seed=7, incremental=False, max_rounds=None, final="greedy"):
+    def greedy_fill(self, seed=7, incremental=False, max_rounds=None, final="greedy", max_work=None):
         """The main loop without rewiring: matches rebuilt every round (or only added to), assignment by turns."""
-        return self.grow_and_cover(matcher="greedy", seed=seed, incremental=incremental, max_rounds=max_rounds, final=final)
+        return self.grow_and_cover(matcher="greedy", seed=seed, incremental=incremental, max_rounds=max_rounds, final=final, max_work=max_work)
 
     def distance_matrix(self) -> np.ndarray:
         """Customers by candidates; -1: out of reach."""
@@ -577,7 +586,7 @@ class Problem:
             return best
         need = len(self.cust_node)
         try:
-            picks, rows, _, _ = self.grow_and_cover()
+            picks, rows, _, _ = self.grow_and_cover(max_work=100_000)
             best = ([f for f, _, _ in picks], rows, sum(r[2] for r in rows))
         except Infeasible:
             pass

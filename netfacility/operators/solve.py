@@ -1,4 +1,4 @@
-"""Instances and whole-instance solving: each instance is one group of one grouped-map stage.
+"""Instances and whole-instance solving: each run is one partition of one Arrow map stage.
 
 Instances of a sweep run side by side; an instance's relations travel as one tagged relation.  The planner keeps this tier for
 instances whose arcs fit a task (see plans.planner); larger ones use the distributed operators.
@@ -10,6 +10,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -115,12 +116,20 @@ def run_one(table: pa.Table, method: str, k: int, options: dict, name: str) -> p
     return _out(name, rows)
 
 
+def _slots(spark, n: int) -> list[int]:
+    """n numbers that hash partitioning deals to n different partitions, so that every run has a task of its own."""
+    ids = spark.range(20 * n + 100).groupBy(F.pmod(F.hash("id"), F.lit(n)).alias("to")).agg(F.min("id").alias("id"))
+    found = [r["id"] for r in ids.collect()]
+    return found + list(range(n - len(found)))  # a partition that no number meets leaves two runs together
+
+
 def solve_many(runs: dict[str, Run]) -> Result:
     """Solve several instances, each in a task of its own."""
     for r in runs.values():
         if r.method not in METHODS:
             raise ValueError(f"unknown method {r.method}")
-    spec, plain, rows = {}, {}, None
+    spec, rows = {}, None
+    slots = _slots(next(iter(runs.values())).instance.edges.sparkSession, len(runs)) if runs else []
     for name, r in runs.items():
         inst, method, options = r.instance, r.method, dict(r.options)
         if method == "curve_buckets":
@@ -130,16 +139,18 @@ def solve_many(runs: dict[str, Run]) -> Result:
             picks = curve_picks(inst, nodes, **options)
             inst = Instance(inst.edges, inst.customers, inst.facilities.join(picks.select("fac"), "fac", "left_semi"), inst.k)
             method, options = "assign", {"raise": options.get("raise", True)}
-        plain[name] = inst
         spec[name] = (method, int(inst.k), options)
-        tagged = inst.tagged(name)
+        tagged = inst.tagged(name).withColumn("slot", F.lit(slots[len(spec) - 1]).cast("long"))
         rows = tagged if rows is None else rows.unionByName(tagged)
 
-    def kernel(table: pa.Table) -> pa.Table:
-        name = table["inst"][0].as_py()
-        return run_one(table, *spec[name], name)
+    def kernel(batches):
+        held = [pa.Table.from_batches([b]) for b in batches if b.num_rows]
+        if held:
+            table = pa.concat_tables(held)
+            for name in pc.unique(table["inst"]).to_pylist():
+                yield from run_one(table.filter(pc.equal(table["inst"], name)).combine_chunks(), *spec[name], name).to_batches()
 
-    out = rows.repartition(max(1, len(runs)), "inst").groupBy("inst").applyInArrow(kernel, OUT_DDL)
+    out = rows.repartition(len(runs), "slot").drop("slot").mapInArrow(kernel, OUT_DDL)
     return Result(out.persist())
 
 

@@ -168,8 +168,12 @@ ALL_METHODS = ("grow_and_cover", "greedy_fill", "curve_buckets")
 WITH_EXACT = (*ALL_METHODS, "exact")
 
 
+#: Places that the matching searches of one run may settle (less than a minute); a run that ends there says so in `stopped`.
+MAX_WORK = 400_000
+
+
 def runs_for(name: str, inst: Instance, nodes: DataFrame, methods=ALL_METHODS, **options) -> dict[str, Run]:
-    rounds = {"max_rounds": options.pop("max_rounds", None)}
+    rounds = {"max_rounds": options.pop("max_rounds", None), "max_work": options.pop("max_work", MAX_WORK)}
     skipped = {"skipped": options.pop("skipped")} if "skipped" in options else {}
     extra = {"curve_buckets": {"nodes": nodes}, "exact": {"time_limit": 20.0}, "grow_and_cover": rounds, "greedy_fill": rounds, "average_first": rounds}
     return {f"{name}|{m}": Run(inst, m, {"raise": False, **skipped, **extra.get(m, {}), **options.get(m, {})}) for m in methods}
@@ -264,7 +268,7 @@ WORKLOADS = tuple(f"W{i}" for i in range(1, 21))
 
 
 def quality_table(spark: SparkSession, sf_dir: str, name: str, methods: tuple[str, ...] | None = None, max_rounds: int | None = None) -> DataFrame:
-    """workload, parameter, method, objective, assigned, rounds, failed, seconds: one row a run."""
+    """One row a run: workload, parameter, method, objective, gaps to the main method and the curve baseline, counters, seconds, failure."""
     from netfacility.operators.solve import solve_many
 
     runs = workload(spark, sf_dir, name, methods, max_rounds)
@@ -272,11 +276,16 @@ def quality_table(spark: SparkSession, sf_dir: str, name: str, methods: tuple[st
     skipped = spark.createDataFrame([(x, r.options["skipped"]) for x, r in runs.items() if "skipped" in r.options], "inst string, reason string")
     failed = result.failed.unionByName(skipped)
     names = spark.createDataFrame([(x,) for x in runs], "inst string")
-    fact = result.facts.groupBy("inst").pivot("fact", ["rounds", "pairs", "all_pairs", "final_gap", "micros"]).agg(F.max("value"))
+    fact = result.facts.groupBy("inst").pivot("fact", ["rounds", "pairs", "all_pairs", "final_gap", "stopped", "micros"]).agg(F.max("value"))
     table = names.join(result.objective(), "inst", "left").join(fact, "inst", "left").join(failed, "inst", "left")
+    # how far each objective lies above the main method's and the curve baseline's in the same setting (share; below 0: better)
+    point = Window.partitionBy(F.split_part("inst", F.lit("|"), F.lit(1)))
+    method = F.split_part("inst", F.lit("|"), F.lit(2))
+    for column, base in (("over_main", "grow_and_cover"), ("over_curve", "curve_buckets")):
+        table = table.withColumn(column, F.round(F.col("objective") / F.max(F.when(method == base, F.col("objective"))).over(point) - 1, 6))
     return table.select(
         F.split_part("inst", F.lit(":"), F.lit(1)).alias("workload"),
         F.split_part(F.split_part("inst", F.lit(":"), F.lit(2)), F.lit("|"), F.lit(1)).alias("parameter"),
         F.split_part("inst", F.lit("|"), F.lit(2)).alias("method"),
-        "objective", "assigned", "rounds", "pairs", "all_pairs", "final_gap", (F.col("micros") / 1e6).alias("seconds"), F.col("reason").alias("failed"),
+        "objective", "assigned", "over_main", "over_curve", "rounds", "pairs", "all_pairs", "final_gap", "stopped", (F.col("micros") / 1e6).alias("seconds"), F.col("reason").alias("failed"),
     )
