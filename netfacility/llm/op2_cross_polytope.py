@@ -12,7 +12,7 @@ bucket as a row.  A bucket sends out per-vector link counts and a spanning fores
 of tiles is compared, which bounds a task.  Equal vectors are collapsed first and counted by multiplicity.
 
 Edge cases: vectors that are null, zero, or hold null or non-finite components link with nothing, and
-vectors only meet vectors of their own length; rows that repeat a vec_id are one vector; extra columns are ignored; an empty table gives an empty result; a null vec_id is returned with no links.
+vectors only meet vectors of their own length; rows that repeat a vec_id are one node (different vectors under it are all its own, so links add up) and give equal rows; extra columns are ignored; an empty table gives an empty result; a null vec_id is returned with no links.
 """
 
 from __future__ import annotations
@@ -187,8 +187,9 @@ def link_vectors(vectors: DataFrame, cosine: float = COSINE, tables: int = 10, p
     sound = F.forall("v", lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < inf)) & F.exists("v", lambda c: c != 0)
     good = rows.where(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & sound)
     good = good.withColumn("v", F.transform("v", lambda c: c + F.lit(0.0)))  # -0.0 as 0.0, so that equal vectors group
-    kinds = good.groupBy("v").agg(F.min("vec_id").alias("rep"), F.countDistinct("vec_id").alias("n_same"))
-    kinds = materialize(kinds.select("rep", "n_same", F.col("v").alias("vector"), F.size("v").alias("dim")), "op2-kinds")
+    kinds = good.groupBy("v").agg(F.min("vec_id").alias("low"), F.countDistinct("vec_id").alias("n_same"))
+    # distinct vectors get names of their own: an id may stand for several
+    kinds = materialize(kinds.select(F.monotonically_increasing_id().alias("rep"), "low", "n_same", F.col("v").alias("vector"), F.size("v").alias("dim")), "op2-kinds")
     n = max(kinds.count(), 2)
     width = next_pow2(int(kinds.agg(F.coalesce(F.max("dim"), F.lit(2))).first()[0]))
     depth = 1  # deep enough that a bucket holds less than half an unrelated row
@@ -199,7 +200,8 @@ def link_vectors(vectors: DataFrame, cosine: float = COSINE, tables: int = 10, p
     entries = index.where("slot is not null").select("rep", "slot")
     vectors_of = index.where("slot is null").select("rep", "vector", "slots").join(kinds.select("rep", "n_same"), "rep")
     busy = entries.groupBy("slot").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
-    tasks = max(1, n // 2000)
+    copies = int(busy.agg(F.coalesce(F.sum(F.col("m") * F.ceil(F.col("m") / tile)), F.lit(0))).first()[0])
+    tasks = max(1, n // 2000, copies // 20_000)  # a bucket of m rows is sent ceil(m / tile) times
     placed = entries.join(busy.select("slot", F.ceil(F.col("m") / tile).cast("int").alias("tiles")), "slot").join(vectors_of, "rep")
     own = F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int")
     placed = placed.withColumn("own", own).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
@@ -209,11 +211,16 @@ def link_vectors(vectors: DataFrame, cosine: float = COSINE, tables: int = 10, p
     found = placed.select("task", "slot", "own", "tile", "other", "rep", "n_same", "vector", "slots").groupBy("task").applyInArrow(_compare(cosine), PART_DDL)
     found = materialize(found, "op2-found")
     links = found.where("kind = 0").groupBy("a").agg(F.sum("n").alias("n"))
-    groups = components(found.where("kind = 1").select("a", "b"), "op2-groups")
-    per_rep = kinds.select("rep", "n_same").join(links, F.col("rep") == F.col("a"), "left").join(groups, F.col("rep") == F.col("id"), "left")
-    per_rep = per_rep.select("rep", (F.coalesce("n", F.lit(0)) + F.col("n_same") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
     who = good.join(kinds.select(F.col("vector").alias("v"), "rep"), "v").select("vec_id", "rep").distinct()
-    known = who.join(per_rep, "rep").select(F.col("vec_id").alias("known"), "n_links", "component_id")
+    # vectors under one id are one node: its links add up, and every component it is in has one name
+    joint = who.groupBy("vec_id").agg(F.min("rep").alias("b"), F.count(F.lit(1)).alias("n_vectors")).where("n_vectors > 1")
+    several = who.join(joint.select("vec_id", "b"), "vec_id").select(F.col("rep").alias("a"), "b")
+    groups = components(found.where("kind = 1").select("a", "b").union(several), "op2-groups")
+    per_rep = kinds.select("rep", "low", "n_same").join(links, F.col("rep") == F.col("a"), "left").join(groups, F.col("rep") == F.col("id"), "left")
+    per_rep = per_rep.select("rep", "low", (F.coalesce("n", F.lit(0)) + F.col("n_same") - 1).alias("n_links"), F.coalesce("component", "rep").alias("group"))
+    lowest = per_rep.groupBy("group").agg(F.min("low").alias("component_id"))
+    known = who.join(per_rep.drop("low").join(lowest, "group"), "rep")
+    known = known.groupBy(F.col("vec_id").alias("known")).agg(F.sum("n_links").alias("n_links"), F.min("component_id").alias("component_id"))
     out = rows.select("vec_id").join(known, F.col("vec_id") == F.col("known"), "left")
     least = F.coalesce("component_id", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), least.alias("component_id"), (F.col("vec_id") == least).alias("kept"))

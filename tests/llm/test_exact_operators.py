@@ -355,3 +355,68 @@ def test_rotation_reads_back(spark):
     assert [ann["dialogue"][m["start"] : m["end"]] for m in ann["masks"]] == ["hi<|end|>"]
     assert len(got[1, "unknown"]["masks"]) == 2
     assert rotate_perspectives(df.where("false")).count() == 0
+
+
+def test_vectors_repeated_ids_and_empty_tables(spark):
+    rows = [(1, [1.0, 0.0], 5), (1, [0.0, 1.0], 5), (2, [1.0, 0.01], 5), (2, [0.0, 1.0], 5), (3, [-1.0, -1.0], 5)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, n_links int")
+    got = sorted(tuple(r) for r in link_vectors(df).collect())
+    assert got == [(1, 2, 1, True)] * 2 + [(2, 2, 1, False)] * 2 + [(3, 0, 3, True)]
+    assert link_vectors(df.where("false")).count() == 0
+
+
+def test_secrets_many_spans_and_a_long_run(spark):
+    """Positions, base spans and masks stay linear: neither of these ended before."""
+    many = " ".join(hashlib.md5(str(i).encode()).hexdigest()[:16] for i in range(20_000))
+    run = "".join(hashlib.sha512(str(i).encode()).hexdigest().upper() for i in range(2_000))
+    df = spark.createDataFrame([(1, many), (2, run)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in find_secrets(df).collect()}
+    found, digest = brute_secrets(many)
+    assert got[1]["n_hex"] == len(found) == 20_000 and got[1]["base_sha256"] == digest
+    assert got[2]["n_hex"] == len(brute_secrets(run)[0])
+    assert {r["doc_id"]: r["text"] for r in mask_secrets(df).collect()}[1] == " ".join(["[SECRET]"] * 20_000)
+
+
+def test_pieces_of_long_words_without_spaces():
+    import sentencepiece
+    import time
+
+    from netfacility.llm.op10_pieces import load_model
+
+    rng = np.random.default_rng(5)
+    sp, model = sentencepiece.SentencePieceProcessor(model_file=SP), load_model(SP)
+    syllables = ["the", "ing", "tion", "an", "er", "qu", "zz", "é", "x9", "中", "on"]
+    words = ["▁" + "".join(syllables[i] for i in rng.integers(0, len(syllables), n)) for n in (10, 600, 900, 40_000)]
+    words += ["▁" + "".join(chr(97 + i) for i in rng.integers(0, 26, 5_000)), "▁" + "ab" * 30_000]
+    began = time.process_time()
+    got = model.encode_words(words)
+    assert time.process_time() - began < 60
+    assert got == [sp.encode(w[1:]) for w in words]
+
+
+def test_simple8b_equal_ids_go_by_text(spark, tmp_path):
+    rows = [(1, "b c"), (1, "a b c"), (0, "it's we'll 12ab\n\nx\ny (a).b <|endoftext|> z"), (1, None), (1, "a b c")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    one = read_corpus(write_corpus(df, HF, str(tmp_path / "corpus"), block_ids=3)).orderBy("start").collect()
+    two = read_corpus(write_corpus(df.orderBy("text").repartition(3), HF, block_ids=1000)).orderBy("start").collect()
+    assert [tuple(r) for r in one] == [tuple(r) for r in two] and len(one) == 5
+    assert spark.read.parquet(str(tmp_path / "corpus")).count() > 1
+
+
+def test_jaccard_buckets_ignore_shared_passages(spark, monkeypatch):
+    """Documents that share a passage, but not enough of it, make no candidates."""
+    rng = np.random.default_rng(11)
+    passage = " ".join(f"p{i}" for i in range(40))
+    own = lambda n: " ".join(f"w{i}" for i in rng.integers(0, 100_000, n))
+    rows = [(i, f"{own(60)} {passage} {own(60)}") for i in range(400)] + [(500, "same text " * 5 + passage), (501, "same text " * 5 + passage + " end")]
+    sizes = {}
+    real = op7_parity_join.components
+
+    def counted(links, name):
+        out = real(links, name)
+        sizes[name] = out.count()
+        return out
+
+    monkeypatch.setattr(op7_parity_join, "components", counted)
+    got = {r["doc_id"]: r["component_id"] for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), 5, 80).collect()}
+    assert got == {i: 500 if i == 501 else i for i in got} and sizes["op7-candidates"] <= 20

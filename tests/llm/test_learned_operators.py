@@ -138,3 +138,14 @@ def test_leaks_odd_rows(spark, odd, none):
     assert got == [(6, 1), (6, 1), (7, 1), (8, -1)]
     assert drop_leaks(odd, items).count() == 8 and drop_leaks(odd, items).columns == odd.columns
     assert find_leaks(none, items).count() == 0 and find_leaks(odd, items.where("false")).count() == 0
+
+
+def test_segments_are_found_in_linear_time():
+    import time
+
+    from netfacility.llm.op1_toxic_segments import ToxicModel
+
+    values = np.tile([1.0, -1.5], 100_000)  # falling sums: every run begins lower than all before it
+    began = time.process_time()
+    assert len(ToxicModel.segments(values)) == 100_000
+    assert time.process_time() - began < 5
