@@ -684,3 +684,6 @@ def asof_facility_for_order_whole(spark, sf_dir):
 @query()
 def interval_open_hours_whole(spark, sf_dir):
     return _open_hours(load(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_quantity"]), load(spark, sf_dir, "part", ["p_partkey", "p_size"]))
+
+
+from netfacility.plans import report_queries  # noqa: E402, F401  (adds its queries here)
