@@ -3,8 +3,8 @@
 For every participant (distinct role) of a conversation the whole dialogue is rendered with that participant as the assistant and everyone else
 as named users.  Each message is one row: its header and text, its place in the rendered dialogue in code points, and
 the span that training counts (the perspective's own words and the end mark after them).  The messages of a rendering on end are the
-rendering; no conversation is gathered into one row, so one that holds a third of all messages
-is ordinary input: its running lengths are a spilling window over rows of a few numbers.
+rendering; no conversation is gathered into one row or one task: running lengths are summed within parts of PART_TURNS turn
+numbers, and what lies before a part comes from one row a part.
 
 Edge cases: a null role is the participant named `unknown`, a null text is empty; equal turns are put in order of role and text; a null
 conv_id is a conversation of its own; repeated rows are repeated messages; `system` is rendered as system for every perspective and has
@@ -20,7 +20,10 @@ from pyspark.sql import functions as F
 START, END = "<|start|>", "<|end|>\n"  # fixed values of the format
 
 
-def rotate_perspectives(turns: DataFrame) -> DataFrame:
+PART_TURNS = 1024
+
+
+def rotate_perspectives(turns: DataFrame, part_turns: int = PART_TURNS) -> DataFrame:
     """conv_id, perspective, seq, turn, speaker, chat_role, rendered, start, end, mask_start, mask_end (null: nothing to learn)."""
     t = turns.select(
         "conv_id",
@@ -35,9 +38,17 @@ def rotate_perspectives(turns: DataFrame) -> DataFrame:
     name = F.when(role == "user", F.concat(F.lit(" name="), F.col("speaker"))).otherwise(F.lit(""))
     head = F.concat(F.lit(START), role, name, F.lit("\n"))
     each = each.withColumn("chat_role", role).withColumn("_head", F.length(head)).withColumn("rendered", F.concat(head, F.col("text"), F.lit(END)))
-    order = Window.partitionBy("conv_id", "perspective").orderBy(F.col("turn").asc_nulls_first(), "speaker", "text")
+    each = each.withColumn("_part", F.floor(F.col("turn") / part_turns)).withColumn("_conv", F.struct("conv_id"))  # a struct is never null: null ids meet
+    keys = ["_conv", "perspective", "_part"]
+    parts = each.groupBy(*keys).agg(F.sum(F.length("rendered").cast("long")).alias("_size"), F.count(F.lit(1)).alias("_rows"))
+    before = Window.partitionBy("_conv", "perspective").orderBy(F.col("_part").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)
+    parts = parts.select(*(F.col(k).alias(f"p{k}") for k in keys), *(F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}_before") for c in ("_size", "_rows")))
+    order = Window.partitionBy(*keys).orderBy(F.col("turn").asc_nulls_first(), "speaker", "text")
     end = F.sum(F.length("rendered").cast("long")).over(order.rowsBetween(Window.unboundedPreceding, 0))
     each = each.withColumn("seq", F.row_number().over(order).cast("long")).withColumn("end", end)
+    met = [each["_conv"] == parts["p_conv"], each["perspective"] == parts["pperspective"], each["_part"].eqNullSafe(parts["p_part"])]
+    each = each.join(parts, met[0] & met[1] & met[2])
+    each = each.withColumn("seq", F.col("seq") + F.col("_rows_before")).withColumn("end", F.col("end") + F.col("_size_before"))
     each = each.withColumn("start", F.col("end") - F.length("rendered"))
     learn = F.col("chat_role") == "assistant"
     return each.select(
