@@ -8,11 +8,12 @@ estimate is its share of that mixture.  Texts are lower-cased (A-Z), preceded by
 UTF-8 text holds, so that the probabilities of all texts sum to one.
 
 How it runs.  Blocks of whole documents each send their distinct (context, byte) strings with training counts
-and their distinct words with training counts, once each.  Strings go to the shard of the last context byte, so a shard holds
-whole subtrees of depth one; words go to shards by hash.  Shards add up and answer every block with
-the log-probability (or count) of what it asked for, aligned with its own sorted list.  Only the root's table
-(255 nodes under at most 256 bytes) and the totals N and V pass through the driver.  What is
-gathered grows with the distinct strings and words of the input; no model is broadcast.
+and their distinct words with training counts, once each.  A string goes to a shard by its last two context bytes, so a shard
+holds whole subtrees of depth two; words go to shards by hash.  Shards add up, pass their counts and mixtures upward to the
+contexts of one byte, and answer every block with the log-probability (or count) of what it asked for, aligned with its own
+list.  Only the table above the shards (255 nodes of at most 257 contexts) and the totals N and V pass through the driver.  What is
+gathered grows with the distinct strings and words of the input; no model is broadcast.  The number of shards grows with the
+square root of the number of blocks, since distinct strings grow more slowly than the text.
 
 Edge cases: null or empty text scores as the empty text (one end token, one end byte); a null doc_id is scored
 as held out and returned as null (crc32 of null is null); repeated rows count repeatedly; extra columns are ignored;
@@ -21,6 +22,7 @@ an empty table gives an empty result; without any training text every estimator
 
 from __future__ import annotations
 
+import math
 import zlib
 
 import numpy as np
@@ -28,15 +30,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netfacility.llm.common import LOWER, U64, blocked, chunks, id_column, ids_of, materialize, next_pow2, text_buffer, text_size, word_hashes, word_spans
+from netfacility.llm.common import LOWER, U64, blocked, chunks, discard, id_column, ids_of, materialize, next_pow2, pack_gaps, text_buffer, text_size, unpack_gaps, word_hashes, word_spans
 
-DEPTH = 3
+DEPTH = 5
+MOST_DEPTH = 6  # a string of depth + 1 bytes is a code below 2^56
 LOG_HALF = np.log(0.5)
 ASK_DDL = "block int, kind int, shard int, keys binary, counts binary"
 ASK = pa.schema([("block", pa.int32()), ("kind", pa.int32()), ("shard", pa.int32()), ("keys", pa.binary()), ("counts", pa.binary())])
 REPLY_DDL = "block int, kind int, shard int, payload binary, total long, distinct long"
 REPLY = pa.schema([("block", pa.int32()), ("kind", pa.int32()), ("shard", pa.int32()), ("payload", pa.binary()), ("total", pa.int64()), ("distinct", pa.int64())])
-ROOT_DDL = "byte int, node int, zeros double, ones double, log_weighted double"
+UPPER_DDL = "context int, node int, zeros double, ones double, below double"
 STRINGS, WORDS = 0, 1
 
 
@@ -64,17 +67,18 @@ def log_kt(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
     return log_gamma(zeros + 0.5) + log_gamma(ones + 0.5) - log_gamma(zeros + ones + 1.0) - np.log(np.pi)
 
 
-def order_of(depth: int) -> list[int]:
-    """The order in which a string's bytes make its code: the last context byte first, so that codes sort by shard."""
-    return [depth - 1, *range(depth - 1), depth]
+def shard_of_pairs(log_shards: int) -> np.ndarray:
+    """The shard of every pair of last context bytes."""
+    spread = np.arange(65536, dtype=U64) * U64(0x9E3779B97F4A7C15)
+    return (spread >> U64(64 - log_shards)).astype(np.uint16) if log_shards else np.zeros(65536, np.uint16)
 
 
-def as_text(codes: np.ndarray, depth: int) -> np.ndarray:
-    """Codes with their bytes in the order of the text."""
-    codes, out = codes.astype(U64), np.zeros(len(codes), U64)
-    for k, j in enumerate(order_of(depth)):
-        out |= ((codes >> U64(8 * (depth - k))) & U64(255)) << U64(8 * (depth - j))
-    return out
+def by_shard(codes: np.ndarray, depth: int, log_shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order that puts sorted codes shard by shard, and where each shard begins (one more at the end)."""
+    top = min(2, depth)
+    shard = shard_of_pairs(log_shards)[(codes >> U64(8 * (depth + 1 - top))).astype(np.int64)]
+    order = np.argsort(shard, kind="stable")
+    return order, np.searchsorted(shard[order], np.arange((1 << log_shards) + 1))
 
 
 class _Block:
@@ -90,48 +94,33 @@ class _Block:
             k = hi - lo
             size = len(part) + k * (depth + 1)
             text = np.zeros(size, np.uint8)
-            owner = np.repeat(np.arange(k), np.diff(o) + depth + 1)
+            owner = np.repeat(np.arange(lo, hi, dtype=np.int32), np.diff(o) + depth + 1)
             text[np.arange(len(part)) + (np.repeat(np.arange(k), np.diff(o)) + 1) * depth + np.repeat(np.arange(k), np.diff(o))] = part
             ends = o[1:] + np.arange(1, k + 1) * (depth + 1) - 1
             text[ends] = 0xFF
-            code = np.zeros(size - depth, np.uint32)
-            for j in order_of(depth):
-                code = (code << np.uint32(8)) | text[j : size - depth + j]
+            code = np.zeros(size - depth, U64)
+            for j in (*range(depth - 1, -1, -1), depth):  # the nearest context byte first, the byte itself last
+                code = (code << U64(8)) | text[j : size - depth + j]
             real = np.ones(size, bool)
             begin = ends - np.diff(o) - depth
             for j in range(depth):
                 real[begin + j] = False
             real = real[depth:]
             grams.append(code[real])
-            owners.append(owner[depth:][real] + lo)
+            owners.append(owner[depth:][real])
             s, e, b = word_spans(part, o)
             words.append(word_hashes(part, s, e))
             word_bounds.append(b[1:] + base)
             base += len(s)
-        self.grams = np.concatenate(grams) if grams else np.zeros(0, np.uint32)
-        self.owners = np.concatenate(owners) if owners else np.zeros(0, np.int64)
+        self.grams = np.concatenate(grams) if grams else np.zeros(0, U64)
+        self.owners = np.concatenate(owners) if owners else np.zeros(0, np.int32)
         self.words = np.concatenate(words) if words else np.zeros(0, U64)
         self.bounds = np.concatenate(word_bounds)
         self.n = n
 
     def strings(self, counted: bool):
         """Distinct strings in ascending order, training counts, and each string's place."""
-        high, low = self.grams >> np.uint32(16), self.grams & np.uint32(65535)
-        rank, wide = [], []
-        for half in (high, low):
-            there = np.zeros(65536, bool)
-            there[half] = True
-            rank.append(np.cumsum(there) - 1)
-            wide.append(int(there.sum()))
-        if wide[0] * wide[1] <= 16_000_000:  # a table of the pairs of halves that can occur
-            cell = (rank[0] * wide[1])[high] + rank[1][low]
-            there = np.zeros(wide[0] * wide[1] + 1, bool)
-            there[cell] = True
-            place = (np.cumsum(there, dtype=np.int32) - 1)[cell]
-            unique = np.zeros(int(there.sum()), np.uint32)
-            unique[place] = self.grams
-        else:
-            unique, place = np.unique(self.grams, return_inverse=True)
+        unique, place = np.unique(self.grams, return_inverse=True)
         counts = np.bincount(place[self.learns[self.owners]], minlength=len(unique)) if counted else None
         return unique, counts, place
 
@@ -147,8 +136,11 @@ def _ask(depth: int, log_shards: int):
         block, rows = table["block"][0].as_py(), []
         b = _Block(table, depth)
         keys, counts, _ = b.strings(True)
-        cut = np.searchsorted(keys >> np.uint32(8 * depth), np.arange(257).astype(np.uint32))
-        rows += [(block, STRINGS, s, keys[cut[s] : cut[s + 1]].tobytes(), counts[cut[s] : cut[s + 1]].astype("<i8").tobytes()) for s in range(256) if cut[s] < cut[s + 1]]
+        order, cut = by_shard(keys, depth, log_shards)
+        keys, counts = keys[order], counts[order]
+        for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+            own = slice(cut[s], cut[s + 1])
+            rows.append((block, STRINGS, s, pack_gaps(keys[own]), pack_gaps(np.cumsum(counts[own]))))
         keys, counts, _, _ = b.word_list(True)
         shard = (keys >> U64(64 - log_shards)).astype(np.int64) if log_shards else np.zeros(len(keys), np.int64)
         cut = np.searchsorted(shard, np.arange((1 << log_shards) + 1))
@@ -158,17 +150,22 @@ def _ask(depth: int, log_shards: int):
     return run
 
 
-def _add_up(table: pa.Table, kind: str, key: str):
-    lists = [np.frombuffer(k, key) for k in table["keys"].to_pylist()]
-    counts = [np.frombuffer(c, kind) for c in table["counts"].to_pylist()]
+def _add_up(lists: list, counts: list):
     unique, inverse = np.unique(np.concatenate(lists), return_inverse=True)
     total = np.bincount(inverse, weights=np.concatenate(counts), minlength=len(unique))
-    return lists, unique, total, inverse
+    return unique, total, inverse
+
+
+def _add_strings(table: pa.Table):
+    lists = [unpack_gaps(k).astype(U64) for k in table["keys"].to_pylist()]
+    counts = [np.diff(unpack_gaps(c), prepend=0) for c in table["counts"].to_pylist()]
+    return lists, *_add_up(lists, counts)
 
 
 def _word_counts(table: pa.Table) -> pa.Table:
     shard = table["shard"][0].as_py()
-    lists, _, total, inverse = _add_up(table, "<i4", "<u8")
+    lists = [np.frombuffer(k, "<u8") for k in table["keys"].to_pylist()]
+    _, total, inverse = _add_up(lists, [np.frombuffer(c, "<i4") for c in table["counts"].to_pylist()])
     answer, at, rows = total[inverse].astype("<i8"), 0, []
     whole, distinct = int(total.sum()), int((total > 0).sum())
     for block, x in zip(table["block"].to_pylist(), lists, strict=True):
@@ -178,59 +175,71 @@ def _word_counts(table: pa.Table) -> pa.Table:
 
 
 class _Subtree:
-    """All contexts that end in one byte, of depth 1 to `depth`: counts and mixtures of every node."""
+    """All contexts of `top` to `depth` bytes of one shard: counts and mixtures by level and bit."""
 
     def __init__(self, strings: np.ndarray, counts: np.ndarray, depth: int):
-        self.depth, self.levels = depth, {}
+        self.depth, self.top, self.levels = depth, min(2, depth), {}
         seen = counts > 0
-        strings, counts = strings[seen], counts[seen]
-        child_key, child_log = None, None
-        for d in range(depth, 0, -1):
-            keys, inverse = np.unique(self._context(strings, d), return_inverse=True)
-            weight = np.bincount(inverse, weights=counts, minlength=len(keys))
-            byte = (keys & U64(255)).astype(np.int64)
-            nodes, bits, tally = [], [], []
+        keys, weight = strings[seen], counts[seen]
+        below = None  # by bit: (context and node, log mixture) of the level further down
+        for d in range(depth, self.top - 1, -1):
+            if d < depth:
+                keys, inverse = np.unique(self._shorter(keys), return_inverse=True)
+                weight = np.bincount(inverse, weights=weight, minlength=len(keys))
+            level, mixed = [], []
             for k in range(8):
-                nodes.append(((keys >> U64(8)) << U64(8)) | (U64(1) << U64(k)) + (byte >> (8 - k)).astype(U64))
-                bits.append((byte >> (7 - k)) & 1)
-                tally.append(weight)
-            node, inverse = np.unique(np.concatenate(nodes), return_inverse=True)
-            bit, tally = np.concatenate(bits), np.concatenate(tally)
-            ones = np.bincount(inverse, weights=tally * bit, minlength=len(node))
-            zeros = np.bincount(inverse, weights=tally * (1 - bit), minlength=len(node))
-            own = log_kt(zeros, ones)
-            if child_key is None:
-                log_w, share = own, np.ones(len(node))
-            else:
-                parent = np.searchsorted(node, child_key)
-                below = np.bincount(parent, weights=child_log, minlength=len(node))
-                log_w = np.logaddexp(LOG_HALF + own, LOG_HALF + below)
-                share = np.exp(LOG_HALF + own - log_w)
-            self.levels[d] = (node, zeros, ones, share)
-            # the parent of (context of d bytes, node) is (its last d - 1 bytes, node)
-            inner = U64((1 << 8 * (d - 1)) - 1)
-            child_key, child_log = (((node >> U64(8)) & inner) << U64(8)) | (node & U64(255)), log_w
-        self.log_w = log_w
+                node, start, bit = self._nodes(keys, k)
+                ones = np.add.reduceat(weight * bit, start) if len(start) else np.zeros(0)
+                zeros = np.add.reduceat(weight * (1 - bit), start) if len(start) else np.zeros(0)
+                log_w, share = log_kt(zeros, ones), np.ones(len(node))
+                if below is not None:
+                    own = LOG_HALF + log_w
+                    parent = np.searchsorted(node, self._shorter(below[k][0]))
+                    log_w = np.logaddexp(own, LOG_HALF + np.bincount(parent, weights=below[k][1], minlength=len(node)))
+                    share = np.exp(own - log_w)
+                level.append((node, zeros, ones, share))
+                mixed.append((node, log_w))
+            self.levels[d], below = level, mixed
+        self.mixed = below
 
     @staticmethod
-    def _context(strings: np.ndarray, d: int) -> np.ndarray:
-        return strings & U64((1 << 8 * (d + 1)) - 1)
-
-    def root_rows(self, byte: int) -> list:
-        node, zeros, ones, _ = self.levels[1]
-        return [(byte, int(k & 255), float(z), float(o), float(w)) for k, z, o, w in zip(node.tolist(), zeros, ones, self.log_w, strict=True)]
+    def _shorter(keys: np.ndarray) -> np.ndarray:
+        """(context, byte or node) with the context's farthest byte left out."""
+        return ((keys >> U64(16)) << U64(8)) | (keys & U64(255))
 
-    def log10_of(self, strings: np.ndarray, root: np.ndarray) -> np.ndarray:
-        """log10 probability of each string's last byte; root: (share, probability of one) by node."""
-        byte = (strings & U64(255)).astype(np.int64)
+    @staticmethod
+    def _nodes(keys: np.ndarray, k: int):
+        """Distinct (context, node) of bit k of sorted keys, where each begins, and every key's bit."""
+        byte = keys & U64(255)
+        at = (keys & ~U64(255)) | ((U64(1) << U64(k)) + (byte >> U64(8 - k)))
+        new = np.ones(len(at), bool)
+        new[1:] = at[1:] != at[:-1]
+        start = np.flatnonzero(new)
+        return at[start], start, ((byte >> U64(7 - k)) & U64(1)).astype(np.float64)
+
+    def upward(self) -> tuple:
+        """Columns (context, node, zeros, ones, below) for the contexts one byte shorter than `top`."""
+        parts = []
+        for (node, zeros, ones, _), (_, log_w) in zip(self.levels[self.top], self.mixed, strict=True):
+            up, inverse = np.unique(self._shorter(node), return_inverse=True)
+            parts.append((up >> U64(8), up & U64(255), *(np.bincount(inverse, weights=x, minlength=len(up)) for x in (zeros, ones, log_w))))
+        return tuple(np.concatenate(c) for c in zip(*parts, strict=True))
+
+    def log10_of(self, strings: np.ndarray, upper: list) -> np.ndarray:
+        """log10 probability of each string's last byte; upper: per level above, nearest first, (share, probability of one) by context and node."""
+        byte = strings & U64(255)
+        near = (strings >> U64(8 * self.depth)).astype(np.int64)
+        keys = {self.depth: strings}
+        for d in range(self.depth - 1, self.top - 1, -1):
+            keys[d] = self._shorter(keys[d + 1])
         out = np.zeros(len(strings))
         for k in range(8):
-            at = (1 << k) + (byte >> (8 - k))
-            bit = (byte >> (7 - k)) & 1
+            at = (U64(1) << U64(k)) + (byte >> U64(8 - k))
+            bit = (byte >> U64(7 - k)) & U64(1)
             one = None
-            for d in range(self.depth, 0, -1):
-                node, zeros, ones, share = self.levels[d]
-                key = ((self._context(strings, d) >> U64(8)) << U64(8)) | at.astype(U64)
+            for d in range(self.depth, self.top - 1, -1):
+                node, zeros, ones, share = self.levels[d][k]
+                key = (keys[d] & ~U64(255)) | at
                 p, w = np.full(len(key), 0.5), np.full(len(key), 0.5 if d < self.depth else 1.0)
                 if len(node):
                     i = np.minimum(np.searchsorted(node, key), len(node) - 1)
@@ -238,27 +247,45 @@ class _Subtree:
                     i = i[hit]
                     p[hit], w[hit] = (ones[i] + 0.5) / (zeros[i] + ones[i] + 1), share[i]
                 one = p if one is None else w * p + (1 - w) * one
-            one = root[at, 0] * root[at, 1] + (1 - root[at, 0]) * one
+            at = at.astype(np.int64)
+            for level in upper:
+                share, p = level[near if len(level) > 1 else 0, at].T
+                one = share * p + (1 - share) * one
             out += np.log10(np.where(bit == 1, one, 1 - one))
         return out
 
 
-def _roots(depth: int):
+def _upward(depth: int):
     def run(table: pa.Table) -> pa.Table:
-        _, unique, total, _ = _add_up(table, "<i8", "<u4")
-        rows = _Subtree(as_text(unique, depth), total, depth).root_rows(table["shard"][0].as_py())
+        _, unique, total, _ = _add_strings(table)
+        cols = _Subtree(unique, total, depth).upward()
         kinds = (pa.int32(), pa.int32(), pa.float64(), pa.float64(), pa.float64())
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
-        return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["byte", "node", "zeros", "ones", "log_weighted"])
+        return pa.table([pa.array(c.astype(k.to_pandas_dtype()), k) for c, k in zip(cols, kinds, strict=True)], names=["context", "node", "zeros", "ones", "below"])
 
     return run
 
 
-def _string_scores(depth: int, root: np.ndarray):
+def upper_levels(rows: list, depth: int) -> list:
+    """Tables [context, node] of (share, probability of one) above the shards, the longest context first; unseen nodes are even."""
+    n = 256 if depth > 1 else 1
+    zeros, ones, below = np.zeros((n, 256)), np.zeros((n, 256)), np.zeros((n, 256))
+    for r in rows:  # 255 nodes of 256 contexts at most
+        zeros[r["context"], r["node"]], ones[r["context"], r["node"]], below[r["context"], r["node"]] = r["z"], r["o"], r["w"]
+    out = []
+    while True:
+        own = LOG_HALF + log_kt(zeros, ones)
+        log_w = np.logaddexp(own, LOG_HALF + below)
+        out.append(np.stack([np.exp(own - log_w), (ones + 0.5) / (zeros + ones + 1)], 2))
+        if len(zeros) == 1:
+            return out
+        zeros, ones, below = (x.sum(0, keepdims=True) for x in (zeros, ones, np.where(zeros + ones > 0, log_w, 0)))
+
+
+def _string_scores(depth: int, upper: list):
     def run(table: pa.Table) -> pa.Table:
         shard = table["shard"][0].as_py()
-        lists, unique, total, inverse = _add_up(table, "<i8", "<u4")
-        answer, at, rows = _Subtree(as_text(unique, depth), total, depth).log10_of(as_text(unique, depth), root)[inverse], 0, []
+        lists, unique, total, inverse = _add_strings(table)
+        answer, at, rows = _Subtree(unique, total, depth).log10_of(unique, upper)[inverse], 0, []
         for block, x in zip(table["block"].to_pylist(), lists, strict=True):
             rows.append((block, STRINGS, shard, answer[at : at + len(x)].tobytes(), 0, 0))
             at += len(x)
@@ -270,15 +297,17 @@ def _string_scores(depth: int, root: np.ndarray):
 OUT_DDL = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
-def _score(depth: int, n_train: int, v_train: int):
+def _score(depth: int, log_shards: int, n_train: int, v_train: int):
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         b = _Block(left, depth)
         got: dict = {STRINGS: {}, WORDS: {}}
         for kind, shard, payload in zip(right["kind"].to_pylist(), right["shard"].to_pylist(), right["payload"].to_pylist(), strict=True):
             got[kind][shard] = payload
         flat = lambda kind, t: np.concatenate([np.frombuffer(p, t) for _, p in sorted(got[kind].items())]) if got[kind] else np.zeros(0, t)
-        _, _, place = b.strings(False)
-        score = np.bincount(b.owners, weights=flat(STRINGS, "<f8")[place], minlength=b.n)
+        keys, _, place = b.strings(False)
+        value = np.empty(len(keys))
+        value[by_shard(keys, depth, log_shards)[0]] = flat(STRINGS, "<f8")
+        score = np.bincount(b.owners, weights=value[place], minlength=b.n)
         _, _, place, text = b.word_list(False)
         count = flat(WORDS, "<i8")[place]
         n_train_docs = n_train[1]
@@ -307,24 +336,22 @@ def _score(depth: int, n_train: int, v_train: int):
 
 def score_texts(docs: DataFrame, depth: int = DEPTH, block_bytes: int = 4_000_000) -> DataFrame:
     """Scores of every document; the model learns from those whose crc32(doc_id as text) mod 7 is not 2."""
-    if not 1 <= depth <= 3:
-        raise ValueError("depth is 1 to 3: a string of depth + 1 bytes is a 32-bit code")
+    if not 1 <= depth <= MOST_DEPTH:
+        raise ValueError(f"depth is 1 to {MOST_DEPTH}")
     _, size = text_size(docs)
     n_blocks = max(1, -(-size // block_bytes))
-    log_shards = min(16, next_pow2(n_blocks).bit_length() - 1)
+    log_shards = min(16, next_pow2(math.isqrt(64 * n_blocks)).bit_length() - 1)
     base = blocked(docs, n_blocks)
     learned = docs.where(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(7)) != 2).count()
     asks = materialize(base.groupBy("block").applyInArrow(_ask(depth, log_shards), ASK_DDL), "op8-asks")
     strings = asks.where(F.col("kind") == STRINGS)
-    rows = strings.groupBy("shard").applyInArrow(_roots(depth), ROOT_DDL).groupBy("node").agg(F.sum("zeros").alias("z"), F.sum("ones").alias("o"), F.sum("log_weighted").alias("w")).collect()
-    root = np.tile([0.5, 0.5], (256, 1))
-    for r in rows:  # 255 rows at most
-        own = float(log_kt(np.array([r["z"]]), np.array([r["o"]]))[0])
-        root[r["node"]] = np.exp(LOG_HALF + own - np.logaddexp(LOG_HALF + own, LOG_HALF + r["w"])), (r["o"] + 0.5) / (r["z"] + r["o"] + 1)
-    replies = strings.groupBy("shard").applyInArrow(_string_scores(depth, root), REPLY_DDL)
+    upper = strings.groupBy("shard").applyInArrow(_upward(depth), UPPER_DDL)
+    upper = materialize(upper.groupBy("context", "node").agg(F.sum("zeros").alias("z"), F.sum("ones").alias("o"), F.sum("below").alias("w")), "op8-upper")
+    replies = strings.groupBy("shard").applyInArrow(_string_scores(depth, upper_levels(upper.collect(), depth)), REPLY_DDL)
     replies = materialize(replies.union(asks.where(F.col("kind") == WORDS).groupBy("shard").applyInArrow(_word_counts, REPLY_DDL)), "op8-replies")
+    discard(asks, upper)
     totals = replies.where(F.col("kind") == WORDS).groupBy("shard").agg(F.max("total").alias("n"), F.max("distinct").alias("v")).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).first()
-    return base.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(_score(depth, (int(totals[0]), learned), int(totals[1])), OUT_DDL)
+    return base.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(_score(depth, log_shards, (int(totals[0]), learned), int(totals[1])), OUT_DDL)
 
 
 def op8_tree_weighting(spark, sf_dir: str) -> DataFrame:

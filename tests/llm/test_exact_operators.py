@@ -332,7 +332,7 @@ def brute_tree(texts, learns, depth):
     return out
 
 
-@pytest.mark.parametrize("depth", [1, 2, 3])
+@pytest.mark.parametrize("depth", [1, 2, 3, 5, 6])
 def test_tree_weighting_equals_its_definition(spark, depth):
     rows = [(i, t) for i, t in enumerate(["banana bandana", "", "The cat sat", "the cat sat on the mat", "ananas", "zebra é", "cat cat cat cat", "mat", "on", "sat"])]
     learns = [zlib.crc32(str(i).encode()) % 7 != 2 for i, _ in rows]
@@ -345,6 +345,18 @@ def test_rotation_equals_sql(spark, con):
     same(rotate_perspectives(spark.read.parquet(f"{SF}/conversations.parquet")), con, op9_rotation.OP9_SQL)
 
 
+def test_rotation_parts_do_not_change_rows(spark):
+    """A long conversation, null ids and turns, equal turns: whatever the size of a part, the same rows."""
+    rows = [(c, t, f"r{(t or 0) % 3}", f"text {t} {k}") for c in (1, None) for t in (*range(50), None) for k in range(1 + (t == 7))]
+    turns = spark.createDataFrame(rows, "conv_id long, turn int, role string, text string")
+    whole, parts = ([tuple(r) for r in rotate_perspectives(turns, n).collect()] for n in (10_000, 4))
+    key = lambda r: tuple((x is not None, x) for x in r[:3])
+    assert sorted(whole, key=key) == sorted(parts, key=key) and len(whole) == 3 * len(rows)
+    for conv in (1, None):
+        mine = sorted((r for r in parts if r[0] == conv and r[1] == "r1"), key=lambda r: r[2])
+        assert [r[2] for r in mine] == list(range(1, 53)) and all(a[8] == b[7] for a, b in zip(mine, mine[1:], strict=False))
+
+
 def test_rotation_reads_back(spark):
     turns = [(1, 0, "system", "rules"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, None, "who"), (1, 3, None, "who"), (None, 0, "ann", "alone"), (2, 0, "system", "only")]
     df = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
