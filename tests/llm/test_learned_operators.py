@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from netfacility.llm.op1_toxic_segments import ToxicModel, fit, reject_toxic, score_toxicity
-from netfacility.llm.op6_spaced_seeds import MASKS, SeedIndex, drop_leaks, find_leaks
+from netfacility.llm.op6_spaced_seeds import MASKS, drop_leaks, find_leaks
 
 SF = "/root/testdata/sf0.1"
 
@@ -79,32 +79,37 @@ def test_leaks_with_substitutions(spark, every):
             own[50:50] = piece
             want.add((d, d % 30))
         docs.append((d, " ".join(own).upper() if d % 2 else ", ".join(own)))
-    got = find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), slice_bytes=2000)
+    got = find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
     assert {(r["doc_id"], r["item_id"]) for r in got.collect()} == want
 
 
 def test_leaks_only_verified(spark):
-    index = SeedIndex([1], ["a b c d e f g h i j k l m n o p q r s t"])
-    from netfacility.llm.common import LOWER, text_buffer, word_hashes, word_spans
-    from netfacility.llm.op6_spaced_seeds import NOT_WORD
-    import pyarrow as pa
-
-    buf, off = text_buffer(pa.array(["a b c d e f g h x x x x x x x", "A, b; c d e f g h i j k l m n o p q r s t"]))
-    s, e, b = word_spans(buf, off, NOT_WORD)
-    assert [x[:4] for x in index.leaks(word_hashes(LOWER[buf], s, e), b)] == [(1, 0, 20, 20)]
+    got = leak_counts(spark, ["a b c d e f g h i j k l m n o p q r s t"], ["a b c d e f g h x x x x x x x", "A, B; c d e f g h i j k l m n o p q r s t"])
+    assert got == {(1, 0): (20, 20)}
     assert all(m[0] == m[-1] == "1" for m in MASKS)
 
 
-def leak_counts(pairs):
-    """{(text, item): matches} that SeedIndex finds of one item a text."""
-    from netfacility.llm.common import LOWER, text_buffer, word_hashes, word_spans
-    from netfacility.llm.op6_spaced_seeds import NOT_WORD
-    import pyarrow as pa
+def leak_counts(spark, items, texts):
+    """{(text, item): (words, matches)} that find_leaks reports."""
+    docs, bench = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    return {(r["doc_id"], r["item_id"]): (r["n_words"], r["n_match"]) for r in find_leaks(docs, bench).collect()}
 
-    index = SeedIndex(list(range(len(pairs))), [" ".join(item) for item, _ in pairs])
-    buf, off = text_buffer(pa.array([" ".join(text) for _, text in pairs]))
-    s, e, b = word_spans(buf, off, NOT_WORD)
-    return {x[:2]: x[3] for x in index.leaks(word_hashes(LOWER[buf], s, e), b)}
+
+def test_leaks_across_segments_and_copies(spark):
+    """Items longer than a segment, one of them twice, in repeated texts of several segments, with every ninth word changed."""
+    rng = random.Random(11)
+    items = [[f"w{k}x{j}" for j in range(n)] for k, n in enumerate((20, 700, 1500))]
+    items.append(items[1])
+    texts = []
+    for k, at in ((0, 505), (1, 0), (1, 400), (2, 1023), (2, 1024)):
+        copy = ["changed" if j % 9 == 4 else w for j, w in enumerate(items[k])]
+        texts += [[f"f{rng.random()}" for _ in range(at)] + copy + ["end"] * rng.randint(0, 600)] * 2
+    got = leak_counts(spark, [" ".join(i) for i in items], [" ".join(t) for t in texts])
+    want = [(t, i) for t in range(10) for i in ((0,), (1, 3), (1, 3), (2,), (2,))[t // 2]]
+    assert set(got) == set(want)
+    for (t, i), (size, match) in got.items():
+        changed = sum(j % 9 == 4 for j in range(len(items[i])))
+        assert match == len(items[i]) - changed and match <= size <= len(items[i])
 
 
 def test_leaks_best_run_equals_brute_force():
@@ -119,7 +124,7 @@ def test_leaks_best_run_equals_brute_force():
 
 
 @pytest.mark.parametrize("n", range(8, 21))
-def test_leaks_of_short_items_with_changes(n):
+def test_leaks_of_short_items_with_changes(spark, n):
     """One change anywhere, or two near both ends, of which at least 0.8 of the item is left."""
     changes = [(p,) for p in range(n)] + [(p, n - 1 - q) for p in range(4) for q in range(4) if n >= 15]
     pairs = []
@@ -127,7 +132,7 @@ def test_leaks_of_short_items_with_changes(n):
         item = [f"w{k}x{j}" for j in range(n)]
         copy = ["changed" if j in where else w for j, w in enumerate(item)]
         pairs.append((item, [f"before{k}x{j}" for j in range(9)] + copy + [f"after{k}x{j}" for j in range(9)]))
-    got = leak_counts(pairs)
+    got = {at: match for at, (_, match) in leak_counts(spark, [" ".join(i) for i, _ in pairs], [" ".join(t) for _, t in pairs]).items()}
     assert set(got) == {(k, k) for k in range(len(pairs))}
     assert all(min(16, -(-4 * n // 5)) <= got[k, k] <= n - len(w) for k, w in enumerate(changes))
 
