@@ -45,3 +45,14 @@ def test_every_run_has_a_task_of_its_own(spark):
     per = result.rows.groupBy(F.spark_partition_id()).agg(F.countDistinct("inst").alias("n")).collect()
     assert len(per) == len(runs) and all(r["n"] == 1 for r in per)
     assert result.objective().count() == len(runs)
+
+
+def test_buckets_are_consecutive_with_other_columns(spark):
+    """The counts need fewer columns than the rows, so the ranges were sampled twice, and not alike."""
+    from pyspark.sql import functions as F
+
+    from netfacility.functions.spatial import consecutive_buckets
+
+    rows = spark.range(200_000).select(F.col("id").alias("cust"), (F.col("id") * 7919 % 200_003).alias("hkey"), (F.col("id") % 97).alias("x"))
+    got = consecutive_buckets(rows, "hkey", 20_000).select("hkey", "cust", "x", "bucket").collect()
+    assert [r["bucket"] for r in sorted(got)] == [i // 20_000 for i in range(200_000)]
