@@ -56,3 +56,17 @@ def test_buckets_are_consecutive_with_other_columns(spark):
     rows = spark.range(200_000).select(F.col("id").alias("cust"), (F.col("id") * 7919 % 200_003).alias("hkey"), (F.col("id") % 97).alias("x"))
     got = consecutive_buckets(rows, "hkey", 20_000).select("hkey", "cust", "x", "bucket").collect()
     assert [r["bucket"] for r in sorted(got)] == [i // 20_000 for i in range(200_000)]
+
+
+def test_gaps_over_an_objective_of_nothing(spark, monkeypatch):
+    """Customers on candidates' own nodes cost 0, and so does the main method: no division by it."""
+    from netfacility.operators.solve import Instance
+    from netfacility.plans import workloads
+
+    arcs, c = spark.createDataFrame(grid(4), "src long, dst long, w long"), spark.createDataFrame([(i, i) for i in (0, 5, 10)], "cust long, node long")
+    f = spark.createDataFrame([(i, i, 1) for i in range(16)], "fac long, node long, cap long")
+    inst = Instance(arcs, c, f, 3)
+    monkeypatch.setattr(workloads, "workload", lambda *a: {"T:a|grow_and_cover": Run(inst), "T:a|influence": Run(inst, "influence"), "T:a|random": Run(inst, "random")})
+    rows = {r["method"]: r for r in workloads.quality_table(spark, "", "T").collect()}
+    assert rows["grow_and_cover"]["objective"] == 0 == rows["grow_and_cover"]["over_main"]
+    assert rows["random"]["objective"] > 0 and rows["random"]["over_main"] is None and rows["random"]["over_curve"] is None
