@@ -251,6 +251,14 @@ def test_workloads_hold_all_methods_and_points(spark, monkeypatch):
     assert max(r.instance.customers.count() for r in every.values()) == whole
 
 
+def test_customers_that_nothing_reaches_are_farthest(spark, monkeypatch):
+    nodes = spark.createDataFrame([(1, "customer"), (11, "customer"), (21, "customer"), (2, "supplier")], "node long, kind string")
+    edges = from_rows(spark, both([(1, 2, 5), (2, 21, 7)]), EDGES)
+    monkeypatch.setattr(workloads, "network", lambda *a: (nodes, edges))
+    got = [tuple(r) for r in queries.QUERIES["top_customers_by_distance"](spark, SF).collect()]
+    assert got == [(11, 10**11), (21, 7), (1, 5)]
+
+
 def test_joins_run_over_whole_tables(spark):
     for name, sql in {
         "interval_open_hours_whole": "SELECT l_orderkey, l_linenumber, p_partkey FROM lineitem JOIN part ON l_quantity BETWEEN p_size AND p_size + 3",
