@@ -169,3 +169,43 @@ def test_edge_cases():
         problem(F4_EDGES, [(1, 1), (2, 1)], [(1, 1, 1), (2, 2, 0)], 2).grow_and_cover()
     tight = problem(F4_EDGES, [(1, 0), (2, 5)], [(1, 1, 1), (2, 4, 1)], 2)
     assert sum(r[2] for r in tight.grow_and_cover()[1]) == 8
+
+
+def test_networks_are_held_in_flat_columns():
+    """A list of pairs a node took some 200 bytes an arc, more than a task has for 27 million arcs."""
+    import tracemalloc
+
+    import numpy as np
+
+    src = np.repeat(np.arange(20_000), 12)
+    dst = (src + np.tile([1, 2, 3, 5, 8, 13, -1, -2, -3, -5, -8, -13], 20_000)) % 20_000
+    tracemalloc.start()
+    net = Network(src * 10, dst * 10, np.full(len(src), 7))
+    assert net.backward and tracemalloc.get_traced_memory()[0] < 40 * len(src)
+    tracemalloc.stop()
+    assert sorted(net.forward[0]) == sorted((v % 20_000, 7) for v in (1, 2, 3, 5, 8, 13, -1, -2, -3, -5, -8, -13))
+
+
+def test_streams_from_candidates_equal_searches():
+    from netfacility.operators.kernel import Stream, streams_from_candidates
+
+    rng = random.Random(3)
+    for _ in range(20):
+        n = rng.randint(3, 30)
+        arcs = [(rng.randrange(n), rng.randrange(n), rng.randint(1, 5)) for _ in range(2 * n)]
+        net = Network(*zip(*arcs, strict=True), extra_nodes=range(n))
+        cust, fac = [rng.randrange(n) for _ in range(5)], rng.sample(range(n), 3)
+        for at, known in streams_from_candidates(net, cust, fac).items():
+            one = Stream(net, at, {x: f for f, x in enumerate(fac)})
+            assert [known.get(i) for i in range(4)] == [one.get(i) for i in range(4)]
+
+
+def test_only_the_bounds_asked_for(monkeypatch):
+    import numpy as np
+
+    from netfacility.operators import kernel
+    from netfacility.operators.solve import run_one
+
+    monkeypatch.setattr(kernel.Problem, "distance_matrix", None)
+    part = {kind: [np.array(c) for c in zip(*rows, strict=True)] for kind, rows in (("edge", both(F1_EDGES)), ("cust", F1_CUSTOMERS), ("fac", F1_FACILITIES))}
+    assert run_one(part, "bounds", 2, {"only": ("nearest_bound",)}, "one").to_pylist()[0]["a"] == 4
