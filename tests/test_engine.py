@@ -259,6 +259,23 @@ def test_customers_that_nothing_reaches_are_farthest(spark, monkeypatch):
     assert got == [(11, 10**11), (21, 7), (1, 5)]
 
 
+@pytest.mark.parametrize("name, table", [("example_optimum", "lineitem"), ("example_branch_and_bound", "lineitem"), ("example_influence", "lineitem"), ("fill_to_k_sequence", "customer"), ("recursive_widths", "orders")])
+def test_examples_read_given_tables(spark, monkeypatch, name, table):
+    from netfacility.plans import report_queries
+
+    read = []
+    for module in (queries, report_queries):
+        monkeypatch.setattr(module, "load", lambda s, d, t, *a: read.append(t) or load(s, d, t, *a))
+    assert compare(spark, connect(SF), queries.QUERIES[name], queries.SQL[name], SF) == "" and table in read
+
+
+def test_example_greedy_fill_reads_order_lines(spark, monkeypatch):
+    read = []
+    monkeypatch.setattr(queries, "load", lambda s, d, t, *a: read.append(t) or load(s, d, t, *a))
+    got, low = queries.QUERIES["example_greedy_fill"](spark, SF).first(), connect(SF).sql(queries.SQL["example_optimum"]).fetchall()[0][0]
+    assert got["objective"] >= low and "lineitem" in read
+
+
 def test_joins_run_over_whole_tables(spark):
     for name, sql in {
         "interval_open_hours_whole": "SELECT l_orderkey, l_linenumber, p_partkey FROM lineitem JOIN part ON l_quantity BETWEEN p_size AND p_size + 3",
