@@ -152,6 +152,26 @@ def test_cover_rounds_equal_lazy(spark):
     assert got == greedy_cover(sets, 4, used)[0]
 
 
+def test_lazy_cover_runs_in_a_task(spark, monkeypatch):
+    """Only the picks reach the driver, not the match of all customers."""
+    import random
+
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    from netfacility.operators.kernel import greedy_cover
+
+    rng, seen = random.Random(5), []
+    rows = [(c, f) for c in range(60) for f in rng.sample(range(10, 20), 3)]
+    monkeypatch.setattr(queries, "supplier_match", lambda *a: spark.createDataFrame(rows, "cust long, fac long"))
+    collect = DataFrame.collect
+    monkeypatch.setattr(DataFrame, "collect", lambda self: seen.append(collect(self)) or seen[-1])
+    assert queries.QUERIES["cover_dominant_equals_lazy"](spark, SF).first()["equal"]
+    assert max(map(len, seen)) <= 6
+    monkeypatch.undo()
+    got = [(r["fac"] - 10, r["gain"]) for r in queries.lazy_cover(spark.createDataFrame(rows, "cust long, fac long"), 6).orderBy("pick_no").collect()]
+    assert got == greedy_cover([{c for c, f in rows if f == g} for g in range(10, 20)], 6, {})[0]
+
+
 def test_components_and_core(spark):
     edges = from_rows(spark, both([(1, 2, 1), (2, 3, 1), (7, 8, 1)]), EDGES)
     nodes = spark.createDataFrame([(i,) for i in (1, 2, 3, 7, 8, 9)], "node long")
