@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from netfacility.operators.measures import worst_case
 
-KERNEL_ARCS = 5_000_000  # arcs (about 200 bytes each in the kernel's lists) that one task may hold
+KERNEL_ARCS = 5_000_000  # arcs that one task may hold
 KERNEL_CUSTOMERS = 20_000
 BROADCAST_ROWS = 1_000_000
 
