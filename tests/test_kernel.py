@@ -209,3 +209,52 @@ def test_only_the_bounds_asked_for(monkeypatch):
     monkeypatch.setattr(kernel.Problem, "distance_matrix", None)
     part = {kind: [np.array(c) for c in zip(*rows, strict=True)] for kind, rows in (("edge", both(F1_EDGES)), ("cust", F1_CUSTOMERS), ("fac", F1_FACILITIES))}
     assert run_one(part, "bounds", 2, {"only": ("nearest_bound",)}, "one").to_pylist()[0]["a"] == 4
+
+
+def test_wide_networks_give_the_same(monkeypatch):
+    """Searches by waves, components by joined labels and searches begun anew, against those of narrow networks."""
+    import numpy as np
+
+    from netfacility.operators import kernel
+    from netfacility.operators.kernel import FAR, INF, Again, Stream
+
+    rng = random.Random(11)
+    for _ in range(30):
+        edges, customers, facilities, k = _random_problem(rng)
+        n = 40
+        arcs = [(rng.randrange(n), rng.randrange(n), rng.randint(1, 30)) for _ in range(60)]
+        net, seen = Network(*zip(*arcs, strict=True), extra_nodes=range(n)), []
+        for wide in (10**9, 0):
+            monkeypatch.setattr(kernel, "WIDE", wide)
+            monkeypatch.setattr(kernel, "MANY", 0)
+            near = [INF if d == FAR else d for d in net.distances([3, 7], backward=True)]
+            p = problem(edges, customers, facilities, k)
+            try:
+                runs = [p.grow_and_cover()[:2], p.grow_and_cover(fill_rule="most_attempts")[:2], p.influence()[:2], p.exact()[2]]
+            except Infeasible as e:
+                runs = str(e)
+            seen.append((near, net.between([1, 2, 3], [4, 5, 6, 6]).tolist(), net.between([9], [0, 1], backward=True).tolist(), runs))
+        assert seen[0] == seen[1]
+        fac_at = {x: f for f, x in enumerate(range(0, n, 3))}
+        one, again = Stream(net, 5, fac_at), Again(net, 5, fac_at)
+        assert [again.get(i) for i in (0, 4, 1, 13, 14)] == [one.get(i) for i in (0, 4, 1, 13, 14)]
+        least = np.arange(n)
+        for _ in range(n):
+            for a, b, _ in arcs:
+                least[[a, b]] = min(least[a], least[b])
+        assert net.components().tolist() == least.tolist()
+
+
+def test_a_network_travels_packed():
+    """Each arc was a row with two texts on its way to the task."""
+    import pyarrow as pa
+
+    from netfacility.operators.solve import gather, pack
+
+    rows = [("edge", i, 2**40 + i, 7) for i in range(1000)] + [("cust", 1, 2, 0), ("fac", 3, 4, 5)]
+    batch = pa.RecordBatch.from_pylist([dict(zip(("rec", "a", "b", "c"), r, strict=True)) for r in rows])
+    packed = pa.Table.from_batches(pack([batch.slice(0, 600), batch.slice(600)]))
+    assert packed.num_rows == 3
+    held = gather(packed.append_column("inst", pa.array(["one"] * 3)).to_batches())["one"]
+    assert [("edge", *x) for x in zip(*(c.tolist() for c in held["edge"]), strict=True)] == rows[:1000]
+    assert [c.tolist() for c in held["fac"]] == [[3], [4], [5]]
