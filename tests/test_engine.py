@@ -279,7 +279,7 @@ def test_customers_that_nothing_reaches_are_farthest(spark, monkeypatch):
     assert got == [(11, 10**11), (21, 7), (1, 5)]
 
 
-@pytest.mark.parametrize("name, table", [("example_optimum", "lineitem"), ("example_branch_and_bound", "lineitem"), ("example_influence", "lineitem"), ("fill_to_k_sequence", "customer"), ("recursive_widths", "orders")])
+@pytest.mark.parametrize("name, table", [("example_optimum", "lineitem"), ("example_branch_and_bound", "lineitem"), ("example_influence", "lineitem"), ("fill_to_k_sequence", "customer"), ("recursive_widths", "orders"), *[(f"example_{x}", "lineitem") for x in ("average_first", "grow_all", "grow_and_cover", "rounds")], ("repair_sequence", "supplier")])
 def test_examples_read_given_tables(spark, monkeypatch, name, table):
     from netfacility.plans import report_queries
 
