@@ -40,3 +40,63 @@ def test_one_task_and_propagation_agree(spark, monkeypatch):
     spread = found()
     monkeypatch.setattr(graph, "WIDE_ARCS", 0)
     assert found() == spread
+
+
+def test_curve_finds_components_and_bound_in_tasks_of_its_own_network(spark, monkeypatch):
+    """The components of a path of 3,001 nodes and one pair, without rounds over its arcs; the bound over all candidates comes with the run."""
+    monkeypatch.setattr(graph, "components", None)
+    pair = spark.createDataFrame([(5_000, 5_001, 3), (5_001, 5_000, 3)], EDGES)
+    edges = _path(spark, 3_001).unionByName(pair)
+    found = solve.components(edges).groupBy("comp").count().collect()
+    assert sorted(map(tuple, found)) == [(0, 3_001), (5_000, 2)]
+    nodes = spark.createDataFrame([(n, n * 300, n * 7) for n in (*range(0, 3_001, 100), 5_000, 5_001)], "node long, x long, y long")
+    c = spark.createDataFrame([(n, n) for n in range(0, 3_000, 200)] + [(5_001, 5_001)], CUSTOMERS)
+    f = spark.createDataFrame([(n, n, 8) for n in range(100, 3_000, 200)] + [(5_000, 5_000, 1)], FACILITIES)
+    result = solve_many({"curve": Run(Instance(edges, c, f, 4), "curve_buckets", {"nodes": nodes, "bound": True})})
+    assert result.facts.where("fact = 'nearest_bound'").first()["value"] == 15 * 200 + 3
+    assert result.selection.count() <= 4 and result.assignment.count() == 16
+
+
+def test_columns_give_what_rebuilt_matches_give(monkeypatch):
+    """Greedy fill without rebuilding its matches, and searches ring by ring: the same picks, assignment, trace and facts."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    rng, solved = random.Random(3), 0
+    monkeypatch.setattr(kernel, "few_candidates", lambda *_: False)
+    for t in range(60):
+        n = rng.randint(5, 50)
+        edges = [(i, rng.randrange(i), rng.randint(1, 4)) for i in range(1, n)] + [(*rng.sample(range(n), 2), rng.randint(1, 4)) for _ in range(n)]
+        customers = [(i, rng.randrange(n)) for i in range(rng.randint(1, 80 if t % 9 == 0 else 9))]
+        facilities = [(f, v, rng.randint(0, 4)) for f, v in enumerate(rng.sample(range(n), rng.randint(2, min(20, n))))]
+        k, incremental, found = rng.randint(1, len(facilities)), t % 3 == 0, []
+        for words, wide in ((0, 1 << 40), (8, 1 << 40), (8, 0)):
+            monkeypatch.setattr(kernel, "WORDS", words)
+            monkeypatch.setattr(kernel, "WIDE", wide)
+            try:
+                picks, rows, trace, facts = problem(edges, customers, facilities, k).greedy_fill(incremental=incremental)
+                found.append((picks, rows, [x[:7] for x in trace], facts))
+            except kernel.Infeasible:
+                found.append(None)
+        assert found[0] == found[1] == found[2]
+        solved += found[0] is not None
+    assert solved > 20
+
+
+def test_greedy_fill_asks_each_pair_once(monkeypatch):
+    """Matches that were rebuilt every round asked for the first pairs again and again."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    asked = [0]
+    take = kernel.Matcher._take_nearest
+    monkeypatch.setattr(kernel.Matcher, "_take_nearest", lambda self, c: (asked.__setitem__(0, asked[0] + 1), take(self, c))[1])
+    edges = [(i, i + 1, 1) for i in range(400)]
+    p = problem(edges, [(0, 0), (1, 200), (2, 400)], [(f, f, 1) for f in range(401)], 3)
+    _, _, trace, facts = p.greedy_fill(final="exact")
+    assert facts["uncovered"] == 0 and asked[0] == 0
+    q = problem(edges, [(i, i * 40) for i in range(11)], [(f, f, 6) for f in range(401)], 2)
+    _, _, trace, facts = q.greedy_fill(final="exact")
+    assert len(trace) > 20 and asked[0] == 0 and facts["pairs"] < 11 * 401
