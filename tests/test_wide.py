@@ -100,3 +100,25 @@ def test_greedy_fill_asks_each_pair_once(monkeypatch):
     q = problem(edges, [(i, i * 40) for i in range(11)], [(f, f, 6) for f in range(401)], 2)
     _, _, trace, facts = q.greedy_fill(final="exact")
     assert len(trace) > 20 and asked[0] == 0 and facts["pairs"] < 11 * 401
+
+
+def test_candidates_that_nobody_asks_take_no_room():
+    """Every candidate of a wide network had a set of customers of its own."""
+    from fixtures_net import problem
+
+    p = problem([(i, i + 1, 1) for i in range(3_000)], [(c, c // 3) for c in range(9)], [(f, f, 2) for f in range(3_001)], 5)
+    m = p.matcher()
+    assert all(m.match_one(c) for c in range(9))
+    assert m.certificate() == 0 and len(m.load) < 30
+    assert sum(map(len, m.load.values())) == 9
+
+
+def test_who_searches(monkeypatch):
+    """Thirty picks beside thirty customers' nodes: their searches over the whole network are not worth it where customers search by waves."""
+    from types import SimpleNamespace
+
+    from netfacility.operators import kernel
+
+    wide = SimpleNamespace(n=2_160_000)
+    assert not kernel.few_candidates(wide, 29, 30) and kernel.few_candidates(wide, 60, 10)
+    assert kernel.few_candidates(wide, 5_000, 30)
