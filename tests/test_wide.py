@@ -122,3 +122,35 @@ def test_who_searches(monkeypatch):
     wide = SimpleNamespace(n=2_160_000)
     assert not kernel.few_candidates(wide, 29, 30) and kernel.few_candidates(wide, 60, 10)
     assert kernel.few_candidates(wide, 5_000, 30)
+
+
+def test_arcs_come_in_runs_and_both_ways_are_held_once():
+    """A network's columns were held three times while it was built, and twice once somebody searched backward."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    from netfacility.operators.kernel import Network
+    from netfacility.operators.solve import gather, pack
+
+    def sent(arcs):
+        batch = pa.RecordBatch.from_pydict({"rec": ["edge"] * len(arcs), **{c: pa.array(x, pa.int64()) for c, x in zip("abc", arcs.T, strict=True)}})
+        rows = pa.Table.from_batches(pack([batch.slice(i, 70_000) for i in range(0, len(arcs), 70_000)]))
+        return rows.append_column("inst", pa.array(["one"] * len(rows)))
+
+    rng = np.random.default_rng(4)
+    for far in (1, 1 << 36):
+        one = np.column_stack([rng.integers(0, 3_000, 200_000) * far, rng.integers(0, 3_000, 200_000), rng.integers(1, 9, 200_000)])
+        for arcs in (one, np.concatenate([one, one[:, [1, 0, 2]]])):  # sources are spread over the pieces
+            runs, flat = Network(*gather(sent(arcs).to_batches(), flat=False)["one"]["edge"]), Network(*arcs.T)
+            assert np.array_equal(runs.names, flat.names) and len(runs.forward.to) == len(arcs)
+            assert all(sorted(runs.forward[u]) == sorted(flat.forward[u]) and sorted(runs.backward[u]) == sorted(flat.backward[u]) for u in range(0, runs.n, 50))
+            assert (runs.backward is runs.forward) == (len(arcs) > len(one))
+    node = np.repeat(np.arange(50_000), 12)
+    arcs = np.column_stack([node, (node + np.tile([1, 2, 3, 5, 8, 13, -1, -2, -3, -5, -8, -13], 50_000)) % 50_000, np.full(len(node), 7)])
+    edges = gather(sent(arcs).to_batches(), flat=False)["one"]["edge"]
+    tracemalloc.start()
+    net = Network(*edges)
+    assert net.backward is net.forward and tracemalloc.get_traced_memory()[0] < 14 * len(arcs)
+    tracemalloc.stop()
