@@ -154,3 +154,24 @@ def test_arcs_come_in_runs_and_both_ways_are_held_once():
     net = Network(*edges)
     assert net.backward is net.forward and tracemalloc.get_traced_memory()[0] < 14 * len(arcs)
     tracemalloc.stop()
+
+
+def test_influence_holds_four_bytes_a_pair(monkeypatch):
+    """Distances of eight bytes, held three times, and a flag and a number for every pair beside them."""
+    import tracemalloc
+
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    edges, customers, found = [(i, i // 2, 1) for i in range(1, 5_000)], [(c, c * 49) for c in range(100)] + [(100, 49)], []
+    monkeypatch.setattr(kernel, "AHEAD", 1 << 15)
+    for wide in (1 << 40, 0):
+        monkeypatch.setattr(kernel, "WIDE", wide)
+        p = problem(edges, customers, [(f, f, 101) for f in range(5_000)], 3)
+        tracemalloc.start()
+        found.append(p.influence())
+        most = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+    assert found[0] == found[1] and len(found[0][1]) == 101
+    assert most < 10 * 100 * 5_000
