@@ -175,3 +175,23 @@ def test_influence_holds_four_bytes_a_pair(monkeypatch):
         tracemalloc.stop()
     assert found[0] == found[1] and len(found[0][1]) == 101
     assert most < 10 * 100 * 5_000
+
+
+def test_rings_hold_a_bit_a_node():
+    """Sixty customers held a distance of every node of a network of two million."""
+    import tracemalloc
+
+    import numpy as np
+
+    from netfacility.operators.kernel import Network, Rings, Stream
+
+    net = Network(*np.array([(a, b, 3) for i in range(200_000) for a, b in ((i, i + 1), (i + 1, i))]).T)
+    fac_of = np.full(net.n, -1, np.int32)
+    fac_of[::5_000] = np.arange(len(fac_of[::5_000]))
+    tracemalloc.start()
+    ring = Rings(net, 70_001, fac_of)
+    found = [ring.get(i) for i in range(9)]
+    assert tracemalloc.get_traced_memory()[0] < net.n / 2
+    tracemalloc.stop()
+    stream = Stream(net, 70_001, {n: n // 5_000 for n in range(0, net.n, 5_000)})
+    assert found == [stream.get(i) for i in range(9)]
