@@ -195,3 +195,17 @@ def test_rings_hold_a_bit_a_node():
     tracemalloc.stop()
     stream = Stream(net, 70_001, {n: n // 5_000 for n in range(0, net.n, 5_000)})
     assert found == [stream.get(i) for i in range(9)]
+
+
+def test_candidates_with_the_same_customers_are_one_row(monkeypatch):
+    """The cover read a row of every candidate for each pick, in tens of thousands of rounds."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    rows, cover = [], kernel.Turns.cover
+    monkeypatch.setattr(kernel.Turns, "cover", lambda self, *a: (cover(self, *a), rows.append(len(self.bits)))[0])
+    p = problem([(i, i + 1, 1) for i in range(3_000)], [(c, c * 300) for c in range(11)], [(f, f, 6) for f in range(3_001)], 2)
+    _, _, trace, facts = p.greedy_fill(final="exact")
+    assert len(trace) > 100 and facts["pairs"] > 5_000 and facts["uncovered"] == 0
+    assert max(rows) < 300
