@@ -209,3 +209,19 @@ def test_candidates_with_the_same_customers_are_one_row(monkeypatch):
     _, _, trace, facts = p.greedy_fill(final="exact")
     assert len(trace) > 100 and facts["pairs"] > 5_000 and facts["uncovered"] == 0
     assert max(rows) < 300
+
+
+def test_customers_out_of_reach_stay_unplaced(spark):
+    """One node without a candidate, and one candidate too small for its island, ended the whole run."""
+    from netfacility.plans.queries import _verified
+
+    edges = spark.createDataFrame([(1, 2, 1), (2, 1, 1), (2, 3, 1), (3, 2, 1), (7, 8, 4), (8, 7, 4)], EDGES)
+    c = spark.createDataFrame([(10, 1), (11, 1), (12, 3), (13, 5), (14, 5), (15, 7), (16, 7)], CUSTOMERS)
+    f = spark.createDataFrame([(1, 2, 4), (2, 3, 1), (3, 8, 1)], FACILITIES)
+    inst = Instance(edges, c, f, 2)
+    row = _verified(spark, None, {"a": Run(inst, options={"leave": True})}, c).first()
+    assert (row["customers"], row["not_once"], row["over_capacity"], row["over_k"], row["above_bound"]) == (7, 3, 0, 0, True)
+    result = solve_many({"a": Run(inst, options={"leave": True})})
+    assert sorted(map(tuple, result.assignment.select("cust", "fac", "dist").collect())) == [(10, 1, 1), (11, 1, 1), (12, 1, 1), (15, 3, 4)]
+    assert result.facts.where("fact = 'unplaced'").first()["value"] == 3
+    assert solve_many({"a": Run(inst, options={"raise": False})}).failed.count() == 1
