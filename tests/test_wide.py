@@ -225,3 +225,15 @@ def test_customers_out_of_reach_stay_unplaced(spark):
     assert sorted(map(tuple, result.assignment.select("cust", "fac", "dist").collect())) == [(10, 1, 1), (11, 1, 1), (12, 1, 1), (15, 3, 4)]
     assert result.facts.where("fact = 'unplaced'").first()["value"] == 3
     assert solve_many({"a": Run(inst, options={"raise": False})}).failed.count() == 1
+
+
+def test_many_sources_search_at_once_in_one_task(spark, monkeypatch):
+    """More than 64 sources took rounds of joins over the whole front."""
+    rng = random.Random(8)
+    arcs = {(a, b): rng.randint(1, 3) for a, b in (rng.sample(range(300), 2) for _ in range(500))}
+    edges = spark.createDataFrame([(a, b, w) for (a, b), w in arcs.items()], EDGES)
+    s = spark.createDataFrame([(n, i) for i, n in enumerate(rng.sample(range(300), 90))] + [(999, 5)], "node long, owner long")
+    spread = sorted(map(tuple, graph.shortest_paths(edges, s).collect()))
+    monkeypatch.setattr(graph, "WIDE_ARCS", 0)
+    monkeypatch.setattr(graph, "cut", None)
+    assert sorted(map(tuple, graph.shortest_paths(edges, s).select("node", "owner", "dist").collect())) == spread
