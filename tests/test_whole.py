@@ -23,3 +23,35 @@ def test_round_statistics_grows_to_the_end(spark, monkeypatch):
         queries.round_statistics(spark, SMALL)
     (run,) = found.value.args[0].values()
     assert run.method == "grow_and_cover" and run.options.get("max_work") is None and run.options.get("max_rounds") is None
+
+
+def test_few_customers_keep_their_cover_and_pass_over_no_held_pair(monkeypatch):
+    """Every round put all asked candidates on a heap again, and every search walked over all pairs its customers hold."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    rng, cover = random.Random(6), kernel.greedy_cover
+    calls, found = [0], []
+    monkeypatch.setattr(kernel, "greedy_cover", lambda *a: (calls.__setitem__(0, calls[0] + 1), cover(*a))[1])
+    for t in range(60):
+        n = rng.randint(5, 40)
+        edges = [(i, rng.randrange(i), rng.randint(1, 4)) for i in range(1, n)] + [(*rng.sample(range(n), 2), rng.randint(1, 4)) for _ in range(n)]
+        customers = [(i, rng.randrange(n)) for i in range(rng.randint(1, 70 if t % 9 == 0 else 9))]
+        facilities = [(f, v, rng.randint(0, 4)) for f, v in enumerate(rng.sample(range(n), rng.randint(2, min(20, n))))]
+        k, both = rng.randint(1, len(facilities)), []
+        for words in (0, 8):
+            monkeypatch.setattr(kernel, "WORDS", words)
+            calls[0] = 0
+            for method in ("grow_and_cover", "average_first"):
+                try:
+                    picks, rows, trace, facts = getattr(problem(edges, customers, facilities, k), method)(tie="recency" if t % 2 else "arbitrary")
+                    both.append((picks, rows, [x[:7] for x in trace], facts))
+                except kernel.Infeasible:
+                    both.append(None)
+        assert both[:2] == both[2:] and calls[0] == 0
+        found += both
+    assert sum(x is not None for x in found) > 100
+    m = problem([(i, i + 1, 1) for i in range(300)], [(0, 0)], [(f, f, 1) for f in range(301)], 1).matcher()
+    for held in range(300):
+        assert m.match_one(0) and len(m.held[0]) == held + 1 and not m.spare[0]
