@@ -55,3 +55,31 @@ def test_few_customers_keep_their_cover_and_pass_over_no_held_pair(monkeypatch):
     m = problem([(i, i + 1, 1) for i in range(300)], [(0, 0)], [(f, f, 1) for f in range(301)], 1).matcher()
     for held in range(300):
         assert m.match_one(0) and len(m.held[0]) == held + 1 and not m.spare[0]
+
+
+def test_lagrange_bound_searches_once(monkeypatch):
+    """The random picks of its target searched the network again, whose distances were all known."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    edges, customers = [(i, i // 3, 1 + i % 5) for i in range(1, 400)], [(c, c * 9) for c in range(40)]
+    p = problem(edges, customers, [(f, f * 2, 5) for f in range(150)], 12)
+    assert p.random(dist=p.distance_matrix()) == p.random()
+    low, searched = p.lagrange_bound(), []
+    monkeypatch.setattr(kernel.Network, "distances", lambda self, sources, *a, f=kernel.Network.distances, **b: (searched.append(sources), f(self, sources, *a, **b))[1])
+    monkeypatch.setattr(kernel, "Stream", None)
+    assert p.lagrange_bound() == low and len(searched) == len(customers)
+
+
+def test_lagrange_query_solves_both_at_once(spark, monkeypatch):
+    from netfacility.plans import queries
+
+    def seen(runs):
+        raise _Seen(runs)
+
+    monkeypatch.setattr(queries, "solve", None)
+    monkeypatch.setattr(queries, "solve_many", seen)
+    with pytest.raises(_Seen) as found:
+        queries.lower_bound_lagrange(spark, SMALL)
+    assert sorted(r.method for r in found.value.args[0].values()) == ["bounds", "grow_and_cover"]
