@@ -83,3 +83,27 @@ def test_lagrange_query_solves_both_at_once(spark, monkeypatch):
     with pytest.raises(_Seen) as found:
         queries.lower_bound_lagrange(spark, SMALL)
     assert sorted(r.method for r in found.value.args[0].values()) == ["bounds", "grow_and_cover"]
+
+
+def test_many_customers_search_side_by_side(monkeypatch):
+    """Every customer's search of a wide network went place by place, and began anew for its second candidate."""
+    from fixtures_net import problem
+
+    from netfacility.operators import kernel
+
+    rng, search = random.Random(9), kernel.Stream
+    for name, value in (("WIDE", 0), ("MANY", 0), ("SIDE_BY_SIDE", 0), ("AHEAD", 700)):
+        monkeypatch.setattr(kernel, name, value)
+    monkeypatch.setattr(kernel, "few_candidates", lambda *_: False)
+    for t in range(30):
+        n = rng.choice((40, 200, 900))
+        edges = [(i, rng.randrange(max(0, i - 9), i), rng.randint(1, 4)) for i in range(1, n) if i % 50 or t % 3] + [(*rng.sample(range(n), 2), rng.randint(1, 9)) for _ in range(n // 4)]
+        p = problem(edges, [(i, rng.randrange(n)) for i in range(30)], [(f, v, 9) for f, v in enumerate(rng.sample(range(n), n // 3))], 5, directed=t % 2 == 0)
+        fac_at = {v: f for f, v in enumerate(p.fac_node)}
+        for stream, node in zip(kernel.streams_of(p.net, p.cust_node, fac_at, {}), p.cust_node, strict=True):
+            one, had = search(p.net, node, fac_at), len(stream.found)
+            assert had >= kernel.FIRST or one.get(had) is None and stream.ended
+            assert [stream.get(i) for i in range(40)] == [one.get(i) for i in range(40)]
+    q = problem([(i, i + 1, 1) for i in range(800)], [(c, c * 10) for c in range(80)], [(f, f * 8, 4) for f in range(100)], 40)
+    monkeypatch.setattr(kernel.Stream, "get", None)
+    assert len(q.assign_to(list(range(100)))[0]) == 80
